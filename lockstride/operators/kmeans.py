@@ -1,0 +1,164 @@
+"""k-means whose centroids are aggregators, edge cut, and their composition under a master."""
+
+from __future__ import annotations
+
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
+from pyspark.sql import functions as F
+
+from lockstride.functions.hashing import portable_bucket, quantise
+from lockstride.functions.scratch import cut
+from lockstride.plans.engine import Context, Every
+from lockstride.sources.graph import PropertyGraph
+
+BROADCAST_CELLS = 4_000_000
+
+
+@dataclass
+class Clustering:
+    assignment: DataFrame
+    centroids: DataFrame
+    trace: list[dict]
+
+
+def vectors_from(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
+    return df.select(F.col(id_col).alias("id"), F.transform(vec_col, lambda x: x.cast("double")).alias("v"))
+
+
+def sq_distance(a, b):
+    return F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, d: s + d)
+
+
+def assign(vectors: DataFrame, centroids: DataFrame, store: str = "broadcast", blocks: int = 8) -> DataFrame:
+    """(id, v, cluster, sq) with the nearest centroid, ties to the lowest.
+
+    'broadcast' sends all centroids to every worker, when they are few. 'sharded' meets
+    them in blocks: each vector sees one block per row and the blocks' best are merged, so
+    no worker holds more than a block.
+    """
+    if store == "broadcast":
+        all_c = centroids.agg(F.array_sort(F.collect_list(F.struct("k", "c"))).alias("cs"))
+        d = F.transform("cs", lambda c: F.struct(quantise(sq_distance(F.col("v"), c["c"]), 1e12).alias("q"), c["k"].alias("k")))
+        best = vectors.crossJoin(F.broadcast(all_c)).select("id", "v", F.array_min(d).alias("b"), "cs")
+        # the exact distance to the chosen one; the quantised value only ranks
+        return best.select("id", "v", F.col("b.k").alias("cluster"), sq_distance(F.col("v"), F.element_at(F.filter("cs", lambda c: c["k"] == F.col("b.k")), 1)["c"]).alias("sq"))
+    held = centroids.groupBy(F.pmod("k", F.lit(blocks)).alias("blk")).agg(F.collect_list(F.struct("k", "c")).alias("cs"))
+    each = vectors.withColumn("blk", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).join(held, "blk")
+    d = F.array_min(F.transform("cs", lambda c: F.struct(quantise(sq_distance(F.col("v"), c["c"]), 1e12).alias("q"), c["k"].alias("k"), sq_distance(F.col("v"), c["c"]).alias("sq"))))
+    best = each.select("id", d.alias("b")).groupBy("id").agg(F.min("b").alias("b"))
+    return vectors.join(best, "id").select("id", "v", F.col("b.k").alias("cluster"), F.col("b.sq").alias("sq"))
+
+
+def recenter(assigned: DataFrame, centroids: DataFrame, dim: int) -> DataFrame:
+    """Mean of every cluster; an empty one stays. The sums are one grouped aggregate, sharded by cluster."""
+    s = assigned.groupBy(F.col("cluster").alias("k")).agg(F.count("*").alias("n"), *[F.sum(F.element_at("v", i + 1)).alias(f"s{i}") for i in range(dim)])
+    mean = F.array(*[F.col(f"s{i}") / F.col("n") for i in range(dim)])
+    return centroids.join(s.select("k", mean.alias("m")), "k", "left").select("k", F.coalesce("m", "c").alias("c"))
+
+
+def initial(vectors: DataFrame, k: int, init: str, seed: int = 0, given: DataFrame | None = None, edges: DataFrame | None = None, friends: int = 5) -> DataFrame:
+    """(k, c). 'first' takes the least ids, 'random' the least hashes, 'friends' the mean of hashed seeds and the neighbours they notify."""
+    if init == "given":
+        return given.select("k", "c")
+    if init == "friends":
+        return friends_init(vectors, edges, k, friends, seed).select("k", F.col("centroid").alias("c"))
+    order = [F.col("id")] if init == "first" else [portable_bucket("id", 1 << 30, seed), F.col("id")]
+    top = vectors.orderBy(*order).limit(k)
+    return top.select((F.row_number().over(W.orderBy(*order)) - 1).alias("k"), F.col("v").alias("c"))
+
+
+def friends_init(vectors: DataFrame, edges: DataFrame, k: int, friends: int, seed: int = 0) -> DataFrame:
+    """(k, centroid, size): two stages. Hashed seeds notify their hash-least neighbours; a vertex notified twice joins the lowest."""
+    h = lambda c: portable_bucket(c, 1 << 30, seed)
+    seeds = vectors.orderBy(h("id"), "id").limit(k).select((F.row_number().over(W.orderBy(h("id"), "id")) - 1).alias("k"), "id")
+    told = (edges.join(seeds.withColumnRenamed("id", "src"), "src").withColumn("__r", F.row_number().over(W.partitionBy("src").orderBy(h("dst"), "dst")))
+            .where(F.col("__r") <= friends).groupBy("dst").agg(F.min("k").alias("k")))
+    members = seeds.unionByName(told.select("k", F.col("dst").alias("id")).join(seeds.select("id"), "id", "left_anti")).join(vectors, "id")
+    dim = F.size("v")
+    pos = members.select("k", F.posexplode("v").alias("i", "x")).groupBy("k", "i").agg(F.avg("x").alias("x"), F.count("*").alias("n"))
+    del dim
+    return pos.groupBy("k").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "x"))), lambda s: s["x"]).alias("centroid"), F.max("n").alias("size"))
+
+
+def kmeans(vectors: DataFrame, k: int, iters: int, init: str = "random", centroid_store: str = "auto", seed: int = 0, given: DataFrame | None = None,
+           edges: DataFrame | None = None, friends: int = 5, centroid_eval: str = "pre_step") -> Clustering:
+    """Lloyd steps over vectors (id, v). Trace rows: step, error (sum of distances), sq_error, against the centroids used.
+
+    `centroid_eval` 'per_distance' is the baseline that derives each centroid from its
+    sums again for every distance instead of once before the step. With more centroids
+    than vectors, the surplus does not exist.
+    """
+    first = vectors.first()
+    if first is None or iters == 0:
+        return Clustering(vectors.select("id", F.lit(None).cast("int").alias("cluster"), F.lit(None).cast("double").alias("distance")),
+                          vectors.select(F.lit(0).alias("k"), F.col("v").alias("c")).limit(0), [])
+    dim = len(first["v"])
+    vectors = vectors.persist()
+    cents = cut(initial(vectors, k, init, seed, given, edges, friends), "centroids")
+    store = centroid_store
+    if store == "auto":
+        store = "broadcast" if k * dim <= BROADCAST_CELLS else "sharded"
+    trace, sums = [], None
+    for t in range(iters):
+        use = cents if centroid_eval == "pre_step" or sums is None else sums.select("k", F.transform("s", lambda x: x / F.col("n")).alias("c"))
+        a = cut(assign(vectors, use, store), "assigned")
+        e = a.agg(F.sum(F.sqrt("sq")).alias("error"), F.sum("sq").alias("sq_error")).first()
+        trace.append({"step": t, "error": e["error"], "sq_error": e["sq_error"]})
+        nxt = cut(recenter(a, cents, dim), "centroids")
+        if centroid_eval != "pre_step":
+            sums = nxt.select("k", F.col("c").alias("s"), F.lit(1.0).alias("n"))
+        cents = nxt
+    vectors.unpersist()
+    return Clustering(a.select("id", "cluster", F.sqrt("sq").alias("distance")), cents, trace)
+
+
+def edge_cut(g: PropertyGraph, assignment: DataFrame, weighted: bool = True, combiner: bool = True, undirected: bool = False) -> DataFrame:
+    """(cut_weight, cut_edges, total_weight, fraction) in two stages.
+
+    First every vertex sends its cluster along its out-edges, summed per (target, cluster)
+    when `combiner`; then every target adds what came from other clusters. Vertices
+    without a cluster are cut only from those that have one.
+    """
+    a = assignment.select("id", "cluster")
+    w = F.col("weight") if weighted else F.lit(1.0)
+    m = g.edges.join(a.withColumnRenamed("id", "src"), "src", "left").select("dst", "cluster", w.alias("w"), F.lit(1).cast("bigint").alias("n"))
+    if combiner:
+        m = m.groupBy("dst", "cluster").agg(F.sum("w").alias("w"), F.sum("n").alias("n"))
+    j = m.join(a.select(F.col("id").alias("dst"), F.col("cluster").alias("own")), "dst", "left")
+    other = ~F.col("cluster").eqNullSafe(F.col("own"))
+    half = 2 if undirected else 1
+    s = j.agg(F.coalesce(F.sum(F.when(other, F.col("w"))), F.lit(0.0)).alias("c"), F.coalesce(F.sum(F.when(other, F.col("n"))), F.lit(0)).alias("e"), F.coalesce(F.sum("w"), F.lit(0.0)).alias("t"))
+    return s.select((F.col("c") / half).alias("cut_weight"), (F.col("e") / half).cast("bigint").alias("cut_edges"), (F.col("t") / half).alias("total_weight"),
+                    F.when(F.col("t") > 0, F.col("c") / F.col("t")).otherwise(0.0).alias("fraction"))
+
+
+def kmeans_with_cut(vectors: DataFrame, g: PropertyGraph, k: int, iters: int, trigger: Every, init: str = "first", clock=None) -> tuple[Clustering, list[dict]]:
+    """The master runs a k-means step or, when the trigger is due, the two stages of the edge cut in between."""
+    ctx = Context(g, **({"clock": clock} if clock else {}))
+    vectors = vectors.persist()
+    dim = len(vectors.first()["v"])
+    cents, trace, a = cut(initial(vectors, k, init), "centroids"), [], None
+    for t in range(iters):
+        ctx.step = t
+        if a is not None and trigger.due(ctx, "cut"):
+            c = edge_cut(g, a).first()
+            trace.append({"step": t, "kind": "cut", "value": c["cut_weight"]})
+        a = cut(assign(vectors, cents), "assigned")
+        trace.append({"step": t, "kind": "error", "value": a.agg(F.sum(F.sqrt("sq"))).first()[0]})
+        cents = cut(recenter(a, cents, dim), "centroids")
+    vectors.unpersist()
+    return Clustering(a.select("id", "cluster", F.sqrt("sq").alias("distance")), cents, []), trace
+
+
+def knn_graph(vectors: DataFrame, k: int, metric: str = "cosine", blocks: int = 4) -> DataFrame:
+    """(src, dst, sim): the k most similar of every vector, ties by id. Exact; pairs are met block by block."""
+    b = vectors.withColumn("__b", portable_bucket("id", blocks)).persist()
+    left = b.withColumn("__o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dot = F.aggregate(F.zip_with("x.v", "y.v", lambda p, q: p * q), F.lit(0.0), lambda s, d: s + d)
+    sim = dot if metric == "cosine" else -sq_distance(F.col("x.v"), F.col("y.v"))
+    p = (left.alias("x").join(b.alias("y"), (F.col("x.__o") == F.col("y.__b")) & (F.col("x.id") != F.col("y.id")))
+         .select(F.col("x.id").alias("src"), F.col("y.id").alias("dst"), sim.alias("sim")))
+    r = F.row_number().over(W.partitionBy("src").orderBy(quantise("sim").desc(), "dst"))
+    return p.withColumn("__r", r).where(F.col("__r") <= k).drop("__r")

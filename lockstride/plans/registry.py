@@ -1,2 +1,14 @@
-QUERIES: dict = {}
-ORACLES: dict = {}
+"""Every query of the graph engine, and its SQL where there is one."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from . import method_queries
+
+QUERIES = dict(method_queries.QUERIES)
+ORACLES = dict(method_queries.ORACLES)
+
+
+def entry(spark: SparkSession, sf_dir: str = "/root/testdata/sf0.001") -> DataFrame:
+    return QUERIES["pagerank_weighted"](spark, sf_dir)
