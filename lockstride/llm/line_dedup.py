@@ -22,9 +22,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from . import simhash
+from . import edit, simhash
 from .bpe import text_batches
-from .support import components, staged
+from .support import chunks, components, staged
 
 LEAST_WORDS = 3
 BLOCKS = 6
@@ -133,6 +133,20 @@ def normalised_line(text, line):
     return F.trim(F.regexp_replace(F.lower(one), r"[^\p{L}\p{N}\p{M}]+", " "))
 
 
+def similar(pairs: DataFrame, similarity: float) -> DataFrame:
+    """(a, b) of the pairs (a, b, u, v) whose texts reach the edit similarity."""
+
+    def run(batches):
+        for batch in batches:
+            us, vs = (batch.column(i).to_pylist() for i in (2, 3))
+            for lo, hi in chunks([len(u) + len(v) for u, v in zip(us, vs)], 2_000_000):
+                longer = np.array([max(len(u), len(v)) for u, v in zip(us[lo:hi], vs[lo:hi])])
+                ok = edit.within(us[lo:hi], vs[lo:hi], np.floor(longer * (1 - similarity) + 1e-9).astype(np.int64))
+                yield pa.RecordBatch.from_arrays([batch.column(i).slice(lo, hi - lo) for i in (0, 1)], names=["a", "b"]).filter(pa.array(ok))
+
+    return pairs.select("a", "b", "u", "v").mapInArrow(run, "a long, b long")
+
+
 def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_words: int = LEAST_WORDS, blocks: int = BLOCKS,
                 radius: int = RADIUS, similarity: float = SIMILARITY) -> DataFrame:
     """(doc, line, first_doc, first_line, keep) of every line whose group has at least two occurrences."""
@@ -144,11 +158,8 @@ def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     wanted = cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0")
     text = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.col(text_col).alias("__text"))
     words = staged(wanted.join(text, "doc").select("k0", normalised_line(F.col("__text"), F.col("line")).alias("norm")).dropDuplicates(["k0"]), "words")
-    longer = F.greatest(F.length("u"), F.length("v"))
-    near = (cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")), "a")
-            .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")), "b")
-            .withColumn("most", F.floor(longer * F.lit(1 - similarity) + F.lit(1e-9)).cast("int"))
-            .where(F.expr("levenshtein(u, v, most) >= 0")).select("a", "b"))
+    near = similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")), "a")
+                   .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")), "b"), similarity)
     root = components(near).select(F.col("id").alias("k0"), "root")
     member = lines.select("doc", "line", "k0", "k1").join(root, "k0", "left")
     # classes joined by a fuzzy pair share a root; all others are told apart by both keys
