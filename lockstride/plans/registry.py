@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import method_queries
+from . import method_queries, operator_queries
 
-QUERIES = dict(method_queries.QUERIES)
-ORACLES = dict(method_queries.ORACLES)
+QUERIES = method_queries.QUERIES | operator_queries.QUERIES
+ORACLES = method_queries.ORACLES | operator_queries.ORACLES
 
 
 def entry(spark: SparkSession, sf_dir: str = "/root/testdata/sf0.001") -> DataFrame:
