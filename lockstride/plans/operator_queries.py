@@ -161,12 +161,15 @@ def _(s, d):
 
 
 _OW = "OVER (PARTITION BY o_custkey ORDER BY {} o_orderdate, o_orderkey)"
-_WIN = W.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-query("window_rank", f"SELECT o_orderkey, CAST(rank() {_OW.format('')} AS INTEGER) AS r FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.rank().over(_WIN).alias("r")))
-query("window_lag", f"SELECT o_orderkey, lag(o_totalprice) {_OW.format('')} AS before FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.lag("o_totalprice").over(_WIN).alias("before")))
-query("window_ntile", f"SELECT o_orderkey, CAST(ntile(4) {_OW.format('')} AS INTEGER) AS q FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.ntile(4).over(_WIN).alias("q")))
+def _win():
+    return W.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+query("window_rank", f"SELECT o_orderkey, CAST(rank() {_OW.format('')} AS INTEGER) AS r FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.rank().over(_win()).alias("r")))
+query("window_lag", f"SELECT o_orderkey, lag(o_totalprice) {_OW.format('')} AS before FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.lag("o_totalprice").over(_win()).alias("before")))
+query("window_ntile", f"SELECT o_orderkey, CAST(ntile(4) {_OW.format('')} AS INTEGER) AS q FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.ntile(4).over(_win()).alias("q")))
 query("window_frame_sum", f"SELECT o_orderkey, {quantise_sql('sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)', '1e2')} AS s FROM orders")(
-    lambda s, d: table(s, d, "orders").select("o_orderkey", quantise(F.sum("o_totalprice").over(_WIN.rowsBetween(-2, 0)), 1e2).alias("s")))
+    lambda s, d: table(s, d, "orders").select("o_orderkey", quantise(F.sum("o_totalprice").over(_win().rowsBetween(-2, 0)), 1e2).alias("s")))
 
 
 @query("window_topk", "SELECT o_custkey, o_orderkey, rn FROM (SELECT o_custkey, o_orderkey, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS INTEGER) AS rn FROM orders) WHERE rn <= 3")
