@@ -82,7 +82,7 @@ def _(s, d):
 @query("join_asof", """SELECT event_id, (SELECT max(b.ts) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'signup' AND b.ts < a.ts) AS signup FROM events a""")
 def _(s, d):
     # one sort per user instead of a join: the latest earlier value, ignoring nulls; equal times don't count
-    w = W.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("double")).rangeBetween(W.unboundedPreceding, -1e-6)
+    w = W.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(W.unboundedPreceding, -1)
     e = table(s, d, "events").select("event_id", "user_id", "event_type", "ts")
     return e.select("event_id", F.max(F.when(F.col("event_type") == "signup", F.col("ts"))).over(w).alias("signup"))
 
@@ -190,7 +190,7 @@ def _flag(s, d, f):
 _SET = "SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R' {} SELECT l_partkey FROM lineitem WHERE l_returnflag = 'A'"
 query("set_union", _SET.format("UNION"))(lambda s, d: _flag(s, d, "R").union(_flag(s, d, "A")).distinct())
 query("set_intersect", _SET.format("INTERSECT"))(lambda s, d: _flag(s, d, "R").intersect(_flag(s, d, "A")))
-query("set_except", _SET.format("EXCEPT"))(lambda s, d: _flag(s, d, "R").exceptAll(_flag(s, d, "A")).distinct().join(_flag(s, d, "A").distinct(), "l_partkey", "left_anti"))
+query("set_except", _SET.format("EXCEPT"))(lambda s, d: _flag(s, d, "R").subtract(_flag(s, d, "A")))
 
 
 @query("scalar_string", "SELECT page_id, regexp_extract(url, '//([^/]+)', 1) AS host, regexp_extract(url, '//[^/]+/([a-z]+)/', 1) AS lang, CAST(len(string_split(regexp_replace(url, '[?#].*$', ''), '/')) - 3 AS INTEGER) AS depth FROM pages")
@@ -235,7 +235,7 @@ def _(s, d):
 @query("pivot", "SELECT user_id, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{t}') AS \"{t}\"" for t in ("click", "purchase", "signup", "view")) + " FROM events WHERE event_type IN ('click', 'purchase', 'signup', 'view') GROUP BY user_id")
 def _(s, d):
     kinds = ["click", "purchase", "signup", "view"]
-    return table(s, d, "events").where(F.col("event_type").isin(kinds)).groupBy("user_id").pivot("event_type", kinds).agg(F.count("*")).fillna(0)
+    return table(s, d, "events").where(F.col("event_type").isin(kinds)).groupBy("user_id").pivot("event_type", kinds).agg(F.count(F.lit(1))).fillna(0)
 
 
 @query("sample_portable", f"SELECT c_custkey FROM customer WHERE {portable_bucket_sql('c_custkey', 10, 3)} = 0")
@@ -285,7 +285,7 @@ def _(s, d):
 
 
 def _stream(s, d):
-    return actions.read_actions(s, f"{d}/events.parquet")
+    return actions.read_actions(s, f"{d}/event[s].parquet")  # a pattern, since the table may be one file
 
 
 def _text(df, *cols):
