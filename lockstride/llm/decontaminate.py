@@ -20,6 +20,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .support import without
+
 N_WORDS = 8
 LEAST_WORDS = 4
 PATTERN_BYTES = 32 << 20
@@ -164,8 +166,7 @@ def find_leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_c
 
 def drop_leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", **kw) -> DataFrame:
     """The rows of docs that share no window with any item; rows with null id are kept."""
-    bad = find_leaks(docs, bench, id_col, **kw).select(F.col(id_col).alias("__leak")).distinct()
-    return docs.join(bad, F.col(id_col) == F.col("__leak"), "left_anti")
+    return without(docs, find_leaks(docs, bench, id_col, **kw).select(id_col).distinct(), id_col)
 
 
 ORACLE = r"""

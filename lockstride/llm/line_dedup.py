@@ -24,7 +24,7 @@ from pyspark.sql import types as T
 
 from . import edit, simhash
 from .bpe import text_batches
-from .support import chunks, components, staged
+from .support import chunks, components, fresh, staged
 
 LEAST_WORDS = 3
 BLOCKS = 6
@@ -177,14 +177,14 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     Documents that lose nothing are returned as they are, empty and null texts among them.
     `length_col`, where named, holds the characters of the text and follows its change.
     """
-    gone = (line_groups(docs, id_col, text_col, **kw).where("not keep").groupBy("doc")
-            .agg(F.collect_set("line").alias("__gone")).withColumnRenamed("doc", "__doc"))
+    doc, lost, rest = (fresh(docs, n) for n in ("__doc", "__lost", "__rest"))
+    gone = line_groups(docs, id_col, text_col, **kw).where("not keep").groupBy("doc").agg(F.collect_set("line").alias(lost)).withColumnRenamed("doc", doc)
     parts = F.split(F.col(text_col), "\n")
-    left = F.filter(parts, lambda x, i: ~F.array_contains("__gone", i))
-    joined = docs.join(gone, F.col(id_col) == F.col("__doc"), "left")
-    kept = joined.withColumn("__left", F.when(F.col("__gone").isNotNull(), F.array_join(left, "\n")))
-    kept = kept.where(F.col("__gone").isNull() | F.col("__left").rlike(r"[\p{L}\p{N}]"))
-    new = {text_col: F.coalesce("__left", text_col)}
+    left = F.filter(parts, lambda x, i: ~F.array_contains(F.col(lost), i))
+    joined = docs.join(gone, F.col(id_col) == F.col(doc), "left")
+    kept = joined.withColumn(rest, F.when(F.col(lost).isNotNull(), F.array_join(left, "\n")))
+    kept = kept.where(F.col(lost).isNull() | F.col(rest).rlike(r"[\p{L}\p{N}]"))
+    new = {text_col: F.coalesce(rest, text_col)}
     if length_col:
-        new[length_col] = F.coalesce(F.length("__left").cast(docs.schema[length_col].dataType), length_col)
+        new[length_col] = F.coalesce(F.length(rest).cast(docs.schema[length_col].dataType), length_col)
     return kept.select(*[new[c].alias(c) if c in new else F.col(c) for c in docs.columns])

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -72,6 +73,19 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     return cur.select(F.col("a").alias("id"), F.col("b").alias("root")).union(roots)
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    while name in df.columns:
+        name += "_"
+    return name
+
+
+def without(df: DataFrame, gone: DataFrame, id_col: str) -> DataFrame:
+    """The rows of df whose id isn't among the one column of `gone`; rows with a null id stay."""
+    name = fresh(df, "__gone")
+    return df.join(gone.toDF(name), df[id_col] == F.col(name), "left_anti")
+
+
 def chunks(lengths, most: int):
     """Row ranges whose summed lengths stay near `most`; a longer single row gets its own range."""
     lo, total = 0, 0
@@ -84,6 +98,28 @@ def chunks(lengths, most: int):
         yield lo, len(lengths)
 
 
+def runs(batches):
+    """(key, columns) for each run of equal keys in the first column of sorted Arrow batches; holds one run at a time."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        key = batch.column(0).to_numpy()
+        edge = [0, *(np.flatnonzero(key[1:] != key[:-1]) + 1).tolist(), len(key)]
+        for a, b in zip(edge, edge[1:]):
+            if held and held[0].column(0)[0].as_py() != int(key[a]):
+                yield _run(held)
+                held = []
+            held.append(batch.slice(a, b - a))
+    if held:
+        yield _run(held)
+
+
+def _run(parts):
+    t = pa.Table.from_batches(parts).combine_chunks()
+    return t.column(0)[0].as_py(), [c.chunk(0) for c in t.columns]
+
+
 def codepoints(text: str) -> np.ndarray:
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
 

@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .bpe import text_batches
-from .support import codepoints, staged
+from .support import codepoints, staged, without
 
 FIT_ROWS = 40_000
 PRIOR = 3.0
@@ -241,5 +241,4 @@ def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_co
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
     """The rows of docs that aren't rejected, all columns; rows with null id stay."""
-    bad = toxicity(docs, labels, id_col, text_col, **kw).where("toxic").select(F.col(id_col).alias("__bad")).distinct()
-    return docs.join(bad, F.col(id_col) == F.col("__bad"), "left_anti")
+    return without(docs, toxicity(docs, labels, id_col, text_col, **kw).where("toxic").select(id_col).distinct(), id_col)
