@@ -3,13 +3,15 @@
 Three parts are learnt here. A character trigram model counts all texts. A word lexicon
 is fitted on at most `fit_rows` labelled documents (by hash of the id, repeated texts
 once): a word enters when its smoothed share of toxic documents is high, with the log
-ratio of its rates as weight. The channel rewrites letters as look-alike digits and
+ratio of its rates as weight, and the threshold is the least one with the fewest errors
+on the same rows. The channel rewrites letters as look-alike digits and
 signs, puts separators between letters, and repeats letters.
 
 Only tokens that the channel could have touched have more than one path in their lattice;
 Viterbi decoding picks the path of least cost under trigram model and channel, and the
-restored words are scored with the plain ones. A document whose weights sum to at least
-`threshold` is rejected.
+restored words are scored with the plain ones. The score sums the weights of all
+occurrences, since a word that leans to toxic texts may stand once in a clean one; a
+document that reaches the threshold is rejected.
 
 Null and empty texts score 0 and are kept. A table without usable labels gives an empty
 lexicon and rejects nothing. Rows are scored one by one, so repeated rows agree. Only the
@@ -31,8 +33,8 @@ from .support import codepoints, staged, without
 
 FIT_ROWS = 40_000
 PRIOR = 3.0
-PURITY = 0.7
-THRESHOLD = 2.0
+PURITY = 0.6
+LEAST_THRESHOLD = 2.0
 ALPHABET = "abcdefghijklmnopqrstuvwxyzàáâãäåæçèéêëìíîïñòóôõöøùúûüýßœ"
 LOOK_ALIKE = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s",
               "!": "i", "|": "il", "+": "t", "€": "e", "£": "l", "(": "c", "*": "aeiou", "#": "h"}
@@ -164,8 +166,8 @@ def spans(low: str):
 
 
 def fit_lexicon(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic",
-                fit_rows: int = FIT_ROWS, prior: float = PRIOR, purity: float = PURITY) -> dict[str, float]:
-    """Word -> log ratio of its rates in toxic and other documents, for words that point at toxic ones.
+                fit_rows: int = FIT_ROWS, prior: float = PRIOR, purity: float = PURITY) -> tuple[dict[str, float], float]:
+    """(word -> log ratio of its rates in toxic and other documents, threshold), for words that point at toxic ones.
 
     At most about `fit_rows` labelled rows are used: when there are more, those whose id
     hashes under the matching share.
@@ -195,15 +197,40 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
     base = rows.agg(F.sum("__y").alias("t"), F.count("*").alias("n")).first()
     tox, other = int(base["t"] or 0), int(base["n"]) - int(base["t"] or 0)
     if not tox or not other:
-        return {}
+        return {}, LEAST_THRESHOLD
     share = (F.col("tox") + prior * tox / (tox + other)) / (F.col("tox") + F.col("oth") + prior)
     # toxic documents alone name the words that could pass; the others are then counted for these only
     maybe = frozenset(r["w"] for r in counted(rows.where("__y = 1"), None).where(share >= purity).collect())
     words = counted(rows, maybe).where(share >= purity)
-    return {r["w"]: float(np.log((r["tox"] + 0.5) / (tox + 1)) - np.log((r["oth"] + 0.5) / (other + 1))) for r in words.collect()}
+    lexicon = {r["w"]: float(np.log((r["tox"] + 0.5) / (tox + 1)) - np.log((r["oth"] + 0.5) / (other + 1))) for r in words.collect()}
+    return lexicon, fit_threshold(rows, lexicon)
 
 
-def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+def occurrences(low: str, terms: frozenset) -> list[str]:
+    """Every occurrence of a lexicon word in a lower-cased text."""
+    found = WORD.findall(low)
+    return [w for w in found if w in terms] if terms.intersection(found) else []
+
+
+def fit_threshold(rows: DataFrame, lexicon: dict[str, float]) -> float:
+    """The least threshold with the fewest errors on the fitted rows, half-way between two scores."""
+
+    def run(batches):
+        terms = frozenset(lexicon)
+        for batch in batches:
+            x = [round(sum(lexicon[w] for w in occurrences(t.lower(), terms)), 3) for t in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.float64()), batch.column(1).cast(pa.int32())], names=["x", "y"])
+
+    seen = rows.mapInArrow(run, "x double, y int").groupBy("x").agg(F.sum("y").alias("t"), F.count("*").alias("n")).orderBy("x").collect()
+    x = np.array([r["x"] for r in seen])
+    tox = np.array([r["t"] for r in seen])
+    other = np.array([r["n"] for r in seen]) - tox
+    cuts = (x[1:] + x[:-1]) / 2
+    errors = np.cumsum(tox)[:-1] + other.sum() - np.cumsum(other)[:-1]
+    return max(LEAST_THRESHOLD, float(cuts[errors.argmin()])) if len(cuts) else LEAST_THRESHOLD
+
+
+def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col: str = "doc_id", text_col: str = "text", threshold: float = LEAST_THRESHOLD) -> DataFrame:
     """(id, score, words, restored, toxic): the summed weights, the distinct lexicon words, those seen only after decoding."""
     schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("score", T.DoubleType()),
                            T.StructField("words", T.ArrayType(T.StringType())), T.StructField("restored", T.ArrayType(T.StringType())),
@@ -217,13 +244,14 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
                 cols: list[list] = [[], [], [], []]
                 for t in texts:
                     low = t.lower()
-                    plain = terms.intersection(WORD.findall(low))
+                    every = occurrences(low, terms)
+                    plain = set(every)
                     found: set[str] = set()
                     if terms:
                         for s in set(spans(low)):
                             found |= terms.intersection(WORD.findall(dec.decode(s)))
                     found -= plain
-                    x = round(sum(lexicon[w] for w in sorted(plain | found)), 6)
+                    x = round(sum(lexicon[w] for w in sorted([*every, *found])), 6)
                     for c, v in zip(cols, (x, sorted(plain), sorted(found), x >= threshold)):
                         c.append(v)
                 yield pa.RecordBatch.from_arrays(
@@ -235,8 +263,8 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
 
 def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
     """Fit on the labels, count all texts, score all rows."""
-    lexicon = fit_lexicon(docs, labels, id_col, text_col, **kw)
-    return score(docs, lexicon, trigram_counts(docs, text_col), id_col, text_col)
+    lexicon, threshold = fit_lexicon(docs, labels, id_col, text_col, **kw)
+    return score(docs, lexicon, trigram_counts(docs, text_col), id_col, text_col, threshold)
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
