@@ -344,8 +344,8 @@ def balanced_partition(s, d):
 
 
 def _affinity_sql(iters: int) -> str:
-    c = [f"x AS (SELECT * FROM ({_EMB}) WHERE id < 60)",
-         f"z0 AS (SELECT p.id AS i, q.id AS k, CASE WHEN p.id = q.id THEN -1.5e0 ELSE {quantise_sql('list_dot_product(p.v, q.v) - 1e0', '1e6')} END AS s, 0e0 AS r, 0e0 AS a FROM x p CROSS JOIN x q)"]
+    c = [f"x AS ({_EMB})", _KNN,
+         f"z0 AS (SELECT src AS i, dst AS k, {quantise_sql('sim - 1e0', '1e6')} AS s, 0e0 AS r, 0e0 AS a FROM knn UNION ALL SELECT id, id, -1.5e0, 0e0, 0e0 FROM x)"]
     for t in range(iters):
         c += [f"o{t} AS (SELECT *, a + s AS vv, row_number() OVER (PARTITION BY i ORDER BY a + s DESC, k) AS o FROM z{t})",
               f"h{t} AS (SELECT *, max(vv) FILTER (WHERE o = 1) OVER (PARTITION BY i) AS m1, max(vv) FILTER (WHERE o = 2) OVER (PARTITION BY i) AS m2 FROM o{t})",
@@ -360,9 +360,7 @@ SELECT ev.e AS id, coalesce(ex.e, bst.k) AS exemplar, {quantise_sql('evidence',
 
 @query("affinity_exemplars", _affinity_sql(5))
 def affinity_exemplars(s, d):
-    v = _embeddings(s, d).where("id < 60")
-    dot = F.aggregate(F.zip_with("p.v", "q.v", lambda x, y: x * y), F.lit(0.0), lambda a, b: a + b)
-    sim = v.alias("p").join(v.alias("q"), F.col("p.id") != F.col("q.id")).select(F.col("p.id").alias("i"), F.col("q.id").alias("k"), quantise(dot - 1.0, 1e6).alias("s"))
+    sim = _knn(s, d).select(F.col("src").alias("i"), F.col("dst").alias("k"), quantise(F.col("sim") - 1.0, 1e6).alias("s"))
     out = partitioning.affinity_propagation(sim, -1.5, 0.5, 5)
     return out.select("id", "exemplar", quantise("evidence", 1e6).alias("evidence"))
 
