@@ -1,4 +1,4 @@
-"""Edit distance of many pairs at once: word by word where that settles it, else a banded dynamic program over arrays of pairs."""
+"""Edit distance of many pairs at once: word by word where that settles it, else a banded bit-vector program over arrays of pairs."""
 
 from __future__ import annotations
 
@@ -8,7 +8,9 @@ import numpy as np
 
 from .support import codepoints
 
-CELLS = 1_000_000
+PAIRS = 2048
+# bounds from, to, 64-bit words of a band row; wider bands run one by one
+BANDS = ((0, 31, 1), (32, 63, 2), (64, 127, 4))
 
 
 def _core(u: np.ndarray, v: np.ndarray):
@@ -69,62 +71,114 @@ def within(us: list[str], vs: list[str], most: np.ndarray) -> np.ndarray:
             out[i] = True
         else:
             todo.append((len(y), i, x, y))
-    todo.sort(key=lambda r: (r[0], r[1]))
-    lo = 0
-    while lo < len(todo):
-        hi, band = lo, 0
-        while hi < len(todo):
-            band = max(band, 2 * int(most[todo[hi][1]]) + 1)
-            if hi > lo and (hi + 1 - lo) * max(band, 32) > CELLS // 4:
-                break
-            hi += 1
-        rows = todo[lo:hi]
-        ids = np.array([r[1] for r in rows])
-        out[ids] = _banded([r[2] for r in rows], [r[3] for r in rows], most[ids].astype(np.int64))
-        lo = hi
+    for low, high, words in BANDS:
+        rows = [r for r in todo if low <= most[r[1]] <= high]
+        rows.sort(key=lambda r: (len(r[2]), r[1]))
+        for lo in range(0, len(rows), PAIRS):
+            part = rows[lo:lo + PAIRS]
+            ids = np.array([r[1] for r in part])
+            out[ids] = _bit_band([r[2] for r in part], [r[3] for r in part], most[ids].astype(np.int64), words)
+    for _, i, x, y in todo:
+        if most[i] > BANDS[-1][1]:
+            out[i] = _long_band(x.tolist(), y.tolist(), int(most[i]))
     return out
 
 
-def _banded(xs, ys, most: np.ndarray) -> np.ndarray:
-    p, t = len(xs), int(most.max())
+def _bit_band(xs, ys, most: np.ndarray, words: int) -> np.ndarray:
+    """A row of the band is `words` 64-bit words per pair: the bit-vector recurrence along the diagonal. xs are not longer than ys, bounds not longer than ys."""
+    p, t, size = len(xs), most, 64 * words
     n = np.array([len(x) for x in xs])
     m = np.array([len(y) for y in ys])
-    kind = np.int16 if int(m.max()) < 15_000 else np.int32
-    big = kind(30_000) if kind is np.int16 else kind(1 << 29)
-    x = np.full((p, int(n.max()) + 1), 0xFFFFFFFE, dtype=np.uint32)
-    y = np.full((p, int(max(m.max(), n.max())) + 2 * t + 2), 0xFFFFFFFF, dtype=np.uint32)
-    for k in range(p):
-        x[k, :n[k]] = xs[k]
-        y[k, t:t + m[k]] = ys[k]
-    width = 2 * t + 1
-    ramp = np.arange(width, dtype=kind)
-    row = np.full((p, width), big, dtype=kind)
-    row[:, t:] = np.arange(t + 1, dtype=kind)
+    symbols, flat = np.unique(np.concatenate([*xs, *ys]), return_inverse=True)
+    kind = np.uint8 if len(symbols) < 254 else np.uint32
+    none, flat = kind(255) if kind is np.uint8 else kind(0xFFFFFFFF), flat.astype(kind)
+    x = np.full((p, int(n.max()) + 1), none, dtype=kind)
+    # bit k of the band in row i stands for y[i + t + 1 - size + k]; the bound t is each pair's own
+    left = (size - 1 - t).tolist()
+    y = np.full((p, size + int(max(m.max(), n.max())) + size + 2), none - kind(1), dtype=kind)
+    at = 0
+    for rows, cells, shift in ((xs, x, [0] * p), (ys, y, left)):
+        for k, r in enumerate(rows):
+            cells[k, shift[k]:shift[k] + len(r)] = flat[at:at + len(r)]
+            at += len(r)
+    one, high = np.uint64(1), np.uint64(63)
+    start = (((1 << size) - 1) << b & (1 << size) - 1 for b in left)
+    vp = np.array([[v >> 64 * w & (1 << 64) - 1 for w in range(words)] for v in start], dtype=np.uint64).T.copy()
+    vn = np.zeros_like(vp)
+    top, spot, dist = np.uint64(1 << 63), np.full(p, size - 2), t.copy()
     ok = np.zeros(p, dtype=bool)
-    live = np.arange(p)
-    done = n == 0
-    ok[done] = m[done] <= most[done]
-    keep = ~done
-    live, x, y, row = live[keep], x[keep], y[keep], row[keep]
+    live = np.flatnonzero(n > 0)
+    ok[n == 0] = m[n == 0] <= most[n == 0]
+    x, y, spot, dist, vp, vn = x[live], y[live], spot[live], dist[live], vp[:, live], vn[:, live]
+    along, limit, rows_of = (m - t)[live], (2 * t + n - m)[live], n[live]
     i = 0
     while len(live):
+        eq = np.packbits(y[:, i:i + size] == x[:, i:i + 1], axis=1, bitorder="little").view(np.uint64).T
+        d0, carry = np.empty_like(vp), np.zeros(len(live), dtype=np.uint64)
+        for w in range(words):
+            a = eq[w] & vp[w]
+            s = a + vp[w]
+            over = s < a
+            s = s + carry
+            carry = (over | (s < carry)).astype(np.uint64)
+            d0[w] = (s ^ vp[w]) | eq[w] | vn[w]
+        hp = vn | ~(d0 | vp)
+        hn = d0 & vp
+        diagonal = i < along
+        if diagonal.all():
+            dist += (d0[-1] & top) == 0
+        else:
+            each, bit = np.arange(len(live)), (spot & 63).astype(np.uint64)
+            up = (hp[spot >> 6, each] >> bit & one).astype(np.int64)
+            down = (hn[spot >> 6, each] >> bit & one).astype(np.int64)
+            dist += np.where(diagonal, (d0[-1] & top) == 0, up - down)
+            spot = np.where(diagonal, spot, spot - 1)
+        moved = d0 >> one
+        moved[:-1] |= d0[1:] << high
+        vp = hn | ~(moved | hp)
+        vn = moved & hp
         i += 1
-        new = row + (y[:, i - 1:i - 1 + width] != x[:, i - 1:i])
-        np.minimum(new[:, :-1], row[:, 1:] + kind(1), out=new[:, :-1])
-        if i <= t:
-            new[:, t - i] = i
-            new[:, :t - i] = big
-        new -= ramp
-        np.minimum.accumulate(new, axis=1, out=new)
-        new += ramp
-        np.minimum(new, big, out=new)
-        row = new
-        end = n[live] == i
-        if end.any():
-            k = live[end]
-            ok[k] = row[end, m[k] - n[k] + t] <= most[k]
-        if end.any() or i % 16 == 0:
-            keep = ~end & (row.min(axis=1) <= most[live])
+        end = rows_of == i
+        done = end.any()
+        if done:
+            ok[live[end]] = dist[end] <= most[live[end]]
+        if done or i % 16 == 0:
+            keep = ~end & (dist <= limit)
             if not keep.all():
-                live, x, y, row = live[keep], x[keep], y[keep], row[keep]
+                live, x, y, spot, dist, along, limit, rows_of = (z[keep] for z in (live, x, y, spot, dist, along, limit, rows_of))
+                vp, vn = vp[:, keep], vn[:, keep]
     return ok
+
+
+def _long_band(x: list[int], y: list[int], t: int) -> bool:
+    """The same recurrence for one pair with a wide band, on Python's long integers."""
+    n, m, size = len(x), len(y), 2 * t + 2
+    if not n:
+        return m <= t
+    full, where = (1 << size) - 1, {}
+    for k, c in enumerate(y):
+        where.setdefault(c, []).append(k)
+    bits = {}
+    for c in set(x) & set(where):
+        b = bytearray(m // 8 + 1)
+        for k in where[c]:
+            b[k >> 3] |= 1 << (k & 7)
+        bits[c] = int.from_bytes(b, "little")
+    vp, vn, dist, top, spot = full << size - t - 1 & full, 0, t, 1 << size - 1, 1 << size - 2
+    for i, c in enumerate(x):
+        begin, eq = i + t + 1 - size, bits.get(c, 0)
+        eq = (eq >> begin if begin >= 0 else eq << -begin) & full
+        d0 = ((eq & vp) + vp & full ^ vp) | eq | vn
+        hp = vn | full & ~(d0 | vp)
+        hn = d0 & vp
+        if i < m - t:
+            dist += not d0 & top
+        else:
+            dist += bool(hp & spot) - bool(hn & spot)
+            spot >>= 1
+        if dist > 2 * t + n - m:
+            return False
+        d0 >>= 1
+        vp = hn | full & ~(d0 | hp)
+        vn = d0 & hp
+    return dist <= t
