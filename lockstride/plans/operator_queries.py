@@ -53,10 +53,10 @@ def _(s, d):
     return n.join(u, F.col("n_nationkey") == F.col("s_nationkey"), "left").groupBy("n_name").agg(F.count("s_suppkey").alias("suppliers"))
 
 
-@query("join_full", "SELECT c_custkey, user_id FROM customer FULL JOIN (SELECT DISTINCT user_id FROM events) ON c_custkey = user_id")
+@query("join_full", "SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(user_id, -1) AS user_id FROM customer FULL JOIN (SELECT DISTINCT user_id FROM events) ON c_custkey = user_id")
 def _(s, d):
     c, e = _tables(s, d, "customer", "events")
-    return c.select("c_custkey").join(e.select("user_id").distinct(), F.col("c_custkey") == F.col("user_id"), "full")
+    return c.select("c_custkey").join(e.select("user_id").distinct(), F.col("c_custkey") == F.col("user_id"), "full").fillna(-1)
 
 
 _SOLD = "SELECT p_partkey FROM part WHERE p_partkey {} (SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R')"
