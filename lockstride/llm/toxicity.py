@@ -34,7 +34,7 @@ from .support import codepoints, staged, without
 FIT_ROWS = 40_000
 PRIOR = 3.0
 PURITY = 0.6
-LEAST_THRESHOLD = 2.0
+LEAST_THRESHOLD, MARGIN = 2.0, 0.25
 ALPHABET = "abcdefghijklmnopqrstuvwxyzàáâãäåæçèéêëìíîïñòóôõöøùúûüýßœ"
 LOOK_ALIKE = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s",
               "!": "i", "|": "il", "+": "t", "€": "e", "£": "l", "(": "c", "*": "aeiou", "#": "h"}
@@ -213,7 +213,7 @@ def occurrences(low: str, terms: frozenset) -> list[str]:
 
 
 def fit_threshold(rows: DataFrame, lexicon: dict[str, float]) -> float:
-    """The least threshold with the fewest errors on the fitted rows, half-way between two scores."""
+    """The least threshold with the fewest errors on the fitted rows, at most MARGIN above the score below it."""
 
     def run(batches):
         terms = frozenset(lexicon)
@@ -225,7 +225,7 @@ def fit_threshold(rows: DataFrame, lexicon: dict[str, float]) -> float:
     x = np.array([r["x"] for r in seen])
     tox = np.array([r["t"] for r in seen])
     other = np.array([r["n"] for r in seen]) - tox
-    cuts = (x[1:] + x[:-1]) / 2
+    cuts = x[:-1] + np.minimum((x[1:] - x[:-1]) / 2, MARGIN)
     errors = np.cumsum(tox)[:-1] + other.sum() - np.cumsum(other)[:-1]
     return max(LEAST_THRESHOLD, float(cuts[errors.argmin()])) if len(cuts) else LEAST_THRESHOLD
 

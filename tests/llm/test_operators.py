@@ -239,7 +239,7 @@ def test_url_templates_reject_bad_branches(spark):
         bad = i % 2 == 0
         pages.append((i, f"https://h.example.com/{'spam' if bad else 'news'}/{i}.html?b=1&a=2#x", None))
         labels.append((i, 0 if bad else 1, 0))
-    pages += [(900, None, None), (901, "", None), (902, "not a url", None), (903, "http://h.example.com/spam/7777", None)]
+    pages += [(900, None, None), (901, "", None), (902, "not a url", None), (903, "http://h.example.com/spam/7777?a=1&b=2", None)]
     p = spark.createDataFrame(pages, "page_id bigint, url string, html string").withColumn("host", F.lit("clash"))
     out = {r["page_id"]: r for r in url_templates.url_filter(p, spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int")).collect()}
     assert len(out) == len(pages)
