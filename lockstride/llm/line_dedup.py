@@ -1,13 +1,18 @@
-"""Fuzzy line deduplication: SimHash, pigeonhole blocks, edit similarity, one line kept per group.
+"""Fuzzy line deduplication: pigeonhole segments of words, edit similarity, one line kept per group.
 
 A line is what stands between newlines. It is normalised to its lower-cased words. Lines
-with equal words form a class at once. Over the classes, 64-bit SimHash values that agree
-in at least one of `blocks` bit blocks, have lengths that the edit similarity allows and
-differ in at most `radius` bits are candidates; a pair counts when its edit similarity
+with equal words form a class at once. A pair of classes counts when its edit similarity
 (1 - Levenshtein distance / longer length, over normalised characters) reaches
-`similarity`. Candidate search is exact for all pairs that agree in a block and meet the
-radius: every pair within Hamming distance blocks - 1 is sure to be found. Groups are
-connected components; of each group the occurrence with the least (document, line) stays.
+`similarity`, so it may cost t edits, t following from the longer length. Candidates come
+from t + 1 or more segments of whole words: the first half of them is counted from the
+line's head, the second half from its tail. Edits inside words leave at least one segment
+as it is, so every pair whose edits keep the number of words is sure to be found (unless a
+line has fewer words than t + 1, which takes words of 19 characters on average). Where a
+word is split, joined, put in or left out, the segments before the change still agree from
+the head and those behind it from the tail, and such a pair is missed only if its other
+edits and the changed place hit all of these. Candidates whose letter counts differ by
+more than t edits could change are dropped before the distance is taken. Groups are connected components; of each
+group the occurrence with the least (document, line) stays.
 
 Lines of fewer than `least_words` words (blank ones too) are no evidence and always stay.
 Null and empty texts have no lines to drop. Repeated rows of one document id count as one
@@ -24,75 +29,140 @@ from pyspark.sql import types as T
 
 from . import edit, simhash
 from .bpe import text_batches
-from .support import chunks, components, fresh, staged
+from .support import chunks, codepoints, components, fresh, staged
 
 LEAST_WORDS = 3
-BLOCKS = 6
-RADIUS = 12
 SIMILARITY = 0.95
 PAIR_CHUNK = 4_000_000
+# a segment row is 40 bits of hash over the line's length, so one sort brings a segment's lines together by length
+LENGTH_BITS = 23
+# letters are counted in so many classes, modulo 64
+LETTER_CLASSES = 10
+
+
+def line_words(texts: list[str]):
+    """Of every line of the texts: text number, line number, words, first word, characters; of every word: hash, rank in its line."""
+    lines, owner, number = [], [], []
+    for i, t in enumerate(texts):
+        parts = t.split("\n")
+        lines += parts
+        owner += [i] * len(parts)
+        number += range(len(parts))
+    no, _, size, h = simhash.words(lines)
+    count = np.bincount(no, minlength=len(lines))
+    begin = np.cumsum(count) - count
+    chars = np.concatenate([[0], np.cumsum(size)])
+    length = chars[begin + count] - chars[begin] + np.maximum(count - 1, 0)
+    return np.array(owner, dtype=np.int64), np.array(number, dtype=np.int32), count, begin, length, h, np.arange(len(h)) - begin[no]
+
+
+def prefix_sums(h: np.ndarray, power: np.ndarray) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * power, dtype=np.uint64)])
+
+
+def line_key(k: int, h, rank, begin, count) -> np.ndarray:
+    """Order-sensitive keys of the lines' word sequences, on the k-th base."""
+    s = prefix_sums(h, simhash.line_powers(k, int(count.max(initial=0)) + 1)[rank])
+    return simhash.mix64(s[begin + count] - s[begin]).view(np.int64)
 
 
 def line_hashes(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
-    """(doc, line, k0, k1, sim, length) of every line with enough words; one pass, no shuffle."""
+    """(doc, line, k0, k1) of every line with enough words; one pass, no shuffle."""
     schema = T.StructType([T.StructField("doc", docs.schema[id_col].dataType), T.StructField("line", T.IntegerType())] +
-                          [T.StructField(c, T.LongType()) for c in ("k0", "k1", "sim")] + [T.StructField("length", T.IntegerType())])
+                          [T.StructField(c, T.LongType()) for c in ("k0", "k1")])
 
     def run(batches):
         for batch in batches:
             for lo, hi, texts in text_batches(batch):
-                lines, owner, number = [], [], []
-                for i, t in enumerate(texts):
-                    parts = t.split("\n")
-                    lines += parts
-                    owner += [i] * len(parts)
-                    number += range(len(parts))
-                no, _, size, h = simhash.words(lines)
-                count = np.bincount(no, minlength=len(lines))
-                begin = np.cumsum(count) - count
-                # order-sensitive keys of the word sequences, on two independent bases
-                rank = np.arange(len(h)) - begin[no]
-                keys = []
-                for k in range(2):
-                    power = simhash.line_powers(k, int(count.max(initial=0)) + 1)
-                    with np.errstate(over="ignore"):
-                        s = np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * power[rank], dtype=np.uint64)])
-                        keys.append(simhash.mix64(s[begin + count] - s[begin]).view(np.int64))
-                chars = np.concatenate([[0], np.cumsum(size)])
-                length = chars[begin + count] - chars[begin] + np.maximum(count - 1, 0)
+                owner, number, count, begin, _, h, rank = line_words(texts)
+                keys = [line_key(k, h, rank, begin, count) for k in range(2)]
                 ok = count >= least_words
-                use = ok[no]
-                sel = simhash.distinct_per_text(no[use], h[use])
-                sim = simhash.fingerprints(no[use][sel], h[use][sel], np.ones(len(sel), dtype=np.int16), len(lines), 1)[0][:, 0].view(np.int64)
-                own = np.array(owner, dtype=np.int64)[ok]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(pa.array(own + lo)), pa.array(np.array(number, dtype=np.int32)[ok]),
-                     pa.array(keys[0][ok]), pa.array(keys[1][ok]), pa.array(sim[ok]), pa.array(length[ok].astype(np.int32))],
+                    [batch.column(0).take(pa.array(owner[ok] + lo)), pa.array(number[ok]), pa.array(keys[0][ok]), pa.array(keys[1][ok])],
                     names=[f.name for f in schema])
 
     return docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col).mapInArrow(run, schema)
 
 
-def candidates(classes: DataFrame, blocks: int = BLOCKS, radius: int = RADIUS, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): classes (k0, sim, length) that share a block, with lengths and Hamming distance in bounds.
+def letter_counts(texts: list[str], n: int) -> np.ndarray:
+    """Letter counts of the n lines of the texts by class of letter, 6 bits each. An edit moves two counts by one at most."""
+    cp = codepoints("\n".join([line.lower() for t in texts for line in t.split("\n")]))
+    inside = simhash.word_table()[cp]
+    cell = np.cumsum(cp == 10)[inside] * LETTER_CLASSES + cp[inside] % LETTER_CLASSES
+    count = np.bincount(cell, minlength=n * LETTER_CLASSES).reshape(n, LETTER_CLASSES) & 63
+    return (count << 6 * np.arange(LETTER_CLASSES)).sum(axis=1)
 
-    Rows of one block value are brought together and sorted by length, so each line meets
+
+def count_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """At most the summed differences of the letter counts of lines a and b."""
+    gap = np.zeros(len(a), dtype=np.int64)
+    for k in range(LETTER_CLASSES):
+        d = (a >> 6 * k) - (b >> 6 * k) & 63
+        gap += np.minimum(d, 64 - d)
+    return gap
+
+
+def segment_keys(h, rank, begin, count, length, similarity: float):
+    """(line, key) of the segments of lines begin, count, length: hash and length, see LENGTH_BITS.
+
+    A partner may have a word more or less and be shorter or longer, which moves t and
+    with it the words a segment has; segments of all these sizes are given.
+    """
+    least = np.maximum(np.floor(length * (1 - similarity) + 1e-9).astype(np.int64), 1)
+    most = np.floor(np.floor(length / similarity + 1e-9) * (1 - similarity) + 1e-9).astype(np.int64)
+    low, high = np.maximum((count - 1) // (most + 1), 1), np.maximum(count // (least + 1), 1)
+    sizes = np.where((most > 0) & (count > 0), high - low + 1, 0)
+    line = np.repeat(np.arange(len(count)), sizes)
+    g = np.arange(len(line)) - np.repeat(np.cumsum(sizes) - sizes, sizes) + low[line]
+    parts = np.minimum(count[line] // g, most[line] + 1)
+    place = np.arange(int(parts.sum())) - np.repeat(np.cumsum(parts) - parts, parts)
+    line, g, head = np.repeat(line, parts), np.repeat(g, parts), np.repeat((parts + 1) // 2, parts)
+    tail = place >= head
+    place = np.where(tail, place - head, place)
+    start = np.where(tail, count[line] - (place + 1) * g, place * g)
+    power, inverse = simhash.powers(int(count.max(initial=0)) + 1)
+    s, at = prefix_sums(h, power[rank]), begin[line] + start
+    with np.errstate(over="ignore"):
+        own = (s[at + g] - s[at]) * inverse[start]
+        salt = simhash.mix64((g.astype(np.uint64) << np.uint64(33)) | (place.astype(np.uint64) << np.uint64(1)) | tail.astype(np.uint64))
+        key = simhash.mix64(own ^ salt) >> np.uint64(24)
+    return line, ((key << np.uint64(LENGTH_BITS)) | np.minimum(length[line], (1 << LENGTH_BITS) - 1).astype(np.uint64)).view(np.int64)
+
+
+def segments(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float) -> DataFrame:
+    """(key, k0, letters): the segments of every line that can have a near-equal partner; a task gives a line of a slice of texts once."""
+
+    def run(batches):
+        for batch in batches:
+            for _, _, texts in text_batches(batch):
+                _, _, count, begin, length, h, rank = line_words(texts)
+                k0 = line_key(0, h, rank, begin, count)
+                letters = letter_counts(texts, len(count))
+                once = np.unique(k0, return_index=True)[1]
+                once = once[count[once] >= least_words]
+                line, key = segment_keys(h, rank, begin[once], count[once], length[once], similarity)
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line]), pa.array(letters[once][line])], names=["key", "k0", "letters"])
+
+    return docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col).mapInArrow(run, "key long, k0 long, letters long")
+
+
+def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b): lines of the segments (key, k0, letters) that share one, with lengths and letter counts in bounds.
+
+    Rows of one segment are brought together and sorted by length, so each line meets
     only lines of a length within reach; the comparison runs on arrays of pairs.
     """
-    cuts = [64 * s // blocks for s in range(blocks + 1)]
-    keys = F.array(*[F.shiftrightunsigned("sim", a).bitwiseAND(F.lit((1 << (b - a)) - 1)).bitwiseOR(F.lit(s << 32)) for s, (a, b) in enumerate(zip(cuts, cuts[1:]))])
-    rows = classes.select(F.explode(keys).alias("key"), "length", "k0", "sim")
-    rows = rows.repartition("key").sortWithinPartitions("key", "length")
-
-    def pairs(key, length, k0, sim):
-        n = len(key)
-        edge = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        last = np.repeat(np.concatenate([edge[1:], [n]]), np.diff(np.concatenate([edge, [n]])))
-        group = np.cumsum(np.isin(np.arange(n), edge, assume_unique=True)) - 1
-        most = np.floor(length / similarity + 1e-9).astype(np.int64)
-        span = int(length.max(initial=0)) + 2
-        upto = np.searchsorted(group * span + length, group * span + np.minimum(most, span - 1), side="right")
-        upto = np.minimum(upto, last)
+    rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key", "k0")
+
+    def pairs(key, k0, letters):
+        # the same line from several tasks stands side by side
+        new = np.concatenate([[True], (key[1:] != key[:-1]) | (k0[1:] != k0[:-1])])
+        key, k0, letters = key[new], k0[new], letters[new]
+        n, length = len(key), key & (1 << LENGTH_BITS) - 1
+        last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
+        most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
+        upto = np.minimum(np.searchsorted(key, key - length + most, side="right"), last)
         count = upto - np.arange(n) - 1
         total = np.cumsum(count)
         lo = 0
@@ -101,27 +171,27 @@ def candidates(classes: DataFrame, blocks: int = BLOCKS, radius: int = RADIUS, s
             c = count[lo:hi]
             left = np.repeat(np.arange(lo, hi), c)
             right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
-            near = np.bitwise_count(sim[left] ^ sim[right]) <= radius
-            left, right = left[near], right[near]
-            a, b = k0[left], k0[right]
+            edits = np.floor(length[right] * (1 - similarity) + 1e-9).astype(np.int64)
+            near = (count_gap(letters[left], letters[right]) <= 2 * edits) | (length[right] == (1 << LENGTH_BITS) - 1)
+            a, b = k0[left[near]], k0[right[near]]
             yield np.minimum(a, b), np.maximum(a, b)
             lo = hi
 
     def run(batches):
         held = None
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(4)]
+            cols = [batch.column(i).to_numpy() for i in range(3)]
             if held is not None:
                 cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
-            stop = int(np.searchsorted(cols[0], cols[0][-1], side="left")) if len(cols[0]) else 0
+            stop = int(np.searchsorted(cols[0], cols[0][-1] >> LENGTH_BITS << LENGTH_BITS, side="left")) if len(cols[0]) else 0
             if stop:
                 yield from out(*[c[:stop] for c in cols])
             held = [c[stop:] for c in cols]
         if held is not None and len(held[0]):
             yield from out(*held)
 
-    def out(key, length, k0, sim):
-        for a, b in pairs(key, length.astype(np.int64), k0, sim.view(np.uint64)):
+    def out(key, k0, letters):
+        for a, b in pairs(key, k0, letters):
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
@@ -147,13 +217,12 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
     return pairs.select("a", "b", "u", "v").mapInArrow(run, "a long, b long")
 
 
-def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_words: int = LEAST_WORDS, blocks: int = BLOCKS,
-                radius: int = RADIUS, similarity: float = SIMILARITY) -> DataFrame:
+def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_words: int = LEAST_WORDS,
+                similarity: float = SIMILARITY) -> DataFrame:
     """(doc, line, first_doc, first_line, keep) of every line whose group has at least two occurrences."""
     lines = staged(line_hashes(docs, id_col, text_col, least_words), "lines")
-    classes = staged(lines.groupBy("k0", "k1").agg(F.min_by(F.struct("doc", "line"), F.struct("doc", "line")).alias("at"), F.first("sim").alias("sim"),
-                                                    F.first("length").alias("length")), "classes")
-    cand = staged(candidates(classes, blocks, radius, similarity), "pairs")
+    classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at")), "classes")
+    cand = staged(candidates(segments(docs, id_col, text_col, least_words, similarity), similarity), "pairs")
     spot = classes.select("k0", "at.doc", "at.line")
     wanted = cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0")
     text = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.col(text_col).alias("__text"))

@@ -24,7 +24,7 @@ def word_table() -> np.ndarray:
 _powers = [np.ones(1, dtype=np.uint64), np.ones(1, dtype=np.uint64)]
 
 
-def _upto(n: int):
+def powers(n: int):
     """Powers of the base and of its inverse modulo 2**64, grown on demand."""
     have = len(_powers[0])
     if have < n:
@@ -48,7 +48,7 @@ def words(texts: list[str], breaks: str = "\n"):
     inside[1:-1] = word_table()[cp]
     edges = np.flatnonzero(inside[1:] != inside[:-1])
     a, b = edges[::2], edges[1::2]
-    power, inverse = _upto(len(cp) + 1)
+    power, inverse = powers(len(cp) + 1)
     with np.errstate(over="ignore"):
         prefix = np.zeros(len(cp) + 1, dtype=np.uint64)
         np.cumsum((cp.astype(np.uint64) + np.uint64(1)) * power[:len(cp)], out=prefix[1:])

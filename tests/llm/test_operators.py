@@ -222,6 +222,28 @@ def test_fuzzy_lines_against_brute_force(spark):
     assert out[21] == "ok then" and out[20].count("ok then") == 2 and lines[0] not in out[20]
 
 
+@pytest.mark.parametrize("edits", [1, 2])
+def test_short_lines_meet_their_near_copies(spark, edits):
+    r = random.Random(20 + edits)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    pairs = []
+    while len(pairs) < 170:
+        words = ["".join(r.choice(letters) for _ in range(r.randint(3, 9))) for _ in range(4 + len(pairs) // 10)]
+        other = list(words)
+        for k in r.sample(range(len(words)), edits):
+            at = r.randrange(len(other[k]) - 1)
+            other[k] = r.choice([other[k][:at] + "é" + other[k][at + 1:], other[k][:at] + other[k][at + 1:], other[k][:at] + "é" + other[k][at:], other[k][:at + 1] + " " + other[k][at + 1:]])
+        a, b = " ".join(words), " ".join(other)
+        if levenshtein(a, b) <= 0.05 * max(len(a), len(b)):
+            pairs.append((a, b))
+        elif len(words) * 6 < 20 * edits:
+            pairs.append(None)  # too short for so many edits
+    texts = [t for p in pairs if p for t in p]
+    got = {x["doc"]: x["first_doc"] for x in line_dedup.line_groups(table(spark, texts)).collect()}
+    found = [got.get(i) == i and got.get(i + 1) == i for i in range(0, len(texts), 2)]
+    assert len(found) >= 100 and sum(found) >= 0.97 * len(found)
+
+
 def test_dedup_lines_hard_rows(spark):
     texts = HARD + ["one two three four\none two three four", "one two three four"]
     df = table(spark, texts, extra=True)
