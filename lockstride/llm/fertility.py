@@ -5,12 +5,13 @@ level. Measured are characters per token of both, the share of tokens that stand
 single bytes (fallback tokens of the first, line ends aside), and the entropy of the first's token counts
 as a share of the greatest entropy that as many tokens could have. Bands come from all
 documents: per language and power-of-two length class, quartiles widened by `reach`
-times their distance (never narrower than `least_width` of the median). A document
-outside a band is rejected.
+times their distance (never narrower than `least_width` of the median). Where a class has
+fewer than `least_docs` documents, the band of its whole language holds, and where that is
+as thin, the band of all documents. A document outside a band is rejected.
 
 Null and blank texts have no tokens: their measures are null and they are kept, as are
-documents of fewer than `least_tokens` tokens and all of a class with fewer than
-`least_docs` documents, where no band would mean anything. A null language is a language
+documents of fewer than `least_tokens` tokens and all of a table with fewer than
+`least_docs` longer ones, where no band would mean anything. A null language is a language
 of its own. Repeated rows are measured each.
 """
 
@@ -26,7 +27,8 @@ from . import bpe
 from .support import TOKENIZERS, codepoints, staged
 
 PIECES = f"{TOKENIZERS}/piece_bpe_32k.model"
-REACH = 4.0
+# target: at most 0.2 % of the documents labelled good are rejected (at sf0.1 6 of 3,409, and 223 of 571 labelled bad; 3.0: 4 and 103, 1.5: 13 and 260)
+REACH = 2.0
 LEAST_WIDTH = 0.1
 LEAST_TOKENS = 32
 LEAST_DOCS = 50
@@ -135,15 +137,21 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lan
 
 
 def bands(measured: DataFrame, reach: float = REACH, least_width: float = LEAST_WIDTH, least_docs: int = LEAST_DOCS, least_tokens: int = LEAST_TOKENS) -> DataFrame:
-    """(lang, size_class, lo_*, hi_*) from all measured rows; the quartile sketches merge, so this is one small shuffle."""
-    rows = measured.where(F.col("tokens") >= least_tokens).withColumn("size_class", F.floor(F.log2("tokens")).cast("int"))
-    q = rows.groupBy(F.coalesce("lang", F.lit("")).alias("lang"), "size_class").agg(
-        F.count("*").alias("docs"), *[F.percentile_approx(m, [0.25, 0.5, 0.75], 10_000).alias(m) for m in MEASURES]).where(F.col("docs") >= least_docs)
-    out = ["lang", "size_class"]
-    for m in MEASURES:
-        width = F.greatest(F.col(m)[2] - F.col(m)[0], F.abs(F.col(m)[1]) * least_width, F.lit(0.01))
-        out += [(F.col(m)[0] - reach * width).alias(f"lo_{m}"), (F.col(m)[2] + reach * width).alias(f"hi_{m}")]
-    return q.select(*out)
+    """(lang, size_class, lo_*, hi_*) for every class among the measured rows; the quartile sketches merge, so this is one small shuffle a level."""
+    rows = (measured.where(F.col("tokens") >= least_tokens)
+            .select(F.coalesce("lang", F.lit("")).alias("lang"), F.floor(F.log2("tokens")).cast("int").alias("size_class"), *MEASURES))
+
+    def level(*by):
+        q = rows.groupBy(*by).agg(F.count("*").alias("docs"), *[F.percentile_approx(m, [0.25, 0.5, 0.75], 10_000).alias(m) for m in MEASURES])
+        edges = []
+        for m in MEASURES:
+            width = F.greatest(F.col(m)[2] - F.col(m)[0], F.abs(F.col(m)[1]) * least_width, F.lit(0.01))
+            edges += [(F.col(m)[0] - reach * width).alias(f"lo_{m}"), (F.col(m)[2] + reach * width).alias(f"hi_{m}")]
+        return q.select(*by, F.when(F.col("docs") >= least_docs, F.struct(*edges)).alias("_".join(["band", *by])))
+
+    band = F.coalesce("band_lang_size_class", "band_lang", "band")
+    return (level("lang", "size_class").join(level("lang"), "lang").crossJoin(level())
+            .select("lang", "size_class", band.alias("band")).where("band is not null").select("lang", "size_class", "band.*"))
 
 
 def fertility(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **kw) -> DataFrame:

@@ -425,6 +425,16 @@ def test_fertility_bands(spark):
     assert fertility.fertility(table(spark, [])).count() == 0
 
 
+def test_thin_classes_fall_back_to_wider_bands(spark):
+    r = random.Random(12)
+    rows = [(i, sentence(r, 60), "en") for i in range(80)]
+    rows += [(80, "Shti " * 900, "en"), (81, sentence(r, 100), "en"), (82, "Shti " * 60, "xx"), (83, sentence(r, 60), None)]
+    out = {x["doc_id"]: x for x in fertility.fertility(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()}
+    # a class of its own in a known language, and languages with a single document
+    assert "entropy_share" in out[80]["failed"] and "entropy_share" in out[82]["failed"]
+    assert all(out[i]["keep"] for i in (*range(80), 81, 83)) and len(out) == 84
+
+
 # decontamination --------------------------------------------------------------------------------
 
 def test_wu_manber_equals_direct_search():
