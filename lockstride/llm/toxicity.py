@@ -7,8 +7,10 @@ ratio of its rates as weight, and the threshold is the least one with the fewest
 on the same rows. The channel rewrites letters as look-alike digits and
 signs, puts separators between letters, and repeats letters.
 
-Only tokens that the channel could have touched have more than one path in their lattice;
-Viterbi decoding picks the path of least cost under trigram model and channel, and the
+Tokens with look-alikes, letters three times in a row or letters set apart have more than
+one path in their lattice, and so has every run of words and pieces of words that spells a
+lexicon word once separators and repeats are dropped; of all other tokens no path could
+spell one. Viterbi decoding picks the path of least cost under trigram model and channel, and the
 restored words are scored with the plain ones. The score sums the weights of all
 occurrences, since a word that leans to toxic texts may stand once in a clean one; a
 document that reaches the threshold is rejected.
@@ -48,6 +50,11 @@ SUSPECT = re.compile(
     rf"(?:[^\W\d_][{_SIGNS}]|[{_SIGNS}][^\W\d_])|([^\W\d_])\1\1|(?<![^\W_])(?:[^\W_]|[{_SIGNS}])(?:[ .\-_*·]+(?:[^\W_]|[{_SIGNS}])){{2,}}(?![^\W_])")
 SPACED = re.compile(rf"(?<![^\W_])(?:[^\W_]|[{_SIGNS}])(?:[ .\-_*·]{{1,3}}(?:[^\W_]|[{_SIGNS}])){{2,}}(?![^\W_])")
 TOKEN = re.compile(r"\S+")
+# pieces of words, what may stand between two of them, and one letter for all that look like it
+PIECE = re.compile(r"(?:[^\W_]|[@$€])+")
+GAP = re.compile(r"[ .\-_*·]{1,3}")
+REPEATED = re.compile(r"(.)\1+")
+ONE_LETTER = str.maketrans({**{c: x[0] for c, x in LOOK_ALIKE.items() if c != "*"}, "l": "i", "£": "i"})
 TRIM = " \t\r\n.,;:?\"'()[]{}<>"
 
 
@@ -118,8 +125,8 @@ class Decoder:
             own = [(c * n, 0.0)]
             if c in LOOK_ALIKE:
                 own += [(x * k, SWAP_COST * n + (REPEAT_COST if k < n else 0)) for x in LOOK_ALIKE[c] for k in {1, min(n, 2), n}]
-            elif c.isalpha() and n >= 3:
-                own += [(c, REPEAT_COST), (c * 2, REPEAT_COST)]
+            elif c.isalpha() and n >= 2:
+                own += [(c * k, REPEAT_COST) for k in range(1, min(n, 3))]
             elif not c.isalnum():
                 own = [("", DROP_COST), (c * n, 0.0)] if spaced or 0 < i and j < len(token) else own
             out.append(own)
@@ -152,17 +159,66 @@ class Decoder:
 
 
 def spans(low: str):
-    """Obfuscation suspects of a lower-cased text: spaced runs, then tokens with signs or repeats inside."""
+    """Obfuscation suspects of a lower-cased text, (from, to): spaced runs, then tokens with signs or repeats inside."""
     for m in SUSPECT.finditer(low):
         a, b = m.span()
         if SPACED.fullmatch(low, a, b):
-            yield low[a:b]
+            yield a, b
             continue
         while a > 0 and not low[a - 1].isspace():
             a -= 1
         while b < len(low) and not low[b].isspace():
             b += 1
-        yield low[a:b].strip(TRIM)
+        t = low[a:b]
+        a += len(t) - len(t.lstrip(TRIM))
+        yield a, a + len(t.strip(TRIM))
+
+
+class Spellings:
+    """Finds runs of pieces that spell a term with letters repeated, look-alikes, or separators between pieces."""
+
+    def __init__(self, terms: frozenset):
+        self.terms, self.memory = terms, {}
+        self.whole = {self.squeezed(t) for t in terms}
+        self.heads = {w[:k] for w in self.whole for k in range(1, len(w))}
+
+    @staticmethod
+    def squeezed(word: str) -> str:
+        return REPEATED.sub(r"\1", word.translate(ONE_LETTER))
+
+    def _known(self, word: str) -> str:
+        s = self.memory.get(word)
+        if s is None:
+            s = self.squeezed(word)
+            if len(self.memory) < 500_000:
+                self.memory[word] = s
+        return s
+
+    def spans(self, low: str):
+        pieces = PIECE.findall(low)
+        if not any(self._known(w) in self.heads or self._known(w) in self.whole and w not in self.terms for w in set(pieces)):
+            return
+        at = [m.span() for m in PIECE.finditer(low)]
+        for i, w in enumerate(pieces):
+            s, j = self._known(w), i
+            if s in self.whole and w not in self.terms:
+                yield at[i]
+            while s in self.heads and j + 1 < len(at) and GAP.fullmatch(low, at[j][1], at[j + 1][0]):
+                j += 1
+                s = self.squeezed(s + self._known(pieces[j]))
+                if s in self.whole:
+                    yield at[i][0], at[j][1]
+
+
+def joined_spans(found) -> list[tuple[int, int]]:
+    """Spans in order; those that overlap become one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(found):
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
 
 
 def fit_lexicon(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic",
@@ -239,6 +295,7 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
 
     def run(batches):
         dec, terms = Decoder(costs), frozenset(lexicon)
+        spell = Spellings(terms)
         for batch in batches:
             for lo, hi, texts in text_batches(batch):
                 cols: list[list] = [[], [], [], []]
@@ -248,8 +305,8 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
                     plain = set(every)
                     found: set[str] = set()
                     if terms:
-                        for s in set(spans(low)):
-                            found |= terms.intersection(WORD.findall(dec.decode(s)))
+                        for a, b in joined_spans([*spans(low), *spell.spans(low)]):
+                            found |= terms.intersection(WORD.findall(dec.decode(low[a:b])))
                     found -= plain
                     x = round(sum(lexicon[w] for w in sorted([*every, *found])), 6)
                     for c, v in zip(cols, (x, sorted(plain), sorted(found), x >= threshold)):

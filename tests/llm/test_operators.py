@@ -360,6 +360,15 @@ def test_toxicity_finds_plain_and_obfuscated_words(spark):
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.select("doc_id").collect()} == {i for i, r in out.items() if not r["toxic"]}
 
 
+def test_doubled_letters_and_pieces_are_restored(spark):
+    texts, labels, _, _ = toxic_corpus()
+    hidden = ["kana grobbnak there", "mona viile.stum", "kana gr.obnak mona", "mona sno-rpig", "kana drat fool", "mona g.r.o.b.nak", "kana v!le stum"]
+    lab = spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int")
+    out = {r["doc_id"]: r for r in toxicity.toxicity(table(spark, texts + hidden), lab).collect()}
+    assert sum(bool(out[len(texts) + k]["restored"]) for k in range(len(hidden))) >= 6
+    assert not any(out[i]["toxic"] for i, _, y in labels if not y)
+
+
 def test_toxicity_held_out_accuracy(spark):
     docs, lab = spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     fit = lab.where("doc_id % 3 <> 0")
