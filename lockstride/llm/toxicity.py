@@ -11,7 +11,7 @@ Tokens with look-alikes, letters three times in a row or letters set apart have
 one path in their lattice, and so has every run of words and pieces of words that spells a
 lexicon word once separators and repeats are dropped; of all other tokens no path could
 spell one. Viterbi decoding picks the path of least cost under trigram model and channel, and the
-restored words are scored with the plain ones. The score sums the weights of all
+restored words are scored with the plain ones, span by span. The score sums the weights of all
 occurrences, since a word that leans to toxic texts may stand once in a clean one; a
 document that reaches the threshold is rejected.
 
@@ -23,6 +23,7 @@ named columns of either table are read.
 from __future__ import annotations
 
 import re
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -303,13 +304,13 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
                     low = t.lower()
                     every = occurrences(low, terms)
                     plain = set(every)
-                    found: set[str] = set()
+                    found: list[str] = []
                     if terms:
                         for a, b in joined_spans([*spans(low), *spell.spans(low)]):
-                            found |= terms.intersection(WORD.findall(dec.decode(low[a:b])))
-                    found -= plain
+                            more = Counter(occurrences(dec.decode(low[a:b]), terms)) - Counter(occurrences(low[a:b], terms))
+                            found += more.elements()
                     x = round(sum(lexicon[w] for w in sorted([*every, *found])), 6)
-                    for c, v in zip(cols, (x, sorted(plain), sorted(found), x >= threshold)):
+                    for c, v in zip(cols, (x, sorted(plain), sorted(set(found) - plain), x >= threshold)):
                         c.append(v)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(lo, hi - lo), pa.array(cols[0], pa.float64()), pa.array(cols[1], pa.list_(pa.string())),

@@ -369,6 +369,13 @@ def test_doubled_letters_and_pieces_are_restored(spark):
     assert not any(out[i]["toxic"] for i, _, y in labels if not y)
 
 
+def test_restored_words_count_as_often_as_plain_ones(spark):
+    texts, _, _, _ = toxic_corpus()
+    docs = table(spark, [*texts, "mona gr0bnak kana gr0bnak", "mona grobnak kana gr0bnak", "mona grobnak kana grobnak"])
+    got = toxicity.score(docs, {"grobnak": 1.5}, toxicity.trigram_counts(docs)).where(F.col("doc_id") >= len(texts)).collect()
+    assert [x["score"] for x in sorted(got, key=lambda x: x["doc_id"])] == [3.0, 3.0, 3.0]
+
+
 def test_toxicity_held_out_accuracy(spark):
     docs, lab = spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     fit = lab.where("doc_id % 3 <> 0")
