@@ -1,155 +1,149 @@
-"""Edit distance of many pairs at once: word by word where that settles it, else a banded bit-vector program over arrays of pairs."""
+"""Edit distance of many pairs at once: common heads and tails cut on arrays, then a banded bit-vector program over arrays of pairs."""
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 
-from .support import codepoints
+from .support import chunks, codepoints
 
-PAIRS = 2048
+PAIRS = 8192
+# cells of arrays that are gone over several times: small enough for the cache
+NEAR_CELLS, CELLS = 30_000, 2_000_000
+GROUP_CELLS = 400_000
 # bounds from, to, 64-bit words of a band row; wider bands run one by one
 BANDS = ((0, 31, 1), (32, 63, 2), (64, 127, 4))
 
 
-def _core(u: np.ndarray, v: np.ndarray):
-    """Both without their common head and tail, which cost nothing."""
-    n = min(len(u), len(v))
-    if n:
-        d = u[:n] != v[:n]
-        h = int(d.argmax()) if d.any() else n
-        u, v, n = u[h:], v[h:], n - h
-    if n:
-        d = u[len(u) - n:] != v[len(v) - n:]
-        t = int(d[::-1].argmax()) if d.any() else n
-        u, v = u[:len(u) - t], v[:len(v) - t]
-    return (u, v) if len(u) <= len(v) else (v, u)
-
-
-@lru_cache(maxsize=100_000)
-def _word_distance(a: str, b: str) -> int:
-    row = list(range(len(b) + 1))
-    for i, c in enumerate(a, 1):
-        left, new = i, [i]
-        for j, d in enumerate(b, 1):
-            left = min(row[j] + 1, left + 1, row[j - 1] + (c != d))
-            new.append(left)
-        row = new
-    return row[-1]
-
-
-def _settled(u: str, v: str, most: int) -> bool:
-    """True if writing v's words over u's, place by place, already costs at most `most`: an upper bound of the distance."""
-    a, b = u.split(" "), v.split(" ")
-    if len(a) != len(b):
-        return False
-    cost, other = 0, []
-    for x, y in zip(a, b):
-        if x != y:
-            other.append((x, y))
-            cost += max(len(x), len(y))
-    if cost <= most:
-        return True
-    if len(other) > 8 or sum(abs(len(x) - len(y)) for x, y in other) > most:
-        return False
-    return sum(_word_distance(x, y) for x, y in other if len(x) < 40 and len(y) < 40) + sum(max(len(x), len(y)) for x, y in other if len(x) >= 40 or len(y) >= 40) <= most
+def _compact(flat: np.ndarray) -> np.ndarray:
+    """The symbols by rank, in the smallest type that leaves room for two more."""
+    if not len(flat):
+        return flat.astype(np.uint8)
+    seen = np.zeros(int(flat.max()) + 1, dtype=bool)
+    seen[flat] = True
+    n = int(seen.sum())
+    kind = np.uint8 if n < 254 else np.uint16 if n < 65_534 else np.uint32
+    return (np.cumsum(seen) - 1).astype(kind)[flat]
+
+
+def _first_difference(flat, a, b, n, step: int) -> tuple[np.ndarray, np.ndarray]:
+    """Per pair: places that agree from a and b on (backwards with step -1), at most n; places of the n that differ."""
+    along = np.arange(int(n.max(initial=0)))
+    x = np.take(flat, a[:, None] + step * along, mode="clip")
+    y = np.take(flat, b[:, None] + step * along, mode="clip")
+    differ = (x != y) & (along < n[:, None])
+    return np.where(differ.any(axis=1), differ.argmax(axis=1) if len(along) else 0, n), differ.sum(axis=1)
 
 
 def within(us: list[str], vs: list[str], most: np.ndarray) -> np.ndarray:
     """True where the Levenshtein distance of us[i] and vs[i] is at most most[i]. Exact."""
-    out = np.zeros(len(us), dtype=bool)
+    count, most = len(us), np.asarray(most, dtype=np.int64)
+    out = np.zeros(count, dtype=bool)
+    size = np.fromiter(map(len, [*us, *vs]), dtype=np.int64, count=2 * count)
+    flat, begin = _compact(codepoints("".join([*us, *vs]))), np.cumsum(size) - size
+    # the shorter one of a pair is x
+    swap = size[:count] > size[count:]
+    a, b = np.where(swap, begin[count:], begin[:count]), np.where(swap, begin[:count], begin[count:])
+    n, m = np.where(swap, size[count:], size[:count]), np.where(swap, size[:count], size[count:])
+    order = np.argsort(n, kind="stable")
     todo = []
-    for i, (a, b) in enumerate(zip(us, vs)):
-        if _settled(a, b, int(most[i])):
-            out[i] = True
-            continue
-        x, y = _core(codepoints(a), codepoints(b))
-        if len(y) - len(x) > most[i]:
-            continue
-        if len(y) <= most[i]:
-            out[i] = True
-        else:
-            todo.append((len(y), i, x, y))
+    for lo, hi in chunks(n[order].tolist(), NEAR_CELLS):
+        i = order[lo:hi]
+        head, unequal = _first_difference(flat, a[i], b[i], n[i], 1)
+        tail, _ = _first_difference(flat, a[i] + n[i] - 1, b[i] + m[i] - 1, n[i] - head, -1)
+        a[i], b[i] = a[i] + head, b[i] + head
+        n[i], m[i] = n[i] - head - tail, m[i] - head - tail
+        # what is left costs at least the difference in length, at most the longer one or, at equal length, the places that differ
+        out[i] = (m[i] <= most[i]) | (n[i] == m[i]) & (unequal <= most[i])
+        todo.append(i[~out[i] & (m[i] - n[i] <= most[i])])
+    left = np.concatenate(todo) if todo else np.zeros(0, dtype=np.int64)
     for low, high, words in BANDS:
-        rows = [r for r in todo if low <= most[r[1]] <= high]
-        rows.sort(key=lambda r: (len(r[2]), r[1]))
-        for lo in range(0, len(rows), PAIRS):
-            part = rows[lo:lo + PAIRS]
-            ids = np.array([r[1] for r in part])
-            out[ids] = _bit_band([r[2] for r in part], [r[3] for r in part], most[ids].astype(np.int64), words)
-    for _, i, x, y in todo:
-        if most[i] > BANDS[-1][1]:
-            out[i] = _long_band(x.tolist(), y.tolist(), int(most[i]))
+        rows = left[(most[left] >= low) & (most[left] <= high)]
+        rows = rows[np.argsort(m[rows], kind="stable")]
+        for lo, hi in chunks(m[rows].tolist(), CELLS):
+            for at in range(lo, hi, PAIRS):
+                i = rows[at:min(at + PAIRS, hi)]
+                out[i] = _bit_band(flat, a[i], n[i], b[i], m[i], most[i], words)
+    for i in left[most[left] > BANDS[-1][1]].tolist():
+        out[i] = _long_band(flat[a[i]:a[i] + n[i]].tolist(), flat[b[i]:b[i] + m[i]].tolist(), int(most[i]))
     return out
 
 
-def _bit_band(xs, ys, most: np.ndarray, words: int) -> np.ndarray:
-    """A row of the band is `words` 64-bit words per pair: the bit-vector recurrence along the diagonal. xs are not longer than ys, bounds not longer than ys."""
-    p, t, size = len(xs), most, 64 * words
-    n = np.array([len(x) for x in xs])
-    m = np.array([len(y) for y in ys])
-    symbols, flat = np.unique(np.concatenate([*xs, *ys]), return_inverse=True)
-    kind = np.uint8 if len(symbols) < 254 else np.uint32
-    none, flat = kind(255) if kind is np.uint8 else kind(0xFFFFFFFF), flat.astype(kind)
-    x = np.full((p, int(n.max()) + 1), none, dtype=kind)
+def _cells(flat, begin, n, shift, width: int, fill: int) -> np.ndarray:
+    """A row per sequence, each moved to the right by its shift; `fill` elsewhere."""
+    k = np.arange(width) - shift[:, None]
+    return np.where((k >= 0) & (k < n[:, None]), np.take(flat, begin[:, None] + k, mode="clip"), flat.dtype.type(fill))
+
+
+def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
+    """A row of the band is `words` 64-bit words per pair: the bit-vector recurrence along the diagonal. The first of a pair isn't longer than the second, bounds not longer than the second."""
+    p, t, size = len(a), most, 64 * words
+    none = int(np.iinfo(flat.dtype).max)
+    x = _cells(flat, a, n, np.zeros(p, dtype=np.int64), int(n.max()) + 1, none)
     # bit k of the band in row i stands for y[i + t + 1 - size + k]; the bound t is each pair's own
-    left = (size - 1 - t).tolist()
-    y = np.full((p, size + int(max(m.max(), n.max())) + size + 2), none - kind(1), dtype=kind)
-    at = 0
-    for rows, cells, shift in ((xs, x, [0] * p), (ys, y, left)):
-        for k, r in enumerate(rows):
-            cells[k, shift[k]:shift[k] + len(r)] = flat[at:at + len(r)]
-            at += len(r)
+    left = size - 1 - t
+    y = _cells(flat, b, m, left, 2 * size + int(m.max()) + 2, none - 1)
     one, high = np.uint64(1), np.uint64(63)
-    start = (((1 << size) - 1) << b & (1 << size) - 1 for b in left)
-    vp = np.array([[v >> 64 * w & (1 << 64) - 1 for w in range(words)] for v in start], dtype=np.uint64).T.copy()
+    # all ones from bit `left` on
+    from_word = np.clip(left[None, :] - 64 * np.arange(words)[:, None], 0, 64)
+    vp = np.where(from_word == 64, np.uint64(0), np.uint64(0xFFFFFFFFFFFFFFFF) << np.minimum(from_word, 63).astype(np.uint64))
     vn = np.zeros_like(vp)
     top, spot, dist = np.uint64(1 << 63), np.full(p, size - 2), t.copy()
     ok = np.zeros(p, dtype=bool)
     live = np.flatnonzero(n > 0)
     ok[n == 0] = m[n == 0] <= most[n == 0]
-    x, y, spot, dist, vp, vn = x[live], y[live], spot[live], dist[live], vp[:, live], vn[:, live]
+    eq = _matches(x, y, size, words)
+    place, spot, dist, vp, vn = live, spot[live], dist[live], vp[:, live], vn[:, live]
     along, limit, rows_of = (m - t)[live], (2 * t + n - m)[live], n[live]
-    i = 0
-    while len(live):
-        eq = np.packbits(y[:, i:i + size] == x[:, i:i + 1], axis=1, bitorder="little").view(np.uint64).T
-        d0, carry = np.empty_like(vp), np.zeros(len(live), dtype=np.uint64)
+    i, open_ = 0, np.ones(len(live), dtype=bool)
+    while open_.any():
+        e = eq[i][:, place]
+        d0, carry = np.empty_like(vp), np.zeros(len(place), dtype=np.uint64)
         for w in range(words):
-            a = eq[w] & vp[w]
-            s = a + vp[w]
-            over = s < a
+            s = (e[w] & vp[w]) + vp[w]
+            over = s < vp[w]
             s = s + carry
             carry = (over | (s < carry)).astype(np.uint64)
-            d0[w] = (s ^ vp[w]) | eq[w] | vn[w]
+            d0[w] = (s ^ vp[w]) | e[w] | vn[w]
         hp = vn | ~(d0 | vp)
         hn = d0 & vp
         diagonal = i < along
         if diagonal.all():
             dist += (d0[-1] & top) == 0
         else:
-            each, bit = np.arange(len(live)), (spot & 63).astype(np.uint64)
+            each, bit = np.arange(len(place)), (spot & 63).astype(np.uint64)
             up = (hp[spot >> 6, each] >> bit & one).astype(np.int64)
             down = (hn[spot >> 6, each] >> bit & one).astype(np.int64)
             dist += np.where(diagonal, (d0[-1] & top) == 0, up - down)
-            spot = np.where(diagonal, spot, spot - 1)
+            spot = np.where(diagonal, spot, np.maximum(spot - 1, 0))
         moved = d0 >> one
         moved[:-1] |= d0[1:] << high
         vp = hn | ~(moved | hp)
         vn = moved & hp
         i += 1
-        end = rows_of == i
-        done = end.any()
-        if done:
-            ok[live[end]] = dist[end] <= most[live[end]]
-        if done or i % 16 == 0:
-            keep = ~end & (dist <= limit)
-            if not keep.all():
-                live, x, y, spot, dist, along, limit, rows_of = (z[keep] for z in (live, x, y, spot, dist, along, limit, rows_of))
-                vp, vn = vp[:, keep], vn[:, keep]
+        end = open_ & (rows_of == i)
+        if end.any():
+            ok[place[end]] = dist[end] <= most[place[end]]
+            open_ &= ~end
+        if i % 8 == 0:
+            open_ &= dist <= limit
+            if 4 * open_.sum() < 3 * len(open_):
+                place, spot, dist, along, limit, rows_of = (z[open_] for z in (place, spot, dist, along, limit, rows_of))
+                vp, vn, open_ = vp[:, open_], vn[:, open_], open_[open_]
     return ok
 
 
+def _matches(x: np.ndarray, y: np.ndarray, size: int, words: int) -> np.ndarray:
+    """[row, word, pair]: bits of the places of the band of each row whose symbol is the row's."""
+    p, rows = x.shape
+    out = np.empty((rows, words, p), dtype=np.uint64)
+    each = max(1, GROUP_CELLS // (rows * size))
+    for g in range(0, p, each):
+        window = np.lib.stride_tricks.sliding_window_view(y[g:g + each], size, axis=1)[:, :rows]
+        bits = np.packbits(window == x[g:g + each, :, None], axis=2, bitorder="little")
+        out[:, :, g:g + each] = bits.view(np.uint64).transpose(1, 2, 0)
+    return out
+
+
 def _long_band(x: list[int], y: list[int], t: int) -> bool:
     """The same recurrence for one pair with a wide band, on Python's long integers."""
     n, m, size = len(x), len(y), 2 * t + 2

@@ -1,18 +1,19 @@
-"""Fuzzy line deduplication: pigeonhole segments of words, edit similarity, one line kept per group.
+"""Fuzzy line deduplication: pigeonhole blocks of words, edit similarity, one line kept per group.
 
 A line is what stands between newlines. It is normalised to its lower-cased words. Lines
 with equal words form a class at once. A pair of classes counts when its edit similarity
 (1 - Levenshtein distance / longer length, over normalised characters) reaches
-`similarity`, so it may cost t edits, t following from the longer length. Candidates come
-from t + 1 or more segments of whole words: the first half of them is counted from the
-line's head, the second half from its tail. Edits inside words leave at least one segment
-as it is, so every pair whose edits keep the number of words is sure to be found (unless a
-line has fewer words than t + 1, which takes words of 19 characters on average). Where a
-word is split, joined, put in or left out, the segments before the change still agree from
-the head and those behind it from the tail, and such a pair is missed only if its other
-edits and the changed place hit all of these. Candidates whose letter counts differ by
-more than t edits could change are dropped before the distance is taken. Groups are connected components; of each
-group the occurrence with the least (document, line) stays.
+`similarity`, so it may cost t edits, t following from the longer length. Candidates
+share one of S(t) blocks of whole words: the first half of the blocks is counted from the
+line's head, the second half from its tail. Every pair that keeps its number of words and
+changes fewer than S(t) of them is sure to be found; S(t) is t + 1 on lines of up to 79
+characters, so there the search is exact. On longer lines it grows more slowly: a
+pair that spends all its t edits on places drawn at random is found with a chance of at
+least 1 - `missed`. Where a word is split, joined, put in or left out, the blocks before
+the change still agree from the head and those behind it from the tail. Candidates whose
+letter counts differ by more than t edits could change are dropped before the distance
+is taken. Groups are connected components; of each group the occurrence with the least
+(document, line) stays.
 
 Lines of fewer than `least_words` words (blank ones too) are no evidence and always stay.
 Null and empty texts have no lines to drop. Repeated rows of one document id count as one
@@ -21,6 +22,9 @@ document. Other columns are carried along untouched.
 
 from __future__ import annotations
 
+from functools import lru_cache
+from math import comb
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -29,93 +33,143 @@ from pyspark.sql import types as T
 
 from . import edit, simhash
 from .bpe import text_batches
-from .support import chunks, codepoints, components, fresh, staged
+from .support import BROADCAST_IDS, chunks, codepoints, components, discard, free_shuffles, fresh, mix64, staged
 
 LEAST_WORDS = 3
 SIMILARITY = 0.95
+MISSED = 0.1
 PAIR_CHUNK = 4_000_000
-# a segment row is 40 bits of hash over the line's length, so one sort brings a segment's lines together by length
+# texts are gone over in pieces that fit the cache
+PIECE_CHARS = 100_000
+# a block row is 40 bits of hash over the line's length, so one sort brings a block's lines together by length
 LENGTH_BITS = 23
 # letters are counted in so many classes, modulo 64
 LETTER_CLASSES = 10
-
-
-def line_words(texts: list[str]):
-    """Of every line of the texts: text number, line number, words, first word, characters; of every word: hash, rank in its line."""
-    lines, owner, number = [], [], []
-    for i, t in enumerate(texts):
-        parts = t.split("\n")
-        lines += parts
-        owner += [i] * len(parts)
-        number += range(len(parts))
-    no, _, size, h = simhash.words(lines)
-    count = np.bincount(no, minlength=len(lines))
-    begin = np.cumsum(count) - count
-    chars = np.concatenate([[0], np.cumsum(size)])
-    length = chars[begin + count] - chars[begin] + np.maximum(count - 1, 0)
-    return np.array(owner, dtype=np.int64), np.array(number, dtype=np.int32), count, begin, length, h, np.arange(len(h)) - begin[no]
+_EXACT_T = 40
+
+
+def edits(length, similarity: float) -> np.ndarray:
+    return np.floor(np.asarray(length) * (1 - similarity) + 1e-9).astype(np.int64)
+
+
+@lru_cache(maxsize=4)
+def _block_table(missed: float):
+    """S(t) for t up to _EXACT_T by inclusion and exclusion; beyond it, the largest t that so many blocks serve."""
+    few = [1]
+    for t in range(1, _EXACT_T + 1):
+        s = 2
+        while s <= t and sum((-1) ** j * comb(s, j) * (1 - j / s) ** t for j in range(s + 1)) > missed:
+            s += 1
+        few.append(max(s, few[-1]))
+    s = np.arange(few[-1], 200_000)
+    return np.array(few), s, s * np.log(s / -np.log(missed))
+
+
+def blocks_needed(t: np.ndarray, missed: float = MISSED) -> np.ndarray:
+    """S(t): the fewest blocks of which t random places leave one alone with a chance of 1 - missed; t + 1 leave one for sure."""
+    few, s, serves = _block_table(missed)
+    many = s[np.minimum(np.searchsorted(serves, t), len(s) - 1)]
+    return np.where(t <= _EXACT_T, few[np.clip(t, 0, _EXACT_T)], many)
+
+
+@lru_cache(maxsize=1)
+def _letter_table() -> np.ndarray:
+    cp = np.arange(len(simhash.word_table()), dtype=np.uint64)
+    return np.where(simhash.word_table(), np.uint64(1) << np.uint64(6) * (cp % np.uint64(LETTER_CLASSES)), np.uint64(0))
+
+
+class Lines:
+    """All lines of some texts: text and line number, words, characters, keys, letter counts."""
+
+    def __init__(self, texts: list[str]):
+        cp = codepoints("\n".join([t.lower() for t in texts]))
+        ends = np.flatnonzero(cp == 10)
+        own = np.fromiter((t.count("\n") + 1 for t in texts), dtype=np.int64, count=len(texts))
+        self.text = np.repeat(np.arange(len(texts)), own)
+        self.number = (np.arange(len(self.text)) - np.repeat(np.cumsum(own) - own, own)).astype(np.int32)
+        inside = np.zeros(len(cp) + 2, dtype=bool)
+        inside[1:-1] = simhash.word_table()[cp]
+        edges = np.flatnonzero(inside[1:] != inside[:-1])
+        a, b = edges[::2], edges[1::2]
+        power, inverse = simhash.powers(len(cp) + 1)
+        with np.errstate(over="ignore"):
+            prefix = prefix_sums(cp + np.uint64(1), power[:len(cp)])
+            self.h = mix64((prefix[b] - prefix[a]) * inverse[a])
+            letters = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_letter_table()[cp], dtype=np.uint64)])
+            self.letters = np.diff(letters[np.concatenate([[0], ends, [len(cp)]])]).view(np.int64) if len(self.text) else np.zeros(0, np.int64)
+        line = np.searchsorted(ends, a)
+        self.count = np.bincount(line, minlength=len(self.text))
+        self.begin = np.cumsum(self.count) - self.count
+        chars = np.concatenate([[0], np.cumsum(b - a)])
+        self.length = chars[self.begin + self.count] - chars[self.begin] + np.maximum(self.count - 1, 0)
+        self.rank = np.arange(len(a)) - self.begin[line]
+
+    def key(self, k: int) -> np.ndarray:
+        """Order-sensitive keys of the lines' word sequences, on the k-th base."""
+        s = prefix_sums(self.h, simhash.line_powers(k, int(self.count.max(initial=0)) + 1)[self.rank])
+        return mix64(s[self.begin + self.count] - s[self.begin]).view(np.int64)
 
 
 def prefix_sums(h: np.ndarray, power: np.ndarray) -> np.ndarray:
+    out = np.zeros(len(h) + 1, np.uint64)
     with np.errstate(over="ignore"):
-        return np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * power, dtype=np.uint64)])
+        np.cumsum(h * power, dtype=np.uint64, out=out[1:])
+    return out
+
 
+def _present(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col)
 
-def line_key(k: int, h, rank, begin, count) -> np.ndarray:
-    """Order-sensitive keys of the lines' word sequences, on the k-th base."""
-    s = prefix_sums(h, simhash.line_powers(k, int(count.max(initial=0)) + 1)[rank])
-    return simhash.mix64(s[begin + count] - s[begin]).view(np.int64)
 
+def _field(df: DataFrame, col: str, name: str) -> T.StructField:
+    return T.StructField(name, df.schema[col].dataType)
 
-def line_hashes(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
-    """(doc, line, k0, k1) of every line with enough words; one pass, no shuffle."""
-    schema = T.StructType([T.StructField("doc", docs.schema[id_col].dataType), T.StructField("line", T.IntegerType())] +
-                          [T.StructField(c, T.LongType()) for c in ("k0", "k1")])
+
+def line_rows(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
+    """(doc, line, k0, k1, letters, length) of every line with enough words; one pass, no shuffle."""
+    schema = T.StructType([_field(docs, id_col, "doc"), T.StructField("line", T.IntegerType()),
+                           *(T.StructField(c, T.LongType()) for c in ("k0", "k1", "letters")), T.StructField("length", T.IntegerType())])
 
     def run(batches):
         for batch in batches:
-            for lo, hi, texts in text_batches(batch):
-                owner, number, count, begin, _, h, rank = line_words(texts)
-                keys = [line_key(k, h, rank, begin, count) for k in range(2)]
-                ok = count >= least_words
+            for lo, _, texts in text_batches(batch, most=PIECE_CHARS):
+                x = Lines(texts)
+                ok = x.count >= least_words
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(pa.array(owner[ok] + lo)), pa.array(number[ok]), pa.array(keys[0][ok]), pa.array(keys[1][ok])],
-                    names=[f.name for f in schema])
+                    [batch.column(0).take(pa.array(x.text[ok] + lo)), *(pa.array(c[ok]) for c in (x.number, x.key(0), x.key(1), x.letters)),
+                     pa.array(x.length[ok].astype(np.int32))], names=[f.name for f in schema])
 
-    return docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col).mapInArrow(run, schema)
+    return _present(docs, id_col, text_col).mapInArrow(run, schema)
 
 
-def letter_counts(texts: list[str], n: int) -> np.ndarray:
-    """Letter counts of the n lines of the texts by class of letter, 6 bits each. An edit moves two counts by one at most."""
-    cp = codepoints("\n".join([line.lower() for t in texts for line in t.split("\n")]))
-    inside = simhash.word_table()[cp]
-    cell = np.cumsum(cp == 10)[inside] * LETTER_CLASSES + cp[inside] % LETTER_CLASSES
-    count = np.bincount(cell, minlength=n * LETTER_CLASSES).reshape(n, LETTER_CLASSES) & 63
-    return (count << 6 * np.arange(LETTER_CLASSES)).sum(axis=1)
+def letter_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """At most the summed differences of the letter counts of lines a and b, where that sum is under 32; else 10 more at most."""
+    left, gap = a - b, np.zeros(len(a), dtype=np.int64)
+    for _ in range(LETTER_CLASSES - 1):
+        d = ((left + 32) & 63) - 32
+        gap += np.abs(d)
+        left = (left - d) >> 6
+    return gap + np.abs(left)
 
 
-def count_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """At most the summed differences of the letter counts of lines a and b."""
-    gap = np.zeros(len(a), dtype=np.int64)
-    for k in range(LETTER_CLASSES):
-        d = (a >> 6 * k) - (b >> 6 * k) & 63
-        gap += np.minimum(d, 64 - d)
-    return gap
+def could_be_near(a: np.ndarray, b: np.ndarray, t: np.ndarray) -> np.ndarray:
+    """False where t edits can't turn letter counts a into b: an edit moves two counts by one at most."""
+    return letter_gap(a, b) <= 2 * t + np.where(t >= 16, LETTER_CLASSES, 0)
 
 
-def segment_keys(h, rank, begin, count, length, similarity: float):
-    """(line, key) of the segments of lines begin, count, length: hash and length, see LENGTH_BITS.
+def block_keys(h, rank, begin, count, length, similarity: float, missed: float = MISSED):
+    """(line, key) of the blocks of lines begin, count, length: hash and length, see LENGTH_BITS.
 
-    A partner may have a word more or less and be shorter or longer, which moves t and
-    with it the words a segment has; segments of all these sizes are given.
+    A partner may have a word more or less and be shorter or longer, which moves S and
+    with it the words a block has; blocks of all these sizes are given.
     """
-    least = np.maximum(np.floor(length * (1 - similarity) + 1e-9).astype(np.int64), 1)
-    most = np.floor(np.floor(length / similarity + 1e-9) * (1 - similarity) + 1e-9).astype(np.int64)
-    low, high = np.maximum((count - 1) // (most + 1), 1), np.maximum(count // (least + 1), 1)
+    most = edits(np.floor(length / similarity + 1e-9), similarity)
+    few, many = blocks_needed(np.maximum(edits(length, similarity), 1), missed), blocks_needed(np.maximum(most, 1), missed)
+    low, high = np.maximum((count - 1) // many, 1), np.maximum(count // few, 1)
     sizes = np.where((most > 0) & (count > 0), high - low + 1, 0)
     line = np.repeat(np.arange(len(count)), sizes)
     g = np.arange(len(line)) - np.repeat(np.cumsum(sizes) - sizes, sizes) + low[line]
-    parts = np.minimum(count[line] // g, most[line] + 1)
+    parts = np.minimum(count[line] // g, many[line])
     place = np.arange(int(parts.sum())) - np.repeat(np.cumsum(parts) - parts, parts)
     line, g, head = np.repeat(line, parts), np.repeat(g, parts), np.repeat((parts + 1) // 2, parts)
     tail = place >= head
@@ -125,40 +179,41 @@ def segment_keys(h, rank, begin, count, length, similarity: float):
     s, at = prefix_sums(h, power[rank]), begin[line] + start
     with np.errstate(over="ignore"):
         own = (s[at + g] - s[at]) * inverse[start]
-        salt = simhash.mix64((g.astype(np.uint64) << np.uint64(33)) | (place.astype(np.uint64) << np.uint64(1)) | tail.astype(np.uint64))
-        key = simhash.mix64(own ^ salt) >> np.uint64(24)
+        salt = mix64((g.astype(np.uint64) << np.uint64(33)) | (place.astype(np.uint64) << np.uint64(1)) | tail.astype(np.uint64))
+        key = mix64(own ^ salt) >> np.uint64(24)
     return line, ((key << np.uint64(LENGTH_BITS)) | np.minimum(length[line], (1 << LENGTH_BITS) - 1).astype(np.uint64)).view(np.int64)
 
 
-def segments(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float) -> DataFrame:
-    """(key, k0, letters): the segments of every line that can have a near-equal partner; a task gives a line of a slice of texts once."""
+def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED) -> DataFrame:
+    """(key, k0): the blocks of every line that can have a near-equal partner; a task gives a line of a batch of texts once."""
 
     def run(batches):
         for batch in batches:
-            for _, _, texts in text_batches(batch):
-                _, _, count, begin, length, h, rank = line_words(texts)
-                k0 = line_key(0, h, rank, begin, count)
-                letters = letter_counts(texts, len(count))
+            seen = np.zeros(0, dtype=np.int64)
+            for _, _, texts in text_batches(batch, most=PIECE_CHARS):
+                x = Lines(texts)
+                k0 = x.key(0)
                 once = np.unique(k0, return_index=True)[1]
-                once = once[count[once] >= least_words]
-                line, key = segment_keys(h, rank, begin[once], count[once], length[once], similarity)
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line]), pa.array(letters[once][line])], names=["key", "k0", "letters"])
+                once = once[(x.count[once] >= least_words) & ~np.isin(k0[once], seen, assume_unique=True)]
+                seen = np.concatenate([seen, k0[once]])
+                line, key = block_keys(x.h, x.rank, x.begin[once], x.count[once], x.length[once], similarity, missed)
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line])], names=["key", "k0"])
 
-    return docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(id_col, text_col).mapInArrow(run, "key long, k0 long, letters long")
+    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long")
 
 
 def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): lines of the segments (key, k0, letters) that share one, with lengths and letter counts in bounds.
+    """(a, b): lines of the blocks (key, k0) that share one, with lengths in bounds.
 
-    Rows of one segment are brought together and sorted by length, so each line meets
-    only lines of a length within reach; the comparison runs on arrays of pairs.
+    Rows of one block are brought together and sorted by length, so each line meets
+    only lines of a length within reach; the pairs are made on arrays.
     """
     rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key", "k0")
 
-    def pairs(key, k0, letters):
+    def pairs(key, k0):
         # the same line from several tasks stands side by side
         new = np.concatenate([[True], (key[1:] != key[:-1]) | (k0[1:] != k0[:-1])])
-        key, k0, letters = key[new], k0[new], letters[new]
+        key, k0 = key[new], k0[new]
         n, length = len(key), key & (1 << LENGTH_BITS) - 1
         last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
         most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
@@ -171,16 +226,14 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             c = count[lo:hi]
             left = np.repeat(np.arange(lo, hi), c)
             right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
-            edits = np.floor(length[right] * (1 - similarity) + 1e-9).astype(np.int64)
-            near = (count_gap(letters[left], letters[right]) <= 2 * edits) | (length[right] == (1 << LENGTH_BITS) - 1)
-            a, b = k0[left[near]], k0[right[near]]
+            a, b = k0[left], k0[right]
             yield np.minimum(a, b), np.maximum(a, b)
             lo = hi
 
     def run(batches):
         held = None
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(3)]
+            cols = [batch.column(i).to_numpy() for i in range(2)]
             if held is not None:
                 cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
             stop = int(np.searchsorted(cols[0], cols[0][-1] >> LENGTH_BITS << LENGTH_BITS, side="left")) if len(cols[0]) else 0
@@ -190,17 +243,64 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
         if held is not None and len(held[0]):
             yield from out(*held)
 
-    def out(key, k0, letters):
-        for a, b in pairs(key, k0, letters):
+    def out(key, k0):
+        for a, b in pairs(key, k0):
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
     return rows.mapInArrow(run, "a long, b long").where("a <> b").distinct()
 
 
-def normalised_line(text, line):
-    one = F.element_at(F.split(text, "\n"), line + 1)
-    return F.trim(F.regexp_replace(F.lower(one), r"[^\p{L}\p{N}\p{M}]+", " "))
+def plausible(cand: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose letter counts t edits could match."""
+    meta = classes.select("k0", F.struct("letters", "length").alias("m"))
+    both = (cand.join(meta.select(F.col("k0").alias("a"), F.col("m").alias("x")), "a").join(meta.select(F.col("k0").alias("b"), F.col("m").alias("y")), "b")
+            .select("a", "b", F.col("x.letters").alias("p"), F.col("y.letters").alias("q"), F.greatest("x.length", "y.length").alias("n")))
+
+    def run(batches):
+        for batch in batches:
+            p, q, n = (batch.column(i).to_numpy() for i in (2, 3, 4))
+            near = could_be_near(p, q, edits(n, similarity))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(near))
+
+    return both.mapInArrow(run, "a long, b long")
+
+
+def normalised_lines(lines: list[str]) -> list[str]:
+    """Lower-cased words with one space between them."""
+    cp = codepoints("\n".join([x.lower() for x in lines]))
+    inside, end = simhash.word_table()[cp], cp == 10
+    first_gap = np.concatenate([[False], inside[:-1]]) & ~inside & ~end
+    cp = np.where(first_gap, np.uint32(32), cp)[inside | end | first_gap]
+    return [x.rstrip(" ") for x in cp.tobytes().decode("utf-32-le", "surrogatepass").split("\n")]
+
+
+def line_texts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(k0, norm) of the lines `wanted` (k0, doc, line).
+
+    Documents without a wanted line are left out of the shuffle where their list is small
+    enough for a broadcast; beyond BROADCAST_IDS the join alone sorts them out.
+    """
+    text = _present(docs, id_col, text_col).toDF("doc", "__text")
+    ids = wanted.select("doc").distinct()
+    if ids.count() <= BROADCAST_IDS:
+        text = text.join(F.broadcast(ids), "doc", "left_semi")
+    per = wanted.groupBy("doc").agg(F.collect_list(F.struct("line", "k0")).alias("at"))
+
+    def run(batches):
+        for batch in batches:
+            for t, at in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                parts = t.split("\n")
+                at = [x for x in at if x["line"] < len(parts)]
+                lines = [parts[x["line"]] for x in at]
+                if not lines:
+                    continue
+                # rows that share an id may have other texts: only the line that was meant counts
+                k0 = np.array([x["k0"] for x in at], dtype=np.int64)
+                ok = Lines(lines).key(0) == k0
+                yield pa.RecordBatch.from_arrays([pa.array(k0), pa.array(normalised_lines(lines), pa.string())], names=["k0", "norm"]).filter(pa.array(ok))
+
+    return per.join(text, "doc").select("__text", "at").mapInArrow(run, "k0 long, norm string").dropDuplicates(["k0"])
 
 
 def similar(pairs: DataFrame, similarity: float) -> DataFrame:
@@ -209,37 +309,69 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
     def run(batches):
         for batch in batches:
             us, vs = (batch.column(i).to_pylist() for i in (2, 3))
-            for lo, hi in chunks([len(u) + len(v) for u, v in zip(us, vs)], 2_000_000):
-                longer = np.array([max(len(u), len(v)) for u, v in zip(us[lo:hi], vs[lo:hi])])
-                ok = edit.within(us[lo:hi], vs[lo:hi], np.floor(longer * (1 - similarity) + 1e-9).astype(np.int64))
+            longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
+            for lo, hi in chunks((2 * longer).tolist(), 12_000_000):
+                ok = edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity))
                 yield pa.RecordBatch.from_arrays([batch.column(i).slice(lo, hi - lo) for i in (0, 1)], names=["a", "b"]).filter(pa.array(ok))
 
     return pairs.select("a", "b", "u", "v").mapInArrow(run, "a long, b long")
 
 
+def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float) -> DataFrame:
+    """(id, root) of the classes that have a near-equal one."""
+    spark = docs.sparkSession
+    raw = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
+    free_shuffles(spark)
+    cand = staged(plausible(raw, classes, similarity), "plausible")
+    discard(raw)
+    spot = classes.select("k0", "at.doc", "at.line")
+    wanted = staged(cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0"), "wanted")
+    words = staged(line_texts(docs, wanted, id_col, text_col), "words")
+    discard(wanted)
+    free_shuffles(spark)
+    near = staged(similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")), "a")
+                          .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")), "b"), similarity), "near")
+    discard(cand, words)
+    free_shuffles(spark)
+    root = components(near)
+    discard(near)
+    return root
+
+
 def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_words: int = LEAST_WORDS,
-                similarity: float = SIMILARITY) -> DataFrame:
+                similarity: float = SIMILARITY, missed: float = MISSED) -> DataFrame:
     """(doc, line, first_doc, first_line, keep) of every line whose group has at least two occurrences."""
-    lines = staged(line_hashes(docs, id_col, text_col, least_words), "lines")
-    classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at")), "classes")
-    cand = staged(candidates(segments(docs, id_col, text_col, least_words, similarity), similarity), "pairs")
-    spot = classes.select("k0", "at.doc", "at.line")
-    wanted = cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0")
-    text = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.col(text_col).alias("__text"))
-    words = staged(wanted.join(text, "doc").select("k0", normalised_line(F.col("__text"), F.col("line")).alias("norm")).dropDuplicates(["k0"]), "words")
-    near = similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")), "a")
-                   .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")), "b"), similarity)
-    root = components(near).select(F.col("id").alias("k0"), "root")
-    member = lines.select("doc", "line", "k0", "k1").join(root, "k0", "left")
+    lines = staged(line_rows(docs, id_col, text_col, least_words), "lines")
+    classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at"), F.count("*").alias("n"), F.first("letters").alias("letters"),
+                                                   F.first("length").alias("length")), "classes")
+    root = near_lines(docs, classes, id_col, text_col, least_words, similarity, missed).withColumnRenamed("id", "k0")
     # classes joined by a fuzzy pair share a root; all others are told apart by both keys
-    member = member.select("doc", "line", F.coalesce("root", "k0").alias("g0"), F.when(F.col("root").isNull(), F.col("k1")).otherwise(F.lit(0)).alias("g1"))
-    member = staged(member, "member")
-    first = member.groupBy("g0", "g1").agg(F.min(F.struct("doc", "line")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    return (member.join(first, ["g0", "g1"])
+    alone = F.col("root").isNull()
+    grouped = staged(classes.select("k0", "k1", "at", "n").join(root, "k0", "left").where(~alone | (F.col("n") > 1))
+                     .select("k0", "k1", "at", "n", F.coalesce("root", "k0").alias("g0"), F.when(alone, F.col("k1")).otherwise(F.lit(0)).alias("g1")), "groups")
+    first = grouped.groupBy("g0", "g1").agg(F.min("at").alias("first"), F.sum("n").alias("n")).where("n > 1")
+    target = grouped.join(first.select("g0", "g1", "first"), ["g0", "g1"]).select("k0", "k1", "first")
+    return (lines.select("doc", "line", "k0", "k1").join(target, ["k0", "k1"])
             .select("doc", "line", F.col("first.doc").alias("first_doc"), F.col("first.line").alias("first_line"),
                     ((F.col("doc") == F.col("first.doc")) & (F.col("line") == F.col("first.line"))).alias("keep")))
 
 
+def _masks(gone: DataFrame, doc: str, lost: str) -> DataFrame:
+    """(doc, lost): per document, true at the numbers of the lines that go."""
+    schema = T.StructType([_field(gone, "doc", doc), T.StructField(lost, T.ArrayType(T.BooleanType()))])
+
+    def run(batches):
+        for batch in batches:
+            masks = []
+            for at in batch.column(1).to_pylist():
+                m = np.zeros(max(at) + 1, dtype=bool)
+                m[at] = True
+                masks.append(m.tolist())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(masks, pa.list_(pa.bool_()))], names=[doc, lost])
+
+    return gone.groupBy("doc").agg(F.collect_set("line").alias("at")).mapInArrow(run, schema)
+
+
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length_col: str | None = None, **kw) -> DataFrame:
     """docs with the repeated lines taken out of the text; a document that loses its last line with words goes.
 
@@ -247,9 +379,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     `length_col`, where named, holds the characters of the text and follows its change.
     """
     doc, lost, rest = (fresh(docs, n) for n in ("__doc", "__lost", "__rest"))
-    gone = line_groups(docs, id_col, text_col, **kw).where("not keep").groupBy("doc").agg(F.collect_set("line").alias(lost)).withColumnRenamed("doc", doc)
+    gone = _masks(line_groups(docs, id_col, text_col, **kw).where("not keep"), doc, lost)
     parts = F.split(F.col(text_col), "\n")
-    left = F.filter(parts, lambda x, i: ~F.array_contains(F.col(lost), i))
+    left = F.filter(parts, lambda x, i: ~F.coalesce(F.get(F.col(lost), i), F.lit(False)))
     joined = docs.join(gone, F.col(id_col) == F.col(doc), "left")
     kept = joined.withColumn(rest, F.when(F.col(lost).isNotNull(), F.array_join(left, "\n")))
     kept = kept.where(F.col(lost).isNull() | F.col(rest).rlike(r"[\p{L}\p{N}]"))

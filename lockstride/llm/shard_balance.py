@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .line_dedup import line_hashes
+from .line_dedup import line_rows
 from .support import staged
 
 SHARDS = 8
@@ -32,7 +32,7 @@ DEAL_BUCKETS = 1024
 
 def links(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
     """(doc, hub, w): documents and the shared lines they hold."""
-    held = line_hashes(docs, id_col, text_col, least_words).select("doc", F.col("k0").alias("hub")).distinct()
+    held = line_rows(docs, id_col, text_col, least_words).select("doc", F.col("k0").alias("hub")).distinct()
     held = staged(held, "held")
     size = held.groupBy("hub").agg(F.count("*").alias("n")).where("n > 1")
     return held.join(size, "hub").select("doc", "hub", (1 / (F.col("n") - 1)).alias("w"))

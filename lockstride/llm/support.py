@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 
 import numpy as np
@@ -10,7 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lockstride.functions.scratch import cut as staged
-from lockstride.functions.scratch import shared_dir
+from lockstride.functions.scratch import discard, shared_dir  # noqa: F401
+
+# a broadcast list of ids may have so many rows
+BROADCAST_IDS = 2_000_000
 
 TOKENIZERS = "/opt/tokenizers"
 
@@ -19,13 +23,14 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 200) -> DataFrame:
     """Connected components of the undirected pairs (a, b): rows (id, root), root = least id.
 
     Alternates the large-star and small-star contractions, so the rounds grow with the
     logarithm of a component's size, and no vertex ever gathers more rows than the join
-    on its own key brings. Every round is written to the shared folder.
-    Self pairs and null ends are ignored; an empty input gives an empty result.
+    on its own key brings. Every round is written to the shared folder, the one before it
+    deleted. Self pairs and null ends are ignored; an empty input gives an empty result.
+    A state that isn't settled after `max_rounds` is an error.
     """
     cur = edges.where("a is not null and b is not null and a <> b").select(
         F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")
@@ -42,16 +47,25 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
                  .select(F.explode(F.array(F.struct(F.col("a").alias("a"), F.col("m").alias("b")),
                                            F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e"))
                  .select("e.*").where("a <> b").distinct())
-        cur = staged(small, "cc")
+        old, cur = cur, staged(small, "cc")
+        discard(old)
         # the state is settled once every id points at one root and no root points on
-        now = cur.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if tuple(now) == before:
+        now = tuple(cur.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+        if now == before:
             break
-        before = tuple(now)
+        before = now
+    else:
+        raise RuntimeError(f"components unsettled after {max_rounds} rounds")
     roots = cur.select("b").distinct().select(F.col("b").alias("id"), F.col("b").alias("root"))
     return cur.select(F.col("a").alias("id"), F.col("b").alias("root")).union(roots)
 
 
+def free_shuffles(spark: SparkSession) -> None:
+    """Lets the driver notice which shuffles nothing refers to any more; their files then go."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def fresh(df: DataFrame, name: str) -> str:
     """A column name that df doesn't have."""
     while name in df.columns:

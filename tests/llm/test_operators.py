@@ -197,6 +197,67 @@ def test_edit_distance_in_bulk():
         vs.append("".join(b))
         most.append(r.randint(0, 9))
     assert edit.within(us, vs, np.array(most)).tolist() == [levenshtein(a, b) <= m for a, b, m in zip(us, vs, most)]
+    assert edit.within([], [], np.array([], dtype=int)).tolist() == [] and edit.within(["", "ab"], ["", ""], np.array([0, 1])).tolist() == [True, False]
+
+
+@pytest.mark.parametrize("length,bound", [(400, 20), (900, 45), (1800, 90), (3200, 160)])
+def test_distances_of_long_lines(length, bound):
+    r = random.Random(length)
+    us, vs, most = [], [], []
+    for k in range(12):
+        a = [r.choice("abcdeéß漢 ") for _ in range(length)]
+        b = list(a)
+        for _ in range(r.randint(bound // 2, bound)):
+            p = r.randrange(len(b))
+            b[p:p + r.randint(0, 2)] = r.choice(["", "z", "a"])
+        us.append("".join(a))
+        vs.append("".join(b))
+        most.append(bound)
+    want = [levenshtein(a, b) <= m for a, b, m in zip(us, vs, most)]
+    assert edit.within(us, vs, np.array(most)).tolist() == want and any(want)
+
+
+def test_letter_gap_never_exceeds_what_edits_can_do():
+    r = random.Random(3)
+    for _ in range(300):
+        n = r.randint(10, 900)
+        a = "".join(r.choice("abcdefghij klmnop") for _ in range(n))
+        b, t = list(a), r.randint(0, 60)
+        for _ in range(t):
+            p = r.randrange(max(1, len(b)))
+            b[p:p + r.randint(0, 1)] = r.choice(["", "x", "k"])
+        p, q = line_dedup.Lines([a]).letters, line_dedup.Lines(["".join(b)]).letters
+        assert line_dedup.could_be_near(p, q, np.array([t])).all()
+    p, q = line_dedup.Lines(["aaaa bbbb cccc"]).letters, line_dedup.Lines(["dddd eeee ffff"]).letters
+    assert not line_dedup.could_be_near(p, q, np.array([2])).any()
+
+
+def test_blocks_leave_one_alone():
+    r = np.random.default_rng(4)
+    for t in (1, 2, 3, 7, 17, 40, 41, 90, 300):
+        s = int(line_dedup.blocks_needed(np.array([t]))[0])
+        alone = np.mean([len(np.unique(r.integers(0, s, t))) < s for _ in range(3000)])
+        assert alone >= 0.88 and (t > 3 or s == t + 1)
+
+
+def test_candidates_hold_every_pair_of_few_changed_words():
+    """Word changes fewer than the blocks: every pair must share a block, whatever the places."""
+    r = random.Random(12)
+    for _ in range(300):
+        w = sentence(r, r.randint(4, 70)).split()
+        length = len(" ".join(w))
+        t = int(0.05 * length + 1e-9)
+        few = min(int(line_dedup.blocks_needed(np.array([t]))[0]) - 1, t, len(w) - 1)
+        if few < 1:
+            continue
+        v = list(w)
+        for k in r.sample(range(len(w)), few):
+            v[k] = v[k][:-1] + "q"
+        keys = []
+        for text in (" ".join(w), " ".join(v)):
+            x = line_dedup.Lines([text])
+            keys.append(set((line_dedup.block_keys(x.h, x.rank, x.begin, x.count, x.length, 0.95)[1] >> line_dedup.LENGTH_BITS).tolist()))
+        assert keys[0] & keys[1]
 
 
 def test_fuzzy_lines_against_brute_force(spark):
