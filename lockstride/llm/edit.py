@@ -8,10 +8,10 @@ from .support import chunks, codepoints
 
 PAIRS = 8192
 # cells of arrays that are gone over several times: small enough for the cache
-NEAR_CELLS, CELLS = 30_000, 2_000_000
-GROUP_CELLS = 400_000
-# bounds from, to, 64-bit words of a band row; wider bands run one by one
-BANDS = ((0, 31, 1), (32, 63, 2), (64, 127, 4))
+NEAR_CELLS, CELLS = 30_000, 4_000_000
+GROUP_CELLS = 200_000
+# bounds from, to, 64-bit words of a band row, pairs that make it worthwhile; all others run one by one
+BANDS = ((0, 31, 1, 1), (32, 63, 2, 1), (64, 127, 4, 1), (128, 255, 8, 48), (256, 511, 16, 64))
 
 
 def _compact(flat: np.ndarray) -> np.ndarray:
@@ -56,22 +56,27 @@ def within(us: list[str], vs: list[str], most: np.ndarray) -> np.ndarray:
         out[i] = (m[i] <= most[i]) | (n[i] == m[i]) & (unequal <= most[i])
         todo.append(i[~out[i] & (m[i] - n[i] <= most[i])])
     left = np.concatenate(todo) if todo else np.zeros(0, dtype=np.int64)
-    for low, high, words in BANDS:
+    for low, high, words, worth in BANDS:
         rows = left[(most[left] >= low) & (most[left] <= high)]
+        if len(rows) < worth:
+            continue
+        left = left[(most[left] < low) | (most[left] > high)]
         rows = rows[np.argsort(m[rows], kind="stable")]
-        for lo, hi in chunks(m[rows].tolist(), CELLS):
+        for lo, hi in chunks(m[rows].tolist(), CELLS // words):
             for at in range(lo, hi, PAIRS):
                 i = rows[at:min(at + PAIRS, hi)]
                 out[i] = _bit_band(flat, a[i], n[i], b[i], m[i], most[i], words)
-    for i in left[most[left] > BANDS[-1][1]].tolist():
+    for i in left.tolist():
         out[i] = _long_band(flat[a[i]:a[i] + n[i]].tolist(), flat[b[i]:b[i] + m[i]].tolist(), int(most[i]))
     return out
 
 
 def _cells(flat, begin, n, shift, width: int, fill: int) -> np.ndarray:
     """A row per sequence, each moved to the right by its shift; `fill` elsewhere."""
-    k = np.arange(width) - shift[:, None]
-    return np.where((k >= 0) & (k < n[:, None]), np.take(flat, begin[:, None] + k, mode="clip"), flat.dtype.type(fill))
+    out = np.full((len(begin), width), fill, dtype=flat.dtype)
+    for row, a, k, s in zip(out, begin.tolist(), n.tolist(), shift.tolist()):
+        row[s:s + k] = flat[a:a + k]
+    return out
 
 
 def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
@@ -82,53 +87,62 @@ def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
     # bit k of the band in row i stands for y[i + t + 1 - size + k]; the bound t is each pair's own
     left = size - 1 - t
     y = _cells(flat, b, m, left, 2 * size + int(m.max()) + 2, none - 1)
-    one, high = np.uint64(1), np.uint64(63)
     # all ones from bit `left` on
     from_word = np.clip(left[None, :] - 64 * np.arange(words)[:, None], 0, 64)
     vp = np.where(from_word == 64, np.uint64(0), np.uint64(0xFFFFFFFFFFFFFFFF) << np.minimum(from_word, 63).astype(np.uint64))
     vn = np.zeros_like(vp)
+    one, high = np.uint64(1), np.uint64(63)
     top, spot, dist = np.uint64(1 << 63), np.full(p, size - 2), t.copy()
     ok = np.zeros(p, dtype=bool)
-    live = np.flatnonzero(n > 0)
     ok[n == 0] = m[n == 0] <= most[n == 0]
     eq = _matches(x, y, size, words)
-    place, spot, dist, vp, vn = live, spot[live], dist[live], vp[:, live], vn[:, live]
-    along, limit, rows_of = (m - t)[live], (2 * t + n - m)[live], n[live]
-    i, open_ = 0, np.ones(len(live), dtype=bool)
+    place, along, limit, rows_of, open_ = np.arange(p), m - t, 2 * t + n - m, n, n > 0
+    ends, i, first, straight = set(n.tolist()), 0, 0, int((m - t).min())
     while open_.any():
-        e = eq[i][:, place]
-        d0, carry = np.empty_like(vp), np.zeros(len(place), dtype=np.uint64)
-        for w in range(words):
-            s = (e[w] & vp[w]) + vp[w]
-            over = s < vp[w]
-            s = s + carry
-            carry = (over | (s < carry)).astype(np.uint64)
-            d0[w] = (s ^ vp[w]) | e[w] | vn[w]
-        hp = vn | ~(d0 | vp)
+        e = eq[i - first]
+        s = e & vp
+        s += vp
+        if words > 1:
+            carry = s < vp
+            for w in range(1, words):
+                s[w] += carry[w - 1]
+                carry[w] |= s[w] < carry[w - 1]
+        s ^= vp
+        s |= e
+        s |= vn
+        d0 = s
+        hp = d0 | vp
+        np.invert(hp, out=hp)
+        hp |= vn
         hn = d0 & vp
-        diagonal = i < along
-        if diagonal.all():
-            dist += (d0[-1] & top) == 0
+        if i < straight:
+            dist += d0[-1] < top
         else:
+            diagonal = i < along
             each, bit = np.arange(len(place)), (spot & 63).astype(np.uint64)
             up = (hp[spot >> 6, each] >> bit & one).astype(np.int64)
             down = (hn[spot >> 6, each] >> bit & one).astype(np.int64)
-            dist += np.where(diagonal, (d0[-1] & top) == 0, up - down)
+            dist += np.where(diagonal, d0[-1] < top, up - down)
             spot = np.where(diagonal, spot, np.maximum(spot - 1, 0))
         moved = d0 >> one
-        moved[:-1] |= d0[1:] << high
-        vp = hn | ~(moved | hp)
-        vn = moved & hp
+        if words > 1:
+            moved[:-1] |= d0[1:] << high
+        np.bitwise_and(moved, hp, out=vn)
+        moved |= hp
+        np.invert(moved, out=moved)
+        moved |= hn
+        vp = moved
         i += 1
-        end = open_ & (rows_of == i)
-        if end.any():
+        if i in ends:
+            end = open_ & (rows_of == i)
             ok[place[end]] = dist[end] <= most[place[end]]
             open_ &= ~end
         if i % 8 == 0:
             open_ &= dist <= limit
-            if 4 * open_.sum() < 3 * len(open_):
+            if 3 * np.count_nonzero(open_) < 2 * len(open_):
                 place, spot, dist, along, limit, rows_of = (z[open_] for z in (place, spot, dist, along, limit, rows_of))
-                vp, vn, open_ = vp[:, open_], vn[:, open_], open_[open_]
+                vp, vn, eq, first = vp[:, open_], vn[:, open_], eq[i - first:, :, open_], i
+                open_ = open_[open_]
     return ok
 
 

@@ -43,8 +43,9 @@ PAIR_CHUNK = 4_000_000
 PIECE_CHARS = 100_000
 # a block row is 40 bits of hash over the line's length, so one sort brings a block's lines together by length
 LENGTH_BITS = 23
-# letters are counted in so many classes, modulo 64
-LETTER_CLASSES = 10
+# letters are counted in so many classes, each in so many bits
+LETTER_CLASSES, LETTER_BITS = 12, 5
+VERIFY_BYTES = 20_000_000
 _EXACT_T = 40
 
 
@@ -75,7 +76,7 @@ def blocks_needed(t: np.ndarray, missed: float = MISSED) -> np.ndarray:
 @lru_cache(maxsize=1)
 def _letter_table() -> np.ndarray:
     cp = np.arange(len(simhash.word_table()), dtype=np.uint64)
-    return np.where(simhash.word_table(), np.uint64(1) << np.uint64(6) * (cp % np.uint64(LETTER_CLASSES)), np.uint64(0))
+    return np.where(simhash.word_table(), np.uint64(1) << np.uint64(LETTER_BITS) * (cp % np.uint64(LETTER_CLASSES)), np.uint64(0))
 
 
 class Lines:
@@ -95,14 +96,20 @@ class Lines:
         with np.errstate(over="ignore"):
             prefix = prefix_sums(cp + np.uint64(1), power[:len(cp)])
             self.h = mix64((prefix[b] - prefix[a]) * inverse[a])
-            letters = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_letter_table()[cp], dtype=np.uint64)])
-            self.letters = np.diff(letters[np.concatenate([[0], ends, [len(cp)]])]).view(np.int64) if len(self.text) else np.zeros(0, np.int64)
         line = np.searchsorted(ends, a)
         self.count = np.bincount(line, minlength=len(self.text))
         self.begin = np.cumsum(self.count) - self.count
         chars = np.concatenate([[0], np.cumsum(b - a)])
         self.length = chars[self.begin + self.count] - chars[self.begin] + np.maximum(self.count - 1, 0)
         self.rank = np.arange(len(a)) - self.begin[line]
+        self.cp, self.ends = cp, ends
+
+    def letters(self) -> np.ndarray:
+        """Letter counts of the lines by class, packed: a sum of powers that other counts share only beyond a class's bits."""
+        if not len(self.text):
+            return np.zeros(0, np.int64)
+        upto = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_letter_table()[self.cp], dtype=np.uint64)])
+        return np.diff(upto[np.concatenate([[0], self.ends, [len(self.cp)]])]).view(np.int64)
 
     def key(self, k: int) -> np.ndarray:
         """Order-sensitive keys of the lines' word sequences, on the k-th base."""
@@ -126,9 +133,9 @@ def _field(df: DataFrame, col: str, name: str) -> T.StructField:
 
 
 def line_rows(docs: DataFrame, id_col: str, text_col: str, least_words: int) -> DataFrame:
-    """(doc, line, k0, k1, letters, length) of every line with enough words; one pass, no shuffle."""
+    """(doc, line, k0, k1) of every line with enough words; one pass, no shuffle."""
     schema = T.StructType([_field(docs, id_col, "doc"), T.StructField("line", T.IntegerType()),
-                           *(T.StructField(c, T.LongType()) for c in ("k0", "k1", "letters")), T.StructField("length", T.IntegerType())])
+                           *(T.StructField(c, T.LongType()) for c in ("k0", "k1"))])
 
     def run(batches):
         for batch in batches:
@@ -136,25 +143,28 @@ def line_rows(docs: DataFrame, id_col: str, text_col: str, least_words: int) ->
                 x = Lines(texts)
                 ok = x.count >= least_words
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(pa.array(x.text[ok] + lo)), *(pa.array(c[ok]) for c in (x.number, x.key(0), x.key(1), x.letters)),
-                     pa.array(x.length[ok].astype(np.int32))], names=[f.name for f in schema])
+                    [batch.column(0).take(pa.array(x.text[ok] + lo)), *(pa.array(c[ok]) for c in (x.number, x.key(0), x.key(1)))], names=[f.name for f in schema])
 
     return _present(docs, id_col, text_col).mapInArrow(run, schema)
 
 
 def letter_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """At most the summed differences of the letter counts of lines a and b, where that sum is under 32; else 10 more at most."""
-    left, gap = a - b, np.zeros(len(a), dtype=np.int64)
+    """At most the summed differences of the letter counts of lines a and b.
+
+    Of all differences by class that give the same packed one, the digits nearest to 0
+    have the least sum, but for one at most for each digit that lies in the middle.
+    """
+    left, gap, half = a - b, np.zeros(len(a), dtype=np.int64), 1 << LETTER_BITS - 1
     for _ in range(LETTER_CLASSES - 1):
-        d = ((left + 32) & 63) - 32
-        gap += np.abs(d)
-        left = (left - d) >> 6
+        d = ((left + half) & 2 * half - 1) - half
+        gap += np.abs(d) - (d == -half)
+        left = (left - d) >> LETTER_BITS
     return gap + np.abs(left)
 
 
 def could_be_near(a: np.ndarray, b: np.ndarray, t: np.ndarray) -> np.ndarray:
     """False where t edits can't turn letter counts a into b: an edit moves two counts by one at most."""
-    return letter_gap(a, b) <= 2 * t + np.where(t >= 16, LETTER_CLASSES, 0)
+    return letter_gap(a, b) <= 2 * t
 
 
 def block_keys(h, rank, begin, count, length, similarity: float, missed: float = MISSED):
@@ -185,7 +195,7 @@ def block_keys(h, rank, begin, count, length, similarity: float, missed: float =
 
 
 def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED) -> DataFrame:
-    """(key, k0): the blocks of every line that can have a near-equal partner; a task gives a line of a batch of texts once."""
+    """(key, k0, letters): the blocks of every line that can have a near-equal partner; a task gives a line of a batch of texts once."""
 
     def run(batches):
         for batch in batches:
@@ -197,23 +207,23 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, simila
                 once = once[(x.count[once] >= least_words) & ~np.isin(k0[once], seen, assume_unique=True)]
                 seen = np.concatenate([seen, k0[once]])
                 line, key = block_keys(x.h, x.rank, x.begin[once], x.count[once], x.length[once], similarity, missed)
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line])], names=["key", "k0"])
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line]), pa.array(x.letters()[once][line])], names=["key", "k0", "letters"])
 
-    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long")
+    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long, letters long")
 
 
 def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): lines of the blocks (key, k0) that share one, with lengths in bounds.
+    """(a, b): lines of the blocks (key, k0, letters) that share one, with lengths and letter counts in bounds.
 
     Rows of one block are brought together and sorted by length, so each line meets
     only lines of a length within reach; the pairs are made on arrays.
     """
     rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key", "k0")
 
-    def pairs(key, k0):
+    def pairs(key, k0, letters):
         # the same line from several tasks stands side by side
         new = np.concatenate([[True], (key[1:] != key[:-1]) | (k0[1:] != k0[:-1])])
-        key, k0 = key[new], k0[new]
+        key, k0, letters = key[new], k0[new], letters[new]
         n, length = len(key), key & (1 << LENGTH_BITS) - 1
         last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
         most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
@@ -226,14 +236,15 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             c = count[lo:hi]
             left = np.repeat(np.arange(lo, hi), c)
             right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
-            a, b = k0[left], k0[right]
+            near = could_be_near(letters[left], letters[right], edits(length[right], similarity)) | (length[right] == (1 << LENGTH_BITS) - 1)
+            a, b = k0[left[near]], k0[right[near]]
             yield np.minimum(a, b), np.maximum(a, b)
             lo = hi
 
     def run(batches):
         held = None
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(2)]
+            cols = [batch.column(i).to_numpy() for i in range(3)]
             if held is not None:
                 cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
             stop = int(np.searchsorted(cols[0], cols[0][-1] >> LENGTH_BITS << LENGTH_BITS, side="left")) if len(cols[0]) else 0
@@ -243,29 +254,14 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
         if held is not None and len(held[0]):
             yield from out(*held)
 
-    def out(key, k0):
-        for a, b in pairs(key, k0):
+    def out(key, k0, letters):
+        for a, b in pairs(key, k0, letters):
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
     return rows.mapInArrow(run, "a long, b long").where("a <> b").distinct()
 
 
-def plausible(cand: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose letter counts t edits could match."""
-    meta = classes.select("k0", F.struct("letters", "length").alias("m"))
-    both = (cand.join(meta.select(F.col("k0").alias("a"), F.col("m").alias("x")), "a").join(meta.select(F.col("k0").alias("b"), F.col("m").alias("y")), "b")
-            .select("a", "b", F.col("x.letters").alias("p"), F.col("y.letters").alias("q"), F.greatest("x.length", "y.length").alias("n")))
-
-    def run(batches):
-        for batch in batches:
-            p, q, n = (batch.column(i).to_numpy() for i in (2, 3, 4))
-            near = could_be_near(p, q, edits(n, similarity))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(near))
-
-    return both.mapInArrow(run, "a long, b long")
-
-
 def normalised_lines(lines: list[str]) -> list[str]:
     """Lower-cased words with one space between them."""
     cp = codepoints("\n".join([x.lower() for x in lines]))
@@ -304,26 +300,34 @@ def line_texts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -
 
 
 def similar(pairs: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) of the pairs (a, b, u, v) whose texts reach the edit similarity."""
+    """(a, b) of the pairs (a, b, u, v) whose texts reach the edit similarity; many pairs are compared at once."""
 
     def run(batches):
+        held, size = [], 0
         for batch in batches:
-            us, vs = (batch.column(i).to_pylist() for i in (2, 3))
-            longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
-            for lo, hi in chunks((2 * longer).tolist(), 12_000_000):
-                ok = edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity))
-                yield pa.RecordBatch.from_arrays([batch.column(i).slice(lo, hi - lo) for i in (0, 1)], names=["a", "b"]).filter(pa.array(ok))
+            held.append(batch)
+            size += sum(batch.column(i).nbytes for i in (2, 3))
+            if size > VERIFY_BYTES:
+                yield near(held)
+                held, size = [], 0
+        if held:
+            yield near(held)
+
+    def near(batches):
+        t = pa.Table.from_batches(batches)
+        us, vs = t.column("u").to_pylist(), t.column("v").to_pylist()
+        longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
+        ok = [edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity)) for lo, hi in chunks((2 * longer).tolist(), 2 * VERIFY_BYTES)]
+        return t.select(["a", "b"]).filter(pa.array(np.concatenate(ok) if ok else [], pa.bool_())).combine_chunks().to_batches()
 
-    return pairs.select("a", "b", "u", "v").mapInArrow(run, "a long, b long")
+    return pairs.select("a", "b", "u", "v").mapInArrow(lambda batches: (x for part in run(batches) for x in part), "a long, b long")
 
 
 def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float) -> DataFrame:
     """(id, root) of the classes that have a near-equal one."""
     spark = docs.sparkSession
-    raw = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
+    cand = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
     free_shuffles(spark)
-    cand = staged(plausible(raw, classes, similarity), "plausible")
-    discard(raw)
     spot = classes.select("k0", "at.doc", "at.line")
     wanted = staged(cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0"), "wanted")
     words = staged(line_texts(docs, wanted, id_col, text_col), "words")
@@ -342,8 +346,7 @@ def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 similarity: float = SIMILARITY, missed: float = MISSED) -> DataFrame:
     """(doc, line, first_doc, first_line, keep) of every line whose group has at least two occurrences."""
     lines = staged(line_rows(docs, id_col, text_col, least_words), "lines")
-    classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at"), F.count("*").alias("n"), F.first("letters").alias("letters"),
-                                                   F.first("length").alias("length")), "classes")
+    classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at"), F.count("*").alias("n")), "classes")
     root = near_lines(docs, classes, id_col, text_col, least_words, similarity, missed).withColumnRenamed("id", "k0")
     # classes joined by a fuzzy pair share a root; all others are told apart by both keys
     alone = F.col("root").isNull()

@@ -215,6 +215,8 @@ def test_distances_of_long_lines(length, bound):
         most.append(bound)
     want = [levenshtein(a, b) <= m for a, b, m in zip(us, vs, most)]
     assert edit.within(us, vs, np.array(most)).tolist() == want and any(want)
+    # many at once take the other way
+    assert edit.within(us * 8, vs * 8, np.array(most * 8)).tolist() == want * 8
 
 
 def test_letter_gap_never_exceeds_what_edits_can_do():
@@ -226,9 +228,9 @@ def test_letter_gap_never_exceeds_what_edits_can_do():
         for _ in range(t):
             p = r.randrange(max(1, len(b)))
             b[p:p + r.randint(0, 1)] = r.choice(["", "x", "k"])
-        p, q = line_dedup.Lines([a]).letters, line_dedup.Lines(["".join(b)]).letters
+        p, q = line_dedup.Lines([a]).letters(), line_dedup.Lines(["".join(b)]).letters()
         assert line_dedup.could_be_near(p, q, np.array([t])).all()
-    p, q = line_dedup.Lines(["aaaa bbbb cccc"]).letters, line_dedup.Lines(["dddd eeee ffff"]).letters
+    p, q = line_dedup.Lines(["aaaa bbbb cccc"]).letters(), line_dedup.Lines(["dddd eeee ffff"]).letters()
     assert not line_dedup.could_be_near(p, q, np.array([2])).any()
 
 
