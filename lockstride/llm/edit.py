@@ -9,9 +9,9 @@ from .support import chunks, codepoints
 PAIRS = 8192
 # cells of arrays that are gone over several times: small enough for the cache
 NEAR_CELLS, CELLS = 30_000, 4_000_000
-GROUP_CELLS = 200_000
-# bounds from, to, 64-bit words of a band row, pairs that make it worthwhile; all others run one by one
-BANDS = ((0, 31, 1, 1), (32, 63, 2, 1), (64, 127, 4, 1), (128, 255, 8, 48), (256, 511, 16, 64))
+GROUP_CELLS = 800_000
+# bounds from, to, words of a band row and their bits, pairs that make it worthwhile; all others run one by one
+BANDS = ((0, 15, 1, 32, 1), (16, 31, 1, 64, 1), (32, 63, 2, 64, 1), (64, 127, 4, 64, 1), (128, 255, 8, 64, 48), (256, 511, 16, 64, 64))
 
 
 def _compact(flat: np.ndarray) -> np.ndarray:
@@ -56,7 +56,7 @@ def within(us: list[str], vs: list[str], most: np.ndarray) -> np.ndarray:
         out[i] = (m[i] <= most[i]) | (n[i] == m[i]) & (unequal <= most[i])
         todo.append(i[~out[i] & (m[i] - n[i] <= most[i])])
     left = np.concatenate(todo) if todo else np.zeros(0, dtype=np.int64)
-    for low, high, words, worth in BANDS:
+    for low, high, words, bits, worth in BANDS:
         rows = left[(most[left] >= low) & (most[left] <= high)]
         if len(rows) < worth:
             continue
@@ -65,7 +65,7 @@ def within(us: list[str], vs: list[str], most: np.ndarray) -> np.ndarray:
         for lo, hi in chunks(m[rows].tolist(), CELLS // words):
             for at in range(lo, hi, PAIRS):
                 i = rows[at:min(at + PAIRS, hi)]
-                out[i] = _bit_band(flat, a[i], n[i], b[i], m[i], most[i], words)
+                out[i] = _bit_band(flat, a[i], n[i], b[i], m[i], most[i], words, bits)
     for i in left.tolist():
         out[i] = _long_band(flat[a[i]:a[i] + n[i]].tolist(), flat[b[i]:b[i] + m[i]].tolist(), int(most[i]))
     return out
@@ -79,23 +79,23 @@ def _cells(flat, begin, n, shift, width: int, fill: int) -> np.ndarray:
     return out
 
 
-def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
-    """A row of the band is `words` 64-bit words per pair: the bit-vector recurrence along the diagonal. The first of a pair isn't longer than the second, bounds not longer than the second."""
-    p, t, size = len(a), most, 64 * words
+def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int, bits: int) -> np.ndarray:
+    """A row of the band is `words` words of `bits` bits per pair: the bit-vector recurrence along the diagonal. The first of a pair isn't longer than the second, bounds not longer than the second."""
+    p, t, size, kind = len(a), most, bits * words, np.dtype(f"u{bits // 8}").type
     none = int(np.iinfo(flat.dtype).max)
     x = _cells(flat, a, n, np.zeros(p, dtype=np.int64), int(n.max()) + 1, none)
     # bit k of the band in row i stands for y[i + t + 1 - size + k]; the bound t is each pair's own
     left = size - 1 - t
     y = _cells(flat, b, m, left, 2 * size + int(m.max()) + 2, none - 1)
     # all ones from bit `left` on
-    from_word = np.clip(left[None, :] - 64 * np.arange(words)[:, None], 0, 64)
-    vp = np.where(from_word == 64, np.uint64(0), np.uint64(0xFFFFFFFFFFFFFFFF) << np.minimum(from_word, 63).astype(np.uint64))
+    from_word = np.clip(left[None, :] - bits * np.arange(words)[:, None], 0, bits)
+    vp = np.where(from_word == bits, kind(0), kind((1 << bits) - 1) << np.minimum(from_word, bits - 1).astype(kind))
     vn = np.zeros_like(vp)
-    one, high = np.uint64(1), np.uint64(63)
-    top, spot, dist = np.uint64(1 << 63), np.full(p, size - 2), t.copy()
+    one, high = kind(1), kind(bits - 1)
+    top, spot, dist = kind(1 << bits - 1), np.full(p, size - 2), t.copy()
     ok = np.zeros(p, dtype=bool)
     ok[n == 0] = m[n == 0] <= most[n == 0]
-    eq = _matches(x, y, size, words)
+    eq = _matches(x, y, size, words, kind)
     place, along, limit, rows_of, open_ = np.arange(p), m - t, 2 * t + n - m, n, n > 0
     ends, i, first, straight = set(n.tolist()), 0, 0, int((m - t).min())
     while open_.any():
@@ -119,9 +119,9 @@ def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
             dist += d0[-1] < top
         else:
             diagonal = i < along
-            each, bit = np.arange(len(place)), (spot & 63).astype(np.uint64)
-            up = (hp[spot >> 6, each] >> bit & one).astype(np.int64)
-            down = (hn[spot >> 6, each] >> bit & one).astype(np.int64)
+            each, bit, word = np.arange(len(place)), (spot % bits).astype(kind), spot // bits
+            up = (hp[word, each] >> bit & one).astype(np.int64)
+            down = (hn[word, each] >> bit & one).astype(np.int64)
             dist += np.where(diagonal, d0[-1] < top, up - down)
             spot = np.where(diagonal, spot, np.maximum(spot - 1, 0))
         moved = d0 >> one
@@ -146,15 +146,15 @@ def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int) -> np.ndarray:
     return ok
 
 
-def _matches(x: np.ndarray, y: np.ndarray, size: int, words: int) -> np.ndarray:
+def _matches(x: np.ndarray, y: np.ndarray, size: int, words: int, kind) -> np.ndarray:
     """[row, word, pair]: bits of the places of the band of each row whose symbol is the row's."""
     p, rows = x.shape
-    out = np.empty((rows, words, p), dtype=np.uint64)
+    out = np.empty((rows, words, p), dtype=kind)
     each = max(1, GROUP_CELLS // (rows * size))
     for g in range(0, p, each):
         window = np.lib.stride_tricks.sliding_window_view(y[g:g + each], size, axis=1)[:, :rows]
         bits = np.packbits(window == x[g:g + each, :, None], axis=2, bitorder="little")
-        out[:, :, g:g + each] = bits.view(np.uint64).transpose(1, 2, 0)
+        out[:, :, g:g + each] = bits.view(kind).transpose(1, 2, 0)
     return out
 
 

@@ -194,18 +194,33 @@ def block_keys(h, rank, begin, count, length, similarity: float, missed: float =
     return line, ((key << np.uint64(LENGTH_BITS)) | np.minimum(length[line], (1 << LENGTH_BITS) - 1).astype(np.uint64)).view(np.int64)
 
 
+class Seen:
+    """Keys met lately, one to a slot: tells repeats where it still holds them, and never a new key for a repeat."""
+
+    SLOTS = 1 << 17
+
+    def __init__(self):
+        self.key = np.zeros(self.SLOTS, dtype=np.int64)
+        self.at = np.zeros(self.SLOTS, dtype=np.int64)
+
+    def new(self, key: np.ndarray) -> np.ndarray:
+        slot, i = key & (self.SLOTS - 1), np.arange(len(key))
+        fresh_ones = self.key[slot] != key
+        self.key[slot], self.at[slot] = key, i
+        return fresh_ones & ((self.at[slot] == i) | (self.key[slot] != key))
+
+
 def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED) -> DataFrame:
-    """(key, k0, letters): the blocks of every line that can have a near-equal partner; a task gives a line of a batch of texts once."""
+    """(key, k0, letters): the blocks of every line that can have a near-equal partner; a task leaves out most repeats of a line."""
 
     def run(batches):
+        seen = Seen()
         for batch in batches:
-            seen = np.zeros(0, dtype=np.int64)
             for _, _, texts in text_batches(batch, most=PIECE_CHARS):
                 x = Lines(texts)
                 k0 = x.key(0)
-                once = np.unique(k0, return_index=True)[1]
-                once = once[(x.count[once] >= least_words) & ~np.isin(k0[once], seen, assume_unique=True)]
-                seen = np.concatenate([seen, k0[once]])
+                once = np.flatnonzero(x.count >= least_words)
+                once = once[seen.new(k0[once])]
                 line, key = block_keys(x.h, x.rank, x.begin[once], x.count[once], x.length[once], similarity, missed)
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line]), pa.array(x.letters()[once][line])], names=["key", "k0", "letters"])
 
@@ -218,12 +233,9 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     Rows of one block are brought together and sorted by length, so each line meets
     only lines of a length within reach; the pairs are made on arrays.
     """
-    rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key", "k0")
+    rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key")
 
     def pairs(key, k0, letters):
-        # the same line from several tasks stands side by side
-        new = np.concatenate([[True], (key[1:] != key[:-1]) | (k0[1:] != k0[:-1])])
-        key, k0, letters = key[new], k0[new], letters[new]
         n, length = len(key), key & (1 << LENGTH_BITS) - 1
         last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
         most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
@@ -237,6 +249,7 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             left = np.repeat(np.arange(lo, hi), c)
             right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
             near = could_be_near(letters[left], letters[right], edits(length[right], similarity)) | (length[right] == (1 << LENGTH_BITS) - 1)
+            near &= k0[left] != k0[right]
             a, b = k0[left[near]], k0[right[near]]
             yield np.minimum(a, b), np.maximum(a, b)
             lo = hi
@@ -259,7 +272,7 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
-    return rows.mapInArrow(run, "a long, b long").where("a <> b").distinct()
+    return rows.mapInArrow(run, "a long, b long").distinct()
 
 
 def normalised_lines(lines: list[str]) -> list[str]:
@@ -285,22 +298,52 @@ def line_texts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -
 
     def run(batches):
         for batch in batches:
+            lines, keys, size = [], [], 0
             for t, at in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 parts = t.split("\n")
-                at = [x for x in at if x["line"] < len(parts)]
-                lines = [parts[x["line"]] for x in at]
-                if not lines:
-                    continue
-                # rows that share an id may have other texts: only the line that was meant counts
-                k0 = np.array([x["k0"] for x in at], dtype=np.int64)
-                ok = Lines(lines).key(0) == k0
-                yield pa.RecordBatch.from_arrays([pa.array(k0), pa.array(normalised_lines(lines), pa.string())], names=["k0", "norm"]).filter(pa.array(ok))
-
-    return per.join(text, "doc").select("__text", "at").mapInArrow(run, "k0 long, norm string").dropDuplicates(["k0"])
+                for x in at:
+                    if x["line"] < len(parts):
+                        lines.append(parts[x["line"]])
+                        keys.append(x["k0"])
+                        size += len(lines[-1])
+                if size > PIECE_CHARS:
+                    yield found(lines, keys)
+                    lines, keys, size = [], [], 0
+            if lines:
+                yield found(lines, keys)
+
+    def found(lines, keys):
+        # rows that share an id may have other texts: only the line that was meant counts
+        k0 = np.array(keys, dtype=np.int64)
+        ok = Lines(lines).key(0) == k0
+        return pa.RecordBatch.from_arrays([pa.array(k0), pa.array(normalised_lines(lines), pa.string())], names=["k0", "norm"]).filter(pa.array(ok))
+
+    return per.hint("merge").join(text, "doc").select("__text", "at").mapInArrow(run, "k0 long, norm string").dropDuplicates(["k0"])
+
+
+def spanning(a: list[int], b: list[int]) -> np.ndarray:
+    """Positions of the pairs that join two trees of the pairs before them."""
+    up: dict[int, int] = {}
+
+    def root(x):
+        r = x
+        while (p := up.get(r, r)) != r:
+            r = p
+        while (p := up.get(x, x)) != r:
+            up[x], x = r, p
+        return r
+
+    out = []
+    for i, (x, y) in enumerate(zip(a, b)):
+        x, y = root(x), root(y)
+        if x != y:
+            up[y] = x
+            out.append(i)
+    return np.array(out, dtype=np.int64)
 
 
 def similar(pairs: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) of the pairs (a, b, u, v) whose texts reach the edit similarity; many pairs are compared at once."""
+    """Of the pairs (a, b, u, v) whose texts reach the edit similarity enough (a, b) to connect all that they connect; many pairs are compared at once."""
 
     def run(batches):
         held, size = [], 0
@@ -318,7 +361,10 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
         us, vs = t.column("u").to_pylist(), t.column("v").to_pylist()
         longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
         ok = [edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity)) for lo, hi in chunks((2 * longer).tolist(), 2 * VERIFY_BYTES)]
-        return t.select(["a", "b"]).filter(pa.array(np.concatenate(ok) if ok else [], pa.bool_())).combine_chunks().to_batches()
+        ok = np.flatnonzero(np.concatenate(ok)) if ok else np.zeros(0, dtype=np.int64)
+        a, b = (t.column(c).to_numpy()[ok] for c in ("a", "b"))
+        tree = spanning(a.tolist(), b.tolist())
+        return [pa.RecordBatch.from_arrays([pa.array(a[tree]), pa.array(b[tree])], names=["a", "b"])]
 
     return pairs.select("a", "b", "u", "v").mapInArrow(lambda batches: (x for part in run(batches) for x in part), "a long, b long")
 
@@ -329,12 +375,13 @@ def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str,
     cand = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
     free_shuffles(spark)
     spot = classes.select("k0", "at.doc", "at.line")
-    wanted = staged(cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot, "k0"), "wanted")
+    wanted = staged(cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot.hint("merge"), "k0"), "wanted")
     words = staged(line_texts(docs, wanted, id_col, text_col), "words")
     discard(wanted)
     free_shuffles(spark)
-    near = staged(similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")), "a")
-                          .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")), "b"), similarity), "near")
+    # merge joins at every size: no side that grows with the input is broadcast while it happens to be small
+    near = staged(similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")).hint("merge"), "a")
+                          .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")).hint("merge"), "b"), similarity), "near")
     discard(cand, words)
     free_shuffles(spark)
     root = components(near)
@@ -350,11 +397,11 @@ def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     root = near_lines(docs, classes, id_col, text_col, least_words, similarity, missed).withColumnRenamed("id", "k0")
     # classes joined by a fuzzy pair share a root; all others are told apart by both keys
     alone = F.col("root").isNull()
-    grouped = staged(classes.select("k0", "k1", "at", "n").join(root, "k0", "left").where(~alone | (F.col("n") > 1))
+    grouped = staged(classes.select("k0", "k1", "at", "n").join(root.hint("merge"), "k0", "left").where(~alone | (F.col("n") > 1))
                      .select("k0", "k1", "at", "n", F.coalesce("root", "k0").alias("g0"), F.when(alone, F.col("k1")).otherwise(F.lit(0)).alias("g1")), "groups")
     first = grouped.groupBy("g0", "g1").agg(F.min("at").alias("first"), F.sum("n").alias("n")).where("n > 1")
     target = grouped.join(first.select("g0", "g1", "first"), ["g0", "g1"]).select("k0", "k1", "first")
-    return (lines.select("doc", "line", "k0", "k1").join(target, ["k0", "k1"])
+    return (lines.select("doc", "line", "k0", "k1").join(target.hint("merge"), ["k0", "k1"])
             .select("doc", "line", F.col("first.doc").alias("first_doc"), F.col("first.line").alias("first_line"),
                     ((F.col("doc") == F.col("first.doc")) & (F.col("line") == F.col("first.line"))).alias("keep")))
 
