@@ -43,8 +43,8 @@ PAIR_CHUNK = 4_000_000
 PIECE_CHARS = 100_000
 # a block row is 40 bits of hash over the line's length, so one sort brings a block's lines together by length
 LENGTH_BITS = 23
-# letters are counted in so many classes, each in so many bits
-LETTER_CLASSES, LETTER_BITS = 12, 5
+# letters are counted in so many classes, half of them packed into each of two numbers, in so many bits each
+LETTER_CLASSES, LETTER_BITS = 24, 5
 VERIFY_BYTES = 20_000_000
 _EXACT_T = 40
 
@@ -73,10 +73,11 @@ def blocks_needed(t: np.ndarray, missed: float = MISSED) -> np.ndarray:
     return np.where(t <= _EXACT_T, few[np.clip(t, 0, _EXACT_T)], many)
 
 
-@lru_cache(maxsize=1)
-def _letter_table() -> np.ndarray:
+@lru_cache(maxsize=2)
+def _letter_table(half: int) -> np.ndarray:
     cp = np.arange(len(simhash.word_table()), dtype=np.uint64)
-    return np.where(simhash.word_table(), np.uint64(1) << np.uint64(LETTER_BITS) * (cp % np.uint64(LETTER_CLASSES)), np.uint64(0))
+    own = cp % np.uint64(LETTER_CLASSES) // np.uint64(LETTER_CLASSES // 2) == half
+    return np.where(simhash.word_table() & own, np.uint64(1) << np.uint64(LETTER_BITS) * (cp % np.uint64(LETTER_CLASSES // 2)), np.uint64(0))
 
 
 class Lines:
@@ -104,11 +105,11 @@ class Lines:
         self.rank = np.arange(len(a)) - self.begin[line]
         self.cp, self.ends = cp, ends
 
-    def letters(self) -> np.ndarray:
+    def letters(self, half: int) -> np.ndarray:
         """Letter counts of the lines by class, packed: a sum of powers that other counts share only beyond a class's bits."""
         if not len(self.text):
             return np.zeros(0, np.int64)
-        upto = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_letter_table()[self.cp], dtype=np.uint64)])
+        upto = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_letter_table(half)[self.cp], dtype=np.uint64)])
         return np.diff(upto[np.concatenate([[0], self.ends, [len(self.cp)]])]).view(np.int64)
 
     def key(self, k: int) -> np.ndarray:
@@ -149,22 +150,22 @@ def line_rows(docs: DataFrame, id_col: str, text_col: str, least_words: int) ->
 
 
 def letter_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """At most the summed differences of the letter counts of lines a and b.
+    """At most the summed differences of the letter counts a and b, of one half.
 
     Of all differences by class that give the same packed one, the digits nearest to 0
     have the least sum, but for one at most for each digit that lies in the middle.
     """
     left, gap, half = a - b, np.zeros(len(a), dtype=np.int64), 1 << LETTER_BITS - 1
-    for _ in range(LETTER_CLASSES - 1):
+    for _ in range(LETTER_CLASSES // 2 - 1):
         d = ((left + half) & 2 * half - 1) - half
         gap += np.abs(d) - (d == -half)
         left = (left - d) >> LETTER_BITS
     return gap + np.abs(left)
 
 
-def could_be_near(a: np.ndarray, b: np.ndarray, t: np.ndarray) -> np.ndarray:
-    """False where t edits can't turn letter counts a into b: an edit moves two counts by one at most."""
-    return letter_gap(a, b) <= 2 * t
+def could_be_near(a, b, t: np.ndarray) -> np.ndarray:
+    """False where t edits can't turn letter counts a (both halves) into b: an edit moves two counts by one at most."""
+    return letter_gap(a[0], b[0]) + letter_gap(a[1], b[1]) <= 2 * t
 
 
 def block_keys(h, rank, begin, count, length, similarity: float, missed: float = MISSED):
@@ -211,7 +212,7 @@ class Seen:
 
 
 def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED) -> DataFrame:
-    """(key, k0, letters): the blocks of every line that can have a near-equal partner; a task leaves out most repeats of a line."""
+    """(key, k0): the blocks of every line that can have a near-equal partner; a task leaves out most repeats of a line."""
 
     def run(batches):
         seen = Seen()
@@ -222,20 +223,20 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, simila
                 once = np.flatnonzero(x.count >= least_words)
                 once = once[seen.new(k0[once])]
                 line, key = block_keys(x.h, x.rank, x.begin[once], x.count[once], x.length[once], similarity, missed)
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line]), pa.array(x.letters()[once][line])], names=["key", "k0", "letters"])
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line])], names=["key", "k0"])
 
-    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long, letters long")
+    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long")
 
 
 def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): lines of the blocks (key, k0, letters) that share one, with lengths and letter counts in bounds.
+    """(a, b): lines of the blocks (key, k0) that share one, with lengths in bounds.
 
     Rows of one block are brought together and sorted by length, so each line meets
     only lines of a length within reach; the pairs are made on arrays.
     """
     rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key")
 
-    def pairs(key, k0, letters):
+    def pairs(key, k0):
         n, length = len(key), key & (1 << LENGTH_BITS) - 1
         last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
         most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
@@ -248,16 +249,15 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             c = count[lo:hi]
             left = np.repeat(np.arange(lo, hi), c)
             right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
-            near = could_be_near(letters[left], letters[right], edits(length[right], similarity)) | (length[right] == (1 << LENGTH_BITS) - 1)
-            near &= k0[left] != k0[right]
-            a, b = k0[left[near]], k0[right[near]]
+            a, b = k0[left], k0[right]
+            a, b = a[a != b], b[a != b]
             yield np.minimum(a, b), np.maximum(a, b)
             lo = hi
 
     def run(batches):
         held = None
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(3)]
+            cols = [batch.column(i).to_numpy() for i in range(2)]
             if held is not None:
                 cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
             stop = int(np.searchsorted(cols[0], cols[0][-1] >> LENGTH_BITS << LENGTH_BITS, side="left")) if len(cols[0]) else 0
@@ -267,8 +267,8 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
         if held is not None and len(held[0]):
             yield from out(*held)
 
-    def out(key, k0, letters):
-        for a, b in pairs(key, k0, letters):
+    def out(key, k0):
+        for a, b in pairs(key, k0):
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
@@ -285,7 +285,7 @@ def normalised_lines(lines: list[str]) -> list[str]:
 
 
 def line_texts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(k0, norm) of the lines `wanted` (k0, doc, line).
+    """(k0, norm, letters of both halves, length) of the lines `wanted` (k0, doc, line).
 
     Documents without a wanted line are left out of the shuffle where their list is small
     enough for a broadcast; beyond BROADCAST_IDS the join alone sorts them out.
@@ -315,10 +315,26 @@ def line_texts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -
     def found(lines, keys):
         # rows that share an id may have other texts: only the line that was meant counts
         k0 = np.array(keys, dtype=np.int64)
-        ok = Lines(lines).key(0) == k0
-        return pa.RecordBatch.from_arrays([pa.array(k0), pa.array(normalised_lines(lines), pa.string())], names=["k0", "norm"]).filter(pa.array(ok))
+        x = Lines(lines)
+        cols = [pa.array(k0), pa.array(normalised_lines(lines), pa.string()), pa.array(x.letters(0)), pa.array(x.letters(1)), pa.array(x.length)]
+        return pa.RecordBatch.from_arrays(cols, names=["k0", "norm", "l0", "l1", "length"]).filter(pa.array(x.key(0) == k0))
 
-    return per.hint("merge").join(text, "doc").select("__text", "at").mapInArrow(run, "k0 long, norm string").dropDuplicates(["k0"])
+    return per.hint("merge").join(text, "doc").select("__text", "at").mapInArrow(run, "k0 long, norm string, l0 long, l1 long, length long").dropDuplicates(["k0"])
+
+
+def plausible(cand: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose letter counts t edits could match."""
+    meta = words.select("k0", F.struct("l0", "l1", "length").alias("m"))
+    both = (cand.join(meta.toDF("a", "x").hint("merge"), "a").join(meta.toDF("b", "y").hint("merge"), "b")
+            .select("a", "b", "x.l0", "x.l1", "y.l0", "y.l1", F.greatest("x.length", "y.length")).toDF("a", "b", "x0", "x1", "y0", "y1", "n"))
+
+    def run(batches):
+        for batch in batches:
+            x0, x1, y0, y1, n = (batch.column(i).to_numpy() for i in range(2, 7))
+            near = could_be_near((x0, x1), (y0, y1), edits(n, similarity))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(near))
+
+    return both.mapInArrow(run, "a long, b long")
 
 
 def spanning(a: list[int], b: list[int]) -> np.ndarray:
@@ -372,14 +388,16 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
 def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float) -> DataFrame:
     """(id, root) of the classes that have a near-equal one."""
     spark = docs.sparkSession
-    cand = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
+    raw = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
     free_shuffles(spark)
     spot = classes.select("k0", "at.doc", "at.line")
-    wanted = staged(cand.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot.hint("merge"), "k0"), "wanted")
+    # merge joins at every size: no side that grows with the input is broadcast while it happens to be small
+    wanted = staged(raw.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot.hint("merge"), "k0"), "wanted")
     words = staged(line_texts(docs, wanted, id_col, text_col), "words")
     discard(wanted)
+    cand = staged(plausible(raw, words, similarity), "plausible")
+    discard(raw)
     free_shuffles(spark)
-    # merge joins at every size: no side that grows with the input is broadcast while it happens to be small
     near = staged(similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")).hint("merge"), "a")
                           .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")).hint("merge"), "b"), similarity), "near")
     discard(cand, words)
@@ -394,6 +412,7 @@ def line_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """(doc, line, first_doc, first_line, keep) of every line whose group has at least two occurrences."""
     lines = staged(line_rows(docs, id_col, text_col, least_words), "lines")
     classes = staged(lines.groupBy("k0", "k1").agg(F.min(F.struct("doc", "line")).alias("at"), F.count("*").alias("n")), "classes")
+    free_shuffles(docs.sparkSession)
     root = near_lines(docs, classes, id_col, text_col, least_words, similarity, missed).withColumnRenamed("id", "k0")
     # classes joined by a fuzzy pair share a root; all others are told apart by both keys
     alone = F.col("root").isNull()

@@ -79,16 +79,26 @@ def test_bpe_round_trip_and_hard_rows(spark):
 def test_token_store_reads_back(spark, tmp_path):
     r = random.Random(2)
     texts = HARD + [sentence(r, 200) for _ in range(60)]
-    frames, content = token_store.token_store(table(spark, texts, extra=True))
+    path = str(tmp_path / "store")
+    frames, content = token_store.token_store(table(spark, texts, extra=True), path=path)
     got = {x["doc_id"]: x["token_ids"] for x in token_store.read_tokens(frames, content).collect()}
     want = reference_tokens([t or "" for t in texts])
     assert all(got[i] == (None if t is None else want[i]) for i, t in enumerate(texts))
     rows = frames.where("frame is not null").orderBy("pack", "offset").collect()
     for a, b in zip(rows, rows[1:]):
         assert b["pack"] != a["pack"] or b["offset"] == a["offset"] + a["length"]
-    token_store.write_packs(frames, content, str(tmp_path / "store"))
-    assert token_store.read_document(spark, str(tmp_path / "store"), 15) == want[15]
-    assert token_store.read_document(spark, str(tmp_path / "store"), -1) is None
+    # the frames lie where the index says, in files that hold nothing else
+    for pack in {r["pack"] for r in rows}:
+        own = [r for r in rows if r["pack"] == pack]
+        assert (tmp_path / "store" / "packs" / token_store.pack_name(pack)).read_bytes() == b"".join(bytes(r["frame"]) for r in own)
+    assert {p.name for p in (tmp_path / "store" / "packs").iterdir()} == {token_store.pack_name(r["pack"]) for r in frames.collect()}
+    assert token_store.read_document(spark, path, 15) == want[15]
+    assert token_store.read_document(spark, path, -1) is None and token_store.read_document(spark, path, 0) is None
+    # ids wider than two bytes
+    big = spark.createDataFrame([(1, 3, np.array([7, 70_000, 1 << 20], dtype="<u4").tobytes()), (2, None, None)], "doc_id bigint, n_tokens int, raw binary")
+    token_store.write_packs(big, content, 4, str(tmp_path / "wide"))
+    assert token_store.read_document(spark, str(tmp_path / "wide"), 1) == [7, 70_000, 1 << 20]
+    assert {r["doc_id"]: r["token_ids"] for r in token_store.read_tokens(token_store.read_frames(spark, str(tmp_path / "wide")), content, id_bytes=4).collect()} == {1: [7, 70_000, 1 << 20], 2: None}
     with pytest.raises(Exception, match="another dictionary"):
         token_store.read_tokens(frames, b"other").collect()
     assert token_store.token_store(table(spark, []))[0].count() == 0
@@ -97,6 +107,9 @@ def test_token_store_reads_back(spark, tmp_path):
 def test_partial_dictionaries_merge_in_a_tree(spark):
     parts = spark.createDataFrame([(bytes([i]) * 2000,) for i in range(9)], "partial binary")
     assert 0 < len(token_store.merge_partials(parts, fan_in=2)) <= token_store.DICT_BYTES
+    few = [bytes([i]) * 300 for i in range(5)]
+    raw = token_store.train(few, 1000)
+    assert len(raw) <= 1000 and all(bytes([i]) in raw for i in range(5)) and token_store.train(few, 10_000) == b"".join(few) and token_store.train([], 10) == b""
 
 
 # SimHash ------------------------------------------------------------------------------------
@@ -221,6 +234,7 @@ def test_distances_of_long_lines(length, bound):
 
 def test_letter_gap_never_exceeds_what_edits_can_do():
     r = random.Random(3)
+    letters = lambda t: [line_dedup.Lines([t]).letters(half) for half in (0, 1)]
     for _ in range(300):
         n = r.randint(10, 900)
         a = "".join(r.choice("abcdefghij klmnop") for _ in range(n))
@@ -228,9 +242,9 @@ def test_letter_gap_never_exceeds_what_edits_can_do():
         for _ in range(t):
             p = r.randrange(max(1, len(b)))
             b[p:p + r.randint(0, 1)] = r.choice(["", "x", "k"])
-        p, q = line_dedup.Lines([a]).letters(), line_dedup.Lines(["".join(b)]).letters()
+        p, q = letters(a), letters("".join(b))
         assert line_dedup.could_be_near(p, q, np.array([t])).all()
-    p, q = line_dedup.Lines(["aaaa bbbb cccc"]).letters(), line_dedup.Lines(["dddd eeee ffff"]).letters()
+    p, q = letters("aaaa bbbb cccc"), letters("dddd eeee ffff")
     assert not line_dedup.could_be_near(p, q, np.array([2])).any()
 
 
@@ -330,6 +344,11 @@ def test_url_templates_reject_bad_branches(spark):
     assert len(out) == len(pages)
     assert out[0]["template"] == "/spam/*/?a&b" and not out[0]["keep"] and out[1]["keep"] and out[1]["template"] == "/news/*/?a&b"
     assert out[900]["keep"] and out[900]["host"] == "" and out[901]["template"] is None
+    # rows that share an id are judged by their own URL; a very deep one has a wildcard tail
+    deep = "http://h.example.com/" + "/".join(f"s{k}" for k in range(300))
+    twice = spark.createDataFrame([(0, "http://h.example.com/news/5.html", None), (0, "http://h.example.com/spam/6.html", None), (1, deep, None)], "page_id bigint, url string, html string").withColumn("host", F.lit("clash"))
+    more = [r for r in url_templates.url_filter(p.unionByName(twice), spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int")).collect() if r["page_id"] in (0, 1)]
+    assert len(more) == 5 and {r["template"].split("/")[1] for r in more} >= {"spam", "news"} and any(r["template"].endswith("/**") for r in more)
     empty = spark.createDataFrame([], "doc_id bigint, quality int, toxic int")
     assert {r["keep"] for r in url_templates.url_filter(p, empty).collect()} == {True}
     assert url_templates.url_filter(p.limit(0), empty).count() == 0
@@ -391,6 +410,73 @@ def test_shards_stay_even_and_cut_falls(spark):
     assert shard_balance.shard_documents(table(spark, [])).count() == 0
 
 
+def test_moves_equal_brute_force(spark):
+    """Rounds replayed in plain Python from the same start: gains, quotas, order of the movers."""
+    import math
+
+    r = random.Random(31)
+    texts = []
+    for _ in range(24):
+        common = [sentence(r, 8) for _ in range(4)]
+        texts += ["\n".join(r.sample(common, 3)) for _ in range(4)]
+    texts += ["\n".join(r.sample(texts, 2)) for _ in range(20)]
+    docs, shards = table(spark, texts), 3
+    got = {x["doc_id"]: x for x in shard_balance.shard_documents(docs, shards=shards).collect()}
+    h = {x["id"]: x["h"] for x in spark.range(len(texts)).select("id", shard_balance.tie(F.col("id")).alias("h")).collect()}
+    hubs = {}
+    for i, t in enumerate(texts):
+        for line in set(t.split("\n")):
+            hubs.setdefault(line, set()).add(i)
+    hubs = [m for m in hubs.values() if len(m) > 1]
+    part = {i: got[i]["first_shard"] for i in got}
+    capacity = int(1.05 * len(texts) / shards) + 1
+
+    def cut(p):
+        return sum(sum(p[a] != p[b] for a in m for b in m if a < b) / (len(m) - 1) for m in hubs)
+
+    for _ in range(shard_balance.ROUNDS):
+        pull = {i: [0.0] * shards for m in hubs for i in m}
+        for m in hubs:
+            for a in m:
+                for b in m - {a}:
+                    pull[a][part[b]] += 1 / (len(m) - 1)
+        moves = {}
+        for i, p in pull.items():
+            best = max(range(shards), key=lambda s: (round(p[s], 9), -s))
+            gain = round(p[best], 9) - round(p[part[i]], 9)
+            if gain > 0:
+                moves.setdefault((part[i], best), []).append((-math.floor(math.log2(gain) * 64 + 0.0137), h[i] % 2147483647 * 48271 % 2147483647 % (1 << 30), h[i], i))
+        quota = {k: min(len(v), len(moves.get(k[::-1], ()))) for k, v in moves.items()}
+        for dst in range(shards):
+            room = capacity - sum(p == dst for p in part.values())
+            left = {k: len(v) - quota[k] for k, v in moves.items() if k[1] == dst and len(v) > quota[k]}
+            total = sum(left.values())
+            for k, n in sorted(left.items()):
+                quota[k] += min(n, room * n // total) if room > 0 else 0
+        new = dict(part)
+        for k, v in moves.items():
+            for x in sorted(v)[:quota[k]]:
+                new[x[3]] = k[1]
+        if cut(new) >= cut(part) - 1e-9:
+            break
+        part = new
+    assert part != {i: got[i]["first_shard"] for i in got} and {i: got[i]["shard"] for i in got} == part
+
+
+def test_repeated_rows_give_a_row_each(spark):
+    r = random.Random(5)
+    common = [sentence(r, 8) for _ in range(3)]
+    texts = ["\n".join([*common, sentence(r, 5)]) for _ in range(6)]
+    rows = [(i, t, "en", "s", len(t)) for i, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows + [rows[0], rows[0], (1, "another text altogether under one id", "en", "s", 3), (None, "no id", "en", "s", 5), (None, "no id", "en", "s", 5)], DOCS)
+    n = len(rows) + 5
+    for out in (shard_balance.shard_documents(docs, shards=2), near_dup.near_duplicates(docs), fertility.fertility(docs), bpe.encode(docs)):
+        assert out.count() == n
+    shards = shard_balance.shard_documents(docs, shards=2).collect()
+    assert all(len({x["shard"] for x in shards if x["doc_id"] == i}) == 1 for i in range(6)) and {x["shard"] for x in shards if x["doc_id"] is None} == {None}
+    assert all(len({x["keep"] for x in near_dup.near_duplicates(docs).collect() if x["doc_id"] == i}) == 1 for i in range(6))
+
+
 # toxicity -------------------------------------------------------------------------------------
 
 def toxic_corpus():
@@ -453,6 +539,28 @@ def test_trigram_counts_cover_every_text(spark):
     assert c.reshape(64, 64, 64)[0, a, b] == 3 and c.reshape(64, 64, 64)[a, b, a] == 1
 
 
+def test_very_long_tokens_take_time_in_proportion(spark):
+    import time
+
+    r = random.Random(6)
+    blob = "".join(r.choice("abcdefghijklmnopqrstuvwxyz0123456789+") for _ in range(1_000_000))
+    began = time.perf_counter()
+    found = toxicity.joined_spans(toxicity.spans(blob))
+    assert len(found) == 1 and found[0][1] - found[0][0] > 999_000 and time.perf_counter() - began < 20
+    dec = toxicity.Decoder(toxicity.trigram_costs(np.random.default_rng(1).integers(0, 50, 64 ** 3)))
+    times = []
+    for n in (20_000, 80_000):
+        began = time.perf_counter()
+        assert dec.decode(blob[:n])
+        dec.decode("01" * (n // 8))
+        times.append(time.perf_counter() - began)
+    assert times[1] < 10 * times[0]
+    texts, labels, _, _ = toxic_corpus()
+    lab = spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int")
+    out = {x["doc_id"]: x for x in toxicity.toxicity(table(spark, [*texts, blob[:200_000], blob[:100_000] + " gr0bnak vilestum " + blob[:50_000]]), lab).collect()}
+    assert not out[len(texts)]["toxic"] and "grobnak" in out[len(texts) + 1]["restored"]
+
+
 def test_viterbi_is_the_best_path():
     import itertools
 
