@@ -15,7 +15,9 @@ restored words are scored with the plain ones, span by span. The score sums the
 occurrences, since a word that leans to toxic texts may stand once in a clean one; a
 document that reaches the threshold is rejected.
 
-Null and empty texts score 0 and are kept. A table without usable labels gives an empty
+Null and empty texts score 0 and are kept. Very long texts and texts without white space take time in
+proportion to their length: a token is looked at once, and a path through more than LAG runs without
+any two certain letters in a row is settled in pieces. A table without usable labels gives an empty
 lexicon and rejects nothing. Rows are scored one by one, so repeated rows agree. Only the
 named columns of either table are read.
 """
@@ -42,6 +44,7 @@ ALPHABET = "abcdefghijklmnopqrstuvwxyzàáâãäåæçèéêëìíîïñòóôõ
 LOOK_ALIKE = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s",
               "!": "i", "|": "il", "+": "t", "€": "e", "£": "l", "(": "c", "*": "aeiou", "#": "h"}
 SWAP_COST, DROP_COST, REPEAT_COST = 1.5, 0.3, 0.3
+LAG = 1024
 A = 64  # symbols of the character model: 0 word bound, 1 anything else, letters from 2
 
 WORD = re.compile(r"[^\W_]+")
@@ -50,7 +53,7 @@ _SIGNS = re.escape("".join(LOOK_ALIKE))
 SUSPECT = re.compile(
     rf"(?:[^\W\d_][{_SIGNS}]|[{_SIGNS}][^\W\d_])|([^\W\d_])\1\1|(?<![^\W_])(?:[^\W_]|[{_SIGNS}])(?:[ .\-_*·]+(?:[^\W_]|[{_SIGNS}])){{2,}}(?![^\W_])")
 SPACED = re.compile(rf"(?<![^\W_])(?:[^\W_]|[{_SIGNS}])(?:[ .\-_*·]{{1,3}}(?:[^\W_]|[{_SIGNS}])){{2,}}(?![^\W_])")
-TOKEN = re.compile(r"\S+")
+GAP_OUT = re.compile(r"\s")
 # pieces of words, what may stand between two of them, and one letter for all that look like it
 PIECE = re.compile(r"(?:[^\W_]|[@$€])+")
 GAP = re.compile(r"[ .\-_*·]{1,3}")
@@ -135,10 +138,12 @@ class Decoder:
         return out
 
     def decode(self, token: str) -> str:
+        """The text of the best path. Wherever all paths agree on the last two letters the best of them is settled; after LAG runs
+        without such a place it is taken as settled too, so time and memory grow with the length only."""
         known = self.memory.get(token)
         if known is not None:
             return known
-        costs, best = self.costs, {(0, 0): (0.0, "")}
+        costs, best, settled, open_ = self.costs, {(0, 0): (0.0, "")}, [], 0
         for options in self.lattice(token):
             nxt: dict[tuple[int, int], tuple[float, str]] = {}
             for (a, b), (cost, text) in best.items():
@@ -151,25 +156,34 @@ class Decoder:
                             p, q = q, s
                     if (p, q) not in nxt or c < nxt[p, q][0]:
                         nxt[p, q] = (c, text + put)
-            best = nxt
+            best, open_ = nxt, open_ + 1
+            if len(best) == 1 or open_ == LAG:
+                at, (c, text) = min(best.items(), key=lambda x: x[1])
+                settled.append(text)
+                best, open_ = {at: (0.0, "")}, 0
         ended = [(c + float(costs[p, q, 0]), t) for (p, q), (c, t) in best.items()]
-        text = min(ended)[1]
-        if len(self.memory) < 200_000:
+        text = "".join(settled) + min(ended)[1]
+        if len(self.memory) < 200_000 and len(token) < 200:
             self.memory[token] = text
         return text
 
 
 def spans(low: str):
-    """Obfuscation suspects of a lower-cased text, (from, to): spaced runs, then tokens with signs or repeats inside."""
+    """Obfuscation suspects of a lower-cased text, (from, to): spaced runs, then tokens with signs or repeats inside; a token once, whatever it holds."""
+    done = 0
     for m in SUSPECT.finditer(low):
         a, b = m.span()
+        if b <= done:
+            continue
         if SPACED.fullmatch(low, a, b):
             yield a, b
             continue
-        while a > 0 and not low[a - 1].isspace():
+        # what lies before `done` has been looked at, so a text without white space is gone over once
+        while a > done and not low[a - 1].isspace():
             a -= 1
-        while b < len(low) and not low[b].isspace():
-            b += 1
+        m = GAP_OUT.search(low, b)
+        b = m.start() if m else len(low)
+        done = b
         t = low[a:b]
         a += len(t) - len(t.lstrip(TRIM))
         yield a, a + len(t.strip(TRIM))
