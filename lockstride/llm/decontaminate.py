@@ -7,9 +7,11 @@ bytes: a table gives, for the block of bytes that ends a window, how far the win
 move without missing a pattern; where it may not move, the patterns in the block's bucket
 are compared directly. All stripes of the buffer advance together.
 
-Null and empty texts contain nothing. Items of fewer than `least` words are no evidence
-and are left out. Repeated items count one by one, repeated documents too. A match must
-begin and end at word bounds inside one document.
+Patterns of very different lengths are searched apart, so that a short one doesn't shorten
+the shifts of all. Null and empty texts contain nothing. Items of fewer than `least` words
+are no evidence and are left out. Rows with one item id, null being an id too, are one item,
+whatever the type of the id; repeated documents count one by one. A match must begin and
+end at word bounds inside one document.
 """
 
 from __future__ import annotations
@@ -19,12 +21,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
-from .support import without
+from .support import discard, staged, without
 
 N_WORDS = 8
 LEAST_WORDS = 4
 PATTERN_BYTES = 32 << 20
+# patterns shorter than these bytes are searched apart
+LENGTH_STEPS = (12, 24)
 _TABLE_BITS = 20
 _MUL = np.uint64(0x9E3779B97F4A7C15)
 
@@ -34,13 +39,13 @@ def normalised(text):
 
 
 def windows(bench: DataFrame, item_col: str = "item_id", text_col: str = "text", n: int = N_WORDS, least: int = LEAST_WORDS) -> DataFrame:
-    """(item, pattern, of): the distinct word windows of every item, and how many it has."""
+    """(item_id, pattern): the distinct word windows of every item."""
     words = F.split(normalised(F.col(text_col)), " ")
     many = F.greatest(F.size("w") - F.lit(n), F.lit(0))
     return (bench.where(F.col(text_col).isNotNull()).select(F.col(item_col).alias("item_id"), words.alias("w"))
             .where(F.size("w") >= least)
-            .select("item_id", F.array_distinct(F.transform(F.sequence(F.lit(0), many), lambda i: F.array_join(F.slice("w", i + 1, n), " "))).alias("p"))
-            .select("item_id", F.size("p").alias("of"), F.explode("p").alias("pattern")))
+            .select("item_id", F.explode(F.transform(F.sequence(F.lit(0), many), lambda i: F.array_join(F.slice("w", i + 1, n), " "))).alias("pattern"))
+            .distinct())
 
 
 class WuManber:
@@ -96,16 +101,27 @@ class WuManber:
         return found
 
 
-def _scan(docs: DataFrame, id_col: str, text_col: str, patterns: list[bytes], owners: list[list[int]], of: dict[int, int]) -> DataFrame:
-    schema = T.StructType([
-        T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("item_id", T.LongType()),
-        T.StructField("windows_found", T.IntegerType()), T.StructField("windows", T.IntegerType())])
-    build: list[WuManber] = []
+def _schema(docs: DataFrame, id_col: str, item: T.DataType) -> T.StructType:
+    return T.StructType([T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("item_id", item),
+                         T.StructField("windows_found", T.IntegerType()), T.StructField("windows", T.IntegerType())])
+
+
+def _by_length(patterns: list[bytes]) -> list[list[int]]:
+    """Numbers of the patterns, apart where the shortest would keep the shifts of the others small."""
+    groups: dict[int, list[int]] = {}
+    for i, p in enumerate(patterns):
+        groups.setdefault(int(np.searchsorted(LENGTH_STEPS, len(p), side="right")), []).append(i)
+    return list(groups.values())
+
+
+def _scan(norm: DataFrame, schema: T.StructType, item: T.DataType, patterns: list[bytes], owners: list[list[int]], names: list, of: list[int]) -> DataFrame:
+    """Documents and items that share windows, by one pass over rows (id, normalised text); items are numbers into `names` and `of`."""
+    build: list[tuple[WuManber, list[int]]] = []
+    item_type = to_arrow_type(item)
 
     def run(batches):
         if not build:
-            build.append(WuManber(patterns))
-        wm = build[0]
+            build.extend((WuManber([patterns[i] for i in own]), own) for own in _by_length(patterns))
         for batch in batches:
             col = batch.column(1)
             col = col.cast(pa.large_binary()) if not pa.types.is_large_string(col.type) else col.view(pa.large_binary())
@@ -115,52 +131,61 @@ def _scan(docs: DataFrame, id_col: str, text_col: str, patterns: list[bytes], ow
             data = np.frombuffer(col.buffers()[2], dtype=np.uint8)[offs[0]:offs[-1]]
             bounds = offs - offs[0]
             hits: dict[tuple[int, int], set[int]] = {}
-            for begin, i in wm.find(data):
-                end = begin + len(wm.patterns[i])
-                d = int(np.searchsorted(bounds, begin, side="right")) - 1
-                lo, hi = bounds[d], bounds[d + 1]
-                if end <= hi and (begin == lo or data[begin - 1] == 32) and (end == hi or data[end] == 32):
-                    for item in owners[i]:
-                        hits.setdefault((d, item), set()).add(i)
+            for wm, own in build:
+                for begin, k in wm.find(data):
+                    end = begin + len(wm.patterns[k])
+                    d = int(np.searchsorted(bounds, begin, side="right")) - 1
+                    lo, hi = bounds[d], bounds[d + 1]
+                    if end <= hi and (begin == lo or data[begin - 1] == 32) and (end == hi or data[end] == 32):
+                        for one in owners[own[k]]:
+                            hits.setdefault((d, one), set()).add(own[k])
             if hits:
                 keys = sorted(hits)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).take(pa.array([d for d, _ in keys])), pa.array([k for _, k in keys], pa.int64()),
+                    [batch.column(0).take(pa.array([d for d, _ in keys])), pa.array([names[k] for _, k in keys], item_type),
                      pa.array([len(hits[k]) for k in keys], pa.int32()), pa.array([of[k] for _, k in keys], pa.int32())],
                     names=[f.name for f in schema])
 
-    return docs.select(id_col, normalised(F.col(text_col)).alias("__norm")).where("__norm <> ''").mapInArrow(run, schema)
+    return norm.mapInArrow(run, schema)
 
 
 def find_leaks(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id",
                n: int = N_WORDS, least: int = LEAST_WORDS, pattern_bytes: int = PATTERN_BYTES) -> DataFrame:
     """(id, item_id, windows_found, windows): every document and item that share a word window.
 
-    The search is one pass over the texts without a shuffle for every `pattern_bytes` of
-    benchmark windows; more benchmark text makes more passes, not larger tables.
+    The search is one pass over the texts without a shuffle for about every `pattern_bytes`
+    of benchmark windows, split by a hash of the item; the driver holds the windows of one
+    pass at a time, and several passes read the normalised texts from one table.
     """
-    rows, size, passes = [], 0, []
-    for r in windows(bench, item_col, "text", n, least).orderBy("item_id").toLocalIterator():
-        rows.append(r)
-        size += len(r["pattern"])
-        if size > pattern_bytes and rows[-1]["item_id"] != rows[0]["item_id"]:
-            keep = [x for x in rows if x["item_id"] != r["item_id"]]
-            passes.append(keep)
-            rows = [x for x in rows if x["item_id"] == r["item_id"]]
-            size = sum(len(x["pattern"]) for x in rows)
-    passes.append(rows)
+    item = bench.schema[item_col].dataType
+    schema = _schema(docs, id_col, item)
+    norm = docs.select(id_col, normalised(F.col(text_col)).alias("__norm")).where("__norm <> ''")
+    found = windows(bench, item_col, "text", n, least)
+    total = found.agg(F.sum(F.length("pattern") + 1)).first()[0]
+    if not total:
+        return docs.sparkSession.createDataFrame([], schema)
+    passes = -(-int(total) // pattern_bytes)
+    if passes > 1:
+        norm, found = staged(norm, "norm"), staged(found.withColumn("__pass", F.pmod(F.xxhash64("item_id"), F.lit(passes))), "windows")
     out = None
-    for part in passes:
+    for k in range(passes):
         owners: dict[bytes, list[int]] = {}
-        for r in part:
-            owners.setdefault(r["pattern"].encode(), []).append(r["item_id"])
+        names, of, number = [], [], {}
+        for r in (found if passes == 1 else found.where(F.col("__pass") == k)).select("item_id", "pattern").toLocalIterator():
+            if r[0] not in number:
+                number[r[0]] = len(names)
+                names.append(r[0])
+                of.append(0)
+            i = number[r[0]]
+            of[i] += 1
+            owners.setdefault(r[1].encode(), []).append(i)
         if owners:
-            one = _scan(docs, id_col, text_col, list(owners), list(owners.values()), {r["item_id"]: r["of"] for r in part})
+            one = _scan(norm, schema, item, list(owners), list(owners.values()), names, of)
+            # a pass is done before the next one's windows are fetched
+            one = staged(one, "leaks") if passes > 1 else one
             out = one if out is None else out.unionByName(one)
-    if out is None:
-        return docs.sparkSession.createDataFrame([], T.StructType([
-            T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("item_id", T.LongType()),
-            T.StructField("windows_found", T.IntegerType()), T.StructField("windows", T.IntegerType())]))
+    if passes > 1:
+        discard(norm, found)
     return out
 
 
