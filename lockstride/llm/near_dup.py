@@ -11,7 +11,9 @@ components of the verified pairs.
 
 Equal fingerprints are folded before the search. Null and blank texts have no
 fingerprint and stay alone; a text without any word is represented by its trimmed
-characters. Rows with a null id stay alone. Ids must be unique.
+characters. Rows with a null id stay alone. Rows that repeat an id are one document: the least
+fingerprint among them stands for it, they share its group and fate, and each row of the
+input gives one row.
 """
 
 from __future__ import annotations
@@ -149,7 +151,8 @@ def near_pairs(prints: DataFrame, radius: int = RADIUS, segments: int = SEGMENTS
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS, segments: int = SEGMENTS) -> DataFrame:
     """(id, group_id, group_size, keep) of every row: the group's least id is kept."""
-    prints = staged(fingerprint(docs.where(F.col(id_col).isNotNull()), id_col, text_col), "prints")
+    prints = fingerprint(docs.where(F.col(id_col).isNotNull()), id_col, text_col)
+    prints = staged(prints.groupBy("id").agg(F.min(F.struct("f0", "f1")).alias("f")).select("id", "f.f0", "f.f1"), "prints")
     folded = staged(prints.groupBy("f0", "f1").agg(F.min("id").alias("id")), "folded")
     root = components(near_pairs(folded, radius, segments)).select(F.col("id").alias("rep"), "root")
     member = (prints.join(folded.select("f0", "f1", F.col("id").alias("rep")), ["f0", "f1"])
