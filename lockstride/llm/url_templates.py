@@ -10,8 +10,10 @@ its labelled ones, smoothed towards the share of all pages, reaches `reject`.
 
 A page's label is that of the document whose number is the last number of its path;
 bad means quality 0 or toxic 1. Null, empty and unparsable URLs get the host '' and no
-template and are kept. Repeated pages count one by one. Labels that repeat a document
-count as bad if any is. Only the named columns are read.
+template and are kept. Repeated pages count one by one, and rows that share a page id are
+each judged by their own URL. Segments beyond the first `depth` of a URL become one wildcard tail
+'**', so a freak URL costs no rounds of its own. Labels that repeat a document count as bad if any is.
+Only the named columns are read.
 """
 
 from __future__ import annotations
@@ -19,13 +21,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .support import staged
+from .support import discard, staged
 
 DISTINCT = 8
 REPEAT = 4.0
 Z = 1.96
 WEIGHT = 20.0
 REJECT = 0.5
+DEPTH = 32
 
 
 def parsed(pages: DataFrame, id_col: str, url_col: str) -> DataFrame:
@@ -36,9 +39,8 @@ def parsed(pages: DataFrame, id_col: str, url_col: str) -> DataFrame:
     query = F.regexp_extract(bare, r"\?(.*)$", 1)
     seg = F.filter(F.split(path, "/"), lambda x: x != "")
     names = F.array_join(F.array_sort(F.array_distinct(F.filter(F.transform(F.split(query, "&"), lambda x: F.regexp_extract(x, r"^([^=]*)", 1)), lambda x: x != ""))), "&")
-    return (pages.where(F.col(url_col).isNotNull()).select(F.col(id_col).alias("page"), host.alias("host"), path.alias("path"), seg.alias("seg"), names.alias("names"))
-            .where("host <> ''")
-            .select("page", "host", F.concat("seg", F.array(F.concat(F.lit("?"), "names"))).alias("seg"),
+    return (pages.select(F.col(id_col).alias("page"), F.coalesce(host, F.lit("")).alias("host"), path.alias("path"), seg.alias("seg"), names.alias("names"))
+            .select("page", "host", F.when(F.col("host") != "", F.concat("seg", F.array(F.concat(F.lit("?"), "names")))).alias("seg"),
                     F.expr(r"try_cast(regexp_extract(path, '([0-9]+)[^0-9]*$', 1) as bigint)").alias("doc")))
 
 
@@ -62,33 +64,34 @@ def _level(cur: DataFrame, distinct: int, repeat: float, z: float) -> DataFrame:
 
 
 def templates(pages: DataFrame, labels: DataFrame, id_col: str = "page_id", url_col: str = "url", label_id: str = "doc_id",
-              distinct: int = DISTINCT, repeat: float = REPEAT, z: float = Z) -> DataFrame:
-    """(page, host, template, bad) of every page with a host."""
+              distinct: int = DISTINCT, repeat: float = REPEAT, z: float = Z, depth: int = DEPTH) -> DataFrame:
+    """(page, host, template, bad) of every row; template is null without a host."""
     bad = labels.where(F.col(label_id).isNotNull()).groupBy(F.col(label_id).alias("doc")).agg(
         F.max(F.when((F.col("quality") == 0) | (F.col("toxic") == 1), 1).when(F.col("quality").isNotNull() | F.col("toxic").isNotNull(), 0)).alias("bad"))
-    cur = staged(parsed(pages, id_col, url_col).join(bad, "doc", "left").select("page", "host", "seg", "bad", F.lit("").alias("template")), "urls")
-    depth = cur.agg(F.max(F.size("seg"))).first()[0] or 0
-    for k in range(depth):
-        cur = cur.withColumn("child", F.get("seg", F.lit(k)))
-        names = _level(cur, distinct, repeat, z)
-        cur = staged(cur.join(names, ["host", "template", "child"], "left").select(
+    start = F.when(F.col("host") != "", F.lit(""))
+    cur = staged(parsed(pages, id_col, url_col).join(bad, "doc", "left").select("page", "host", "seg", F.when(F.col("host") != "", F.col("bad")).alias("bad"), start.alias("template")), "urls")
+    longest = cur.agg(F.max(F.size("seg"))).first()[0] or 0
+    for k in range(min(longest, depth)):
+        own = cur.withColumn("child", F.get("seg", F.lit(k)))
+        names = _level(own, distinct, repeat, z)
+        old, cur = cur, staged(own.join(names, ["host", "template", "child"], "left").select(
             "page", "host", "seg", "bad", F.when(F.col("child").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), "symbol")).alias("template")), "urls")
-    return cur.select("page", "host", "template", "bad")
+        discard(old)
+    tail = F.when(F.size("seg") > depth, F.concat("template", F.lit("/**"))).otherwise(F.col("template"))
+    return cur.select("page", "host", tail.alias("template"), "bad")
 
 
 def url_filter(pages: DataFrame, labels: DataFrame, id_col: str = "page_id", url_col: str = "url", label_id: str = "doc_id",
                weight: float = WEIGHT, reject: float = REJECT, **kw) -> DataFrame:
-    """(id, host, template, pages, labelled, bad_share, keep) of every page."""
+    """(id, host, template, pages, labelled, bad_share, keep) of every row."""
     t = templates(pages, labels, id_col, url_col, label_id, **kw)
-    per = t.groupBy("host", "template").agg(F.count("*").alias("pages"), F.count("bad").alias("labelled"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bads"))
+    per = t.where("host <> ''").groupBy("host", "template").agg(F.count("*").alias("pages"), F.count("bad").alias("labelled"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bads"))
     per = staged(per, "templates")
     base = per.agg(F.sum("bads").alias("b"), F.sum("labelled").alias("m"))
     share = F.expr(f"(bads + {weight}e0 * coalesce(b / nullif(m, 0), 0e0)) / (labelled + {weight}e0)")
     per = per.crossJoin(F.broadcast(base)).select("host", "template", "pages", "labelled", (F.floor(share * 1e6 + 0.4931) / 1e6).alias("bad_share"))
-    j = t.select(F.col("page").alias("__page"), "host", "template").join(per, ["host", "template"])
-    return (pages.select(id_col).join(j.dropDuplicates(["__page"]), F.col(id_col) == F.col("__page"), "left")
-            .select(id_col, F.coalesce("host", F.lit("")).alias("host"), "template", "pages", "labelled", "bad_share",
-                    F.coalesce(F.col("bad_share") < reject, F.lit(True)).alias("keep")))
+    return t.join(per, ["host", "template"], "left").select(F.col("page").alias(id_col), "host", "template", "pages", "labelled", "bad_share",
+                                                            F.coalesce(F.col("bad_share") < reject, F.lit(True)).alias("keep"))
 
 
 def _oracle(levels: int = 3) -> str:
