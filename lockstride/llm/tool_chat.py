@@ -14,7 +14,7 @@ the exchange before it, and the assistant turn that follows is its result.
 Statuses: ok, no_result, unknown_tool, bad_arguments, cycle (a dependency on itself, direct
 or not), missing_dependency. A result without a call is listed under `orphans`. Of several
 calls or results with one id the first in the conversation counts, the others are
-`duplicates`. Null texts are empty strings, a null role or turn sorts first; rows with a null
+`duplicates`. Null texts are empty strings, a null role or turn sorts first, equal turns by role and text; rows with a null
 conversation form a conversation of their own. An empty table gives no rows.
 """
 
@@ -89,7 +89,7 @@ def from_markup(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 def from_exchanges(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Every user turn as a call of `reply`; the assistant turn right after it as its result."""
-    w = W.partitionBy("conv").orderBy("turn")
+    w = W.partitionBy("conv").orderBy("turn", "role", "text")
     users = turns.where("role = 'user'").withColumn("before", F.lag("turn").over(w))
     name = lambda c: F.concat(F.lit("t"), c.cast("string"))
     calls = users.select("conv", "turn", F.lit(0).alias("k"), name(F.col("turn")).alias("call_id"), F.lit("reply").alias("tool"),
@@ -106,7 +106,7 @@ def link(calls: DataFrame, results: DataFrame, schemas: dict) -> DataFrame:
         w = W.partitionBy("conv", "call_id").orderBy(*order)
         return df.withColumn("nth", F.row_number().over(w))
 
-    calls, results = first(calls, ["turn", "k"]), first(results, ["turn"])
+    calls, results = first(calls, ["turn", "k", "tool", "arguments"]), first(results, ["turn", "content"])
     # <=> keeps conversations with a null id together
     joined = calls.where("nth = 1").alias("c").join(results.where("nth = 1").alias("r"), (F.col("c.call_id") == F.col("r.call_id")) & F.col("c.conv").eqNullSafe(F.col("r.conv")), "full")
     rows = joined.select(F.when(F.col("c.call_id").isNotNull(), F.col("c.conv")).otherwise(F.col("r.conv")).alias("conv"),
