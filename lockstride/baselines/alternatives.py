@@ -6,6 +6,7 @@ import uuid
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from lockstride.functions.scratch import cut, shared_dir
@@ -16,11 +17,9 @@ from lockstride.sources.inputs import AdjacencySource, load_graph
 
 def pregrouped_input(edges: DataFrame, vertices: DataFrame) -> PropertyGraph:
     """Vertex-centric input: extra jobs first group the edges by source and join the vertex values, both written out."""
-    spark = edges.sparkSession
     grouped = cut(edges.groupBy("src").agg(F.collect_list(F.struct("dst", "weight")).alias("neighbours")), "grouped")
     empty = F.expr("cast(array() as array<struct<dst:bigint,weight:double>>)")
     record = cut(vertices.join(grouped.withColumnRenamed("src", "id"), "id", "left").withColumn("neighbours", F.coalesce("neighbours", empty)), "record")
-    del spark
     return load_graph([AdjacencySource(record, values=tuple(c for c in vertices.columns if c != "id"))])
 
 
@@ -40,11 +39,27 @@ def disk_messages(g: PropertyGraph, combine: str = "product") -> DataFrame:
     return out
 
 
+def disk_two_hop(g: PropertyGraph, combine: str = "product") -> DataFrame:
+    """The two-hop scores with every message written out in one piece before any is summed."""
+    from lockstride.operators.friends import COMBINE
+
+    e = g.edges.select("src", "dst", "weight")
+    to, lists = e.select("src", F.col("dst").alias("a"), F.col("weight").alias("wa")), e.select("src", F.col("dst").alias("b"), F.col("weight").alias("wb"))
+    sent = cut(to.join(lists, "src").where("a <> b").select("a", "b", COMBINE[combine](F.col("wa"), F.col("wb")).alias("s")), "messages")
+    return sent.groupBy("a", "b").agg(F.sum("s").alias("score"), F.count("*").alias("mutual"))
+
+
 def phase_branch(vectors: DataFrame, g: PropertyGraph, k: int, iters: int, cut_every: int) -> list[dict]:
-    """k-means with edge cut as one computation that branches on a phase: all messages share one nullable type."""
+    """k-means with edge cut as one computation that branches on a phase held by the driver.
+
+    All messages share one type whose fields are null in the other phase, the graph is
+    joined with it in every phase, and nothing of it can be used in another composition:
+    the form that stages, masters and a combiner per stage replace.
+    """
     vectors = vectors.persist()
-    dim = len(vectors.first()["v"])
-    cents, a, trace, t, phase = cut(km.initial(vectors, k, "first"), "c"), None, [], 0, "kmeans"
+    first = vectors.orderBy("id").limit(k)
+    cents = cut(first.select((F.row_number().over(W.orderBy("id")) - 1).alias("k"), F.col("v").alias("c")), "c")
+    a, trace, t, phase = None, [], 0, "kmeans"
     while True:
         if phase == "kmeans":
             if t == iters:
@@ -54,7 +69,8 @@ def phase_branch(vectors: DataFrame, g: PropertyGraph, k: int, iters: int, cut_e
                 continue
             a = cut(km.assign(vectors, cents), "a")
             trace.append({"step": t, "kind": "error", "value": a.agg(F.sum(F.sqrt("sq"))).first()[0]})
-            cents = cut(km.recenter(a, cents, dim), "c")
+            sums = a.groupBy(F.col("cluster").alias("k")).agg(F.count("*").alias("n"), km.summed("v", len(vectors.first()["v"])).alias("s"))
+            cents = cut(cents.join(sums, "k", "left").select("k", F.coalesce(F.transform("s", lambda x: x / F.col("n")), "c").alias("c")), "c")
             t += 1
         elif phase == "start_cut":
             # the union type carries fields that only the other phase would fill

@@ -7,7 +7,7 @@ from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
-from lockstride.functions.scratch import shared_dir
+from lockstride.functions.scratch import cut, shared_dir
 
 
 @contextmanager
@@ -22,10 +22,13 @@ def _no_broadcast(spark: SparkSession):
 
 
 def run_staged(spark: SparkSession, views: dict[str, DataFrame], stages: list[tuple[str, str]]) -> DataFrame:
-    """Each (name, SQL) is materialised under its name before the next starts; the last one's rows are returned."""
+    """Each (name, SQL) is materialised under its name before the next starts; the last one's rows are returned.
+
+    The input views are written to tables first, as a warehouse would hold them: no phase pays for building the graph again.
+    """
     root = f"{shared_dir(spark).rstrip('/')}/staged-{uuid.uuid4().hex}"
     for n, df in views.items():
-        df.createOrReplaceTempView(n)
+        (df if hasattr(df, "_scratch") else cut(df, n)).createOrReplaceTempView(n)
     out = None
     with _no_broadcast(spark):
         for k, (name, sql) in enumerate(stages):

@@ -14,21 +14,48 @@ class AggregatorTooLarge(ValueError):
 
 @dataclass(frozen=True)
 class Aggregator:
-    """A named commutative and associative aggregate over the state; scope 'persistent' merges with earlier steps."""
+    """A named commutative and associative aggregate over the state; scope 'persistent' merges with earlier steps.
+
+    With `after`, only steps of stages of these names evaluate it; others leave it as it was.
+    """
 
     name: str
     expr: Column
     scope: str = "step"
     merge: object = None
+    after: tuple[str, ...] | None = None
+
+
+@dataclass(frozen=True)
+class ShardedAggregator:
+    """Named values by key, held as a table that is hashed by its keys: the next step joins it, no node sees it whole.
+
+    `source(state, ctx)` gives the rows to aggregate where they are not the state itself;
+    `after` as in Aggregator.
+    """
+
+    name: str
+    keys: tuple[str, ...]
+    aggs: tuple[Column, ...]
+    source: object = None
+    after: tuple[str, ...] | None = None
+
+    def table(self, state: DataFrame, ctx) -> DataFrame:
+        return sharded(self.source(state, ctx) if self.source else state, list(self.keys), list(self.aggs))
+
+
+def due(aggregators, stage: str | None) -> list:
+    return [a for a in aggregators if stage is None or a.after is None or stage in a.after]
 
 
-def evaluate(state: DataFrame, aggregators, before: dict) -> dict:
+def evaluate(state: DataFrame, aggregators, before: dict, stage: str | None = None) -> dict:
     """One row to the driver, whatever the size of the graph."""
-    if not aggregators:
-        return {}
-    row = state.agg(*[a.expr.alias(a.name) for a in aggregators]).first()
-    out = {}
-    for a in aggregators:
+    now = due(aggregators, stage)
+    if not now:
+        return dict(before)
+    row = state.agg(*[a.expr.alias(a.name) for a in now]).first()
+    out = dict(before)
+    for a in now:
         old = before.get(a.name)
         out[a.name] = a.merge(old, row[a.name]) if a.scope == "persistent" and old is not None else row[a.name]
     return out

@@ -7,6 +7,7 @@ from functools import reduce
 from pyspark.sql import functions as F
 
 from lockstride.baselines import alternatives, staged_sql
+from lockstride.functions import ranking
 from lockstride.functions.hashing import portable_bucket, portable_bucket_sql, quantise, quantise_sql
 from lockstride.operators import friends, kmeans, label_propagation, layout, learning, pagerank, partitioning, relational
 from lockstride.sources import graph as G
@@ -79,7 +80,7 @@ def pagerank_async(s, d):
     return _rank(pagerank.pagerank(N.copurchase(s, d), 2, schedule="blocked_async", blocks=4))
 
 
-@query("pagerank_tolerance")
+@query("pagerank_tolerance", pagerank.oracle(N.COPURCHASE, 20, tol="1e-3"))
 def pagerank_tolerance(s, d):
     return _rank(pagerank.pagerank(N.copurchase(s, d), 20, tol=1e-3))
 
@@ -128,7 +129,8 @@ def _lang(s, d, **kw):
 
 for _name, _kw, _o in (("labelprop_brand", {"top_n": 3}, {"top_n": 3}), ("labelprop_untrimmed", {"top_n": None}, {"top_n": None}),
                        ("labelprop_clamped", {"top_n": 3, "clamp_seeds": True}, {"top_n": 3, "clamp": True}),
-                       ("labelprop_by_target", {"top_n": 3, "exchange": "by_target"}, {"top_n": 3})):
+                       ("labelprop_by_target", {"top_n": 3, "exchange": "by_target"}, {"top_n": 3}),
+                       ("labelprop_async", {"top_n": 3, "schedule": "blocked_async", "blocks": 3}, {"top_n": 3, "blocks": 3})):
     query(_name, label_propagation.oracle(N.COPURCHASE, _BRAND, 2, **_o))(lambda s, d, kw=_kw: _brand(s, d, **kw))
 
 
@@ -176,7 +178,7 @@ def fof_adjacent(s, d):
 
 @query("fof_adjacent_split", _ADJ)
 def fof_adjacent_split(s, d):
-    return _scores(friends.fof_score(N.copurchase(s, d), "adjacent", n_splits=4, memory=False))
+    return _scores(friends.fof_score(N.copurchase(s, d), "adjacent", n_splits=4))
 
 
 @query("fof_disk_messages", _ADJ)
@@ -201,6 +203,17 @@ def fof_split_profile(s, d):
     return splitting.split_profile(N.purchase(s, d).edges, 8)
 
 
+_PEAK = " UNION ALL ".join(f"SELECT {n} AS splits, CAST(max(m) AS BIGINT) AS peak FROM (SELECT sum(dg) AS m FROM e JOIN dg ON e.src = dg.src GROUP BY {portable_bucket_sql('e.dst', n)})" for n in (1, 2, 4, 8))
+
+
+@query("fof_split_peak", f"WITH {N.PURCHASE}, dg AS (SELECT src, count(*) AS dg FROM e GROUP BY src) {_PEAK}")
+def fof_split_peak(s, d):
+    """List entries delivered at once, by number of splits; bench/scaling.py measures the bytes."""
+    e = N.purchase(s, d).edges
+    per = [splitting.split_profile(e, n).agg(F.lit(n).alias("splits"), F.max("messages").alias("peak")) for n in (1, 2, 4, 8)]
+    return reduce(lambda a, b: a.unionByName(b), per)
+
+
 # k-means and edge cut ---------------------------------------------------------------------
 
 def _kmeans_sql(vectors: str, k: int, iters: int, dim: int, final: str, init: str = "SELECT CAST(row_number() OVER (ORDER BY id) - 1 AS INTEGER) AS k, v AS c FROM (SELECT * FROM x ORDER BY id LIMIT {k})", extra: str = "") -> str:
@@ -262,7 +275,7 @@ def kmeans_customer(s, d):
     return _centroids(kmeans.kmeans(v, 4, 3, "first").centroids)
 
 
-_KNN = f"knn AS (SELECT src, dst, sim FROM (SELECT p.id AS src, q.id AS dst, list_dot_product(p.v, q.v) AS sim, row_number() OVER (PARTITION BY p.id ORDER BY {quantise_sql('list_dot_product(p.v, q.v)')} DESC, q.id) AS rn FROM x p JOIN x q ON p.id <> q.id) WHERE rn <= 10)"
+_KNN = f"knn AS (SELECT src, dst, sim FROM (SELECT p.id AS src, q.id AS dst, list_cosine_similarity(p.v, q.v) AS sim, row_number() OVER (PARTITION BY p.id ORDER BY {quantise_sql('list_cosine_similarity(p.v, q.v)')} DESC, q.id) AS rn FROM x p JOIN x q ON p.id <> q.id) WHERE rn <= 10)"
 _H = portable_bucket_sql
 
 
@@ -321,7 +334,10 @@ def kmeans_phase_branch(s, d):
 
 # Partitioning, affinity -------------------------------------------------------------------
 
-def _balanced_sql(parts: int, iters: int, slack: str = "0.05e0") -> str:
+_ORDER = ranking.rank_order_sql("gain", "id")
+
+
+def _balanced_sql(parts: int, iters: int, slack: str = "0.05e0", final: str | None = None) -> str:
     c = [N.COPURCHASE, f"p0 AS (SELECT id, CAST({portable_bucket_sql('id', parts)} AS INTEGER) AS part FROM v)", "nn AS (SELECT count(*) AS n FROM v)"]
     for t in range(iters):
         c += [f"""pl{t} AS (SELECT e.src AS id, p.part, sum(e.weight) AS a FROM e JOIN p{t} p ON e.dst = p.id GROUP BY e.src, p.part)""",
@@ -329,13 +345,13 @@ def _balanced_sql(parts: int, iters: int, slack: str = "0.05e0") -> str:
   FROM pl{t} l JOIN p{t} o ON l.id = o.id GROUP BY l.id, o.part) WHERE best - now > 0 AND src <> dst)""",
               f"f{t} AS (SELECT src, dst, count(*) AS n FROM b{t} GROUP BY src, dst)",
               f"q{t} AS (SELECT x.src, x.dst, least(x.n, coalesce(y.n, 0)) AS swap FROM f{t} x LEFT JOIN f{t} y ON x.src = y.dst AND x.dst = y.src)",
-              f"m{t} AS (SELECT b.*, q.swap, row_number() OVER (PARTITION BY b.src, b.dst ORDER BY gain DESC, id) AS r FROM b{t} b JOIN q{t} q ON b.src = q.src AND b.dst = q.dst)",
+              f"m{t} AS (SELECT b.*, q.swap, row_number() OVER (PARTITION BY b.src, b.dst ORDER BY {_ORDER}) AS r FROM b{t} b JOIN q{t} q ON b.src = q.src AND b.dst = q.dst)",
               f"z{t} AS (SELECT part, count(*) AS size FROM p{t} GROUP BY part)",
-              f"""x{t} AS (SELECT m.id, m.dst, coalesce(zd.size, 0) + row_number() OVER (PARTITION BY m.dst ORDER BY gain DESC, id) AS into_, zs.size - row_number() OVER (PARTITION BY m.src ORDER BY gain DESC, id) AS outof
+              f"""x{t} AS (SELECT m.id, m.dst, coalesce(zd.size, 0) + row_number() OVER (PARTITION BY m.dst ORDER BY {_ORDER}) AS into_, zs.size - row_number() OVER (PARTITION BY m.src ORDER BY {_ORDER}) AS outof
   FROM m{t} m LEFT JOIN z{t} zd ON m.dst = zd.part JOIN z{t} zs ON m.src = zs.part WHERE r > swap)""",
               f"g{t} AS (SELECT id, dst FROM m{t} WHERE r <= swap UNION ALL SELECT id, dst FROM x{t}, nn WHERE into_ <= (1 + {slack}) * n / {parts} AND outof >= (1 - {slack}) * n / {parts})",
               f"p{t + 1} AS (SELECT p.id, coalesce(g.dst, p.part) AS part FROM p{t} p LEFT JOIN g{t} g ON p.id = g.id)"]
-    return "WITH " + ",\n".join(c) + f"\nSELECT id, part FROM p{iters}"
+    return "WITH " + ",\n".join(c) + "\n" + (final or f"SELECT id, part FROM p{iters}")
 
 
 @query("balanced_partition", _balanced_sql(4, 2))
@@ -343,6 +359,20 @@ def balanced_partition(s, d):
     return partitioning.balanced_partition(N.copurchase(s, d), 4, 2)
 
 
+_MESSAGES = " UNION ALL ".join(f"""SELECT '{name}' AS how, coalesce(sum(n) FILTER (WHERE p = q), 0) AS local, coalesce(sum(n) FILTER (WHERE p <> q), 0) AS remote, count(*) FILTER (WHERE p <> q) AS remote_combined
+FROM (SELECT x.part AS p, e.dst, any_value(y.part) AS q, count(*) AS n FROM e JOIN {t} x ON e.src = x.id JOIN {t} y ON e.dst = y.id GROUP BY x.part, e.dst)""" for name, t in (("hash", "p0"), ("balanced", "p2")))
+
+
+@query("partition_messages", _balanced_sql(4, 2, final=_MESSAGES))
+def partition_messages(s, d):
+    """Messages of a step under hashed and under balanced parts."""
+    g = N.copurchase(s, d)
+    g = G.PropertyGraph(g.vertices, g.edges.persist())
+    hashed = g.vertices.select("id", portable_bucket("id", 4).cast("int").alias("part"))
+    rows = [partitioning.messages_between(g, a).select(F.lit(n).alias("how"), "*") for n, a in (("hash", hashed), ("balanced", partitioning.balanced_partition(g, 4, 2)))]
+    return rows[0].unionByName(rows[1])
+
+
 def _affinity_sql(iters: int) -> str:
     c = [f"x AS ({_EMB})", _KNN,
          f"z0 AS (SELECT src AS i, dst AS k, {quantise_sql('sim - 1e0', '1e6')} AS s, 0e0 AS r, 0e0 AS a FROM knn UNION ALL SELECT id, id, -1.5e0, 0e0, 0e0 FROM x)"]

@@ -12,16 +12,62 @@ from lockstride.functions.hashing import fingerprint
 
 def executor_cpu_seconds(spark: SparkSession) -> float:
     """CPU time of all stages so far, from the status store (it works with the UI off)."""
+    return sum(s.executorCpuTime() for s in _stages(spark)) / 1e9
+
+
+def _stages(spark: SparkSession):
     store = spark.sparkContext._jsc.sc().statusStore()
     stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
-    return sum(stages.apply(i).executorCpuTime() for i in range(stages.size())) / 1e9
+    return [stages.apply(i) for i in range(stages.size())]
+
+
+def shuffle_bytes(spark: SparkSession) -> int:
+    """Bytes written to shuffles by all stages so far that the status store still holds."""
+    return sum(s.shuffleWriteBytes() for s in _stages(spark))
+
+
+def stored_bytes(spark: SparkSession) -> int:
+    """Bytes of all persisted frames in memory and on disk, to hold an estimate against."""
+    infos = spark.sparkContext._jsc.sc().getRDDStorageInfo()
+    return sum(i.memSize() + i.diskSize() for i in infos)
+
+
+def python_cpu_seconds() -> float:
+    """CPU time of the Python workers of this machine that descend from this process's JVM; 0 where /proc doesn't tell."""
+    import os
+
+    tick, parents, own = os.sysconf("SC_CLK_TCK"), {}, {}
+    try:
+        for pid in filter(str.isdigit, os.listdir("/proc")):
+            try:
+                with open(f"/proc/{pid}/stat") as f:
+                    head, rest = f.read().rsplit(")", 1)
+                x = rest.split()
+                parents[int(pid)] = int(x[1])
+                if "python" in head:
+                    own[int(pid)] = (int(x[11]) + int(x[12]) + int(x[13]) + int(x[14])) / tick
+            except (OSError, ValueError):
+                continue
+    except OSError:
+        return 0.0
+
+    def mine(p):
+        while p > 1:
+            p = parents.get(p, 0)
+            if p == os.getpid():
+                return True
+        return False
+
+    return sum(s for p, s in own.items() if mine(p))
 
 
 def measure(spark: SparkSession, action) -> dict:
-    """Elapsed and CPU seconds of one action."""
-    cpu, began = executor_cpu_seconds(spark), time.perf_counter()
+    """Elapsed seconds, CPU seconds of tasks and of Python workers, and shuffled bytes of one action."""
+    cpu, python, sent, began = executor_cpu_seconds(spark), python_cpu_seconds(), shuffle_bytes(spark), time.perf_counter()
     value = action()
-    return {"elapsed": time.perf_counter() - began, "cpu": executor_cpu_seconds(spark) - cpu, "value": value}
+    elapsed = time.perf_counter() - began
+    jvm, python = executor_cpu_seconds(spark) - cpu, max(0.0, python_cpu_seconds() - python)
+    return {"elapsed": elapsed, "cpu": jvm + python, "python_cpu": python, "shuffle_bytes": shuffle_bytes(spark) - sent, "value": value}
 
 
 def speedup(base: float, ours: float) -> float | None:

@@ -59,12 +59,12 @@ def _(s, d):
     return c.select("c_custkey").join(e.select("user_id").distinct(), F.col("c_custkey") == F.col("user_id"), "full").fillna(-1)
 
 
-_SOLD = "SELECT p_partkey FROM part WHERE p_partkey {} (SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R')"
+_SOLD = "SELECT p_partkey FROM part WHERE p_partkey {} (SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R' AND l_quantity > 45)"
 
 
 def _sold(s, d, how):
     p, li = _tables(s, d, "part", "lineitem")
-    return p.join(li.where("l_returnflag = 'R'"), F.col("p_partkey") == F.col("l_partkey"), how).select("p_partkey")
+    return p.join(li.where("l_returnflag = 'R' and l_quantity > 45"), F.col("p_partkey") == F.col("l_partkey"), how).select("p_partkey")
 
 
 query("join_semi", _SOLD.format("IN"))(lambda s, d: _sold(s, d, "left_semi"))
@@ -184,10 +184,10 @@ def _(s, d):
 
 
 def _flag(s, d, f):
-    return table(s, d, "lineitem").where(F.col("l_returnflag") == f).select("l_partkey")
+    return table(s, d, "lineitem").where((F.col("l_returnflag") == f) & (F.col("l_quantity") > 40)).select("l_partkey")
 
 
-_SET = "SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R' {} SELECT l_partkey FROM lineitem WHERE l_returnflag = 'A'"
+_SET = "SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R' AND l_quantity > 40 {} SELECT l_partkey FROM lineitem WHERE l_returnflag = 'A' AND l_quantity > 40"
 query("set_union", _SET.format("UNION"))(lambda s, d: _flag(s, d, "R").union(_flag(s, d, "A")).distinct())
 query("set_intersect", _SET.format("INTERSECT"))(lambda s, d: _flag(s, d, "R").intersect(_flag(s, d, "A")))
 query("set_except", _SET.format("EXCEPT"))(lambda s, d: _flag(s, d, "R").subtract(_flag(s, d, "A")))
@@ -300,9 +300,9 @@ query("stream_sliding", f"SELECT strftime(date_trunc('day', ts) - to_days(k), {_
 query("stream_session", f"""WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 c AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, strftime(min(ts), {_FMT}) AS start, count(*) AS n FROM c GROUP BY user_id, k""")(
     lambda s, d: _text(actions.replay(actions.sessions(_stream(s, d))), "user_id", "start", "n"))
-query("stream_dedup", "SELECT DISTINCT event_id, user_id FROM events")(lambda s, d: actions.replay(actions.deduplicated(_stream(s, d)), "append").select("event_id", "user_id"))
+query("stream_dedup", "SELECT DISTINCT event_id, user_id FROM events")(lambda s, d: actions.drained(actions.deduplicated(_stream(s, d))).select("event_id", "user_id"))
 query("stream_static_join", "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")(
-    lambda s, d: actions.replay(actions.enriched(_stream(s, d), table(s, d, "customer").select("c_custkey", "c_mktsegment")), "append").select("event_id", "c_mktsegment"))
+    lambda s, d: actions.drained(actions.enriched(_stream(s, d), table(s, d, "customer").select("c_custkey", "c_mktsegment"))).select("event_id", "c_mktsegment"))
 query("stream_distinct_actors", f"SELECT strftime(date_trunc('day', ts), {_FMT}) AS start, event_type, count(DISTINCT user_id) AS actors FROM events GROUP BY ALL")(
     lambda s, d: _text(_last(actions.replay(actions.distinct_actors_stream(_stream(s, d)), "update")), "start", "event_type", "actors"))
 query("stream_stateful", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")(

@@ -2,14 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lockstride.functions.hashing import portable_bucket
-from lockstride.functions.scratch import shared_dir
 
 from .stage import Stage
 
@@ -18,6 +14,10 @@ class NotSplittable(ValueError):
     pass
 
 
+def of_class(df: DataFrame, col: str, splits: int, s: int) -> DataFrame:
+    return df.where(portable_bucket(col, splits) == s)
+
+
 def choose_splits(total_bytes: float, budget_bytes: float) -> int:
     return max(1, -(-int(total_bytes) // max(1, int(budget_bytes))))
 
@@ -37,28 +37,10 @@ def check_splittable(stage: Stage | None, edges: DataFrame, max_message_bytes: i
         raise NotSplittable(f"one message of {most * bytes_per_id} bytes exceeds {max_message_bytes}")
 
 
-def run_split(part: Callable[[DataFrame], DataFrame], edges: DataFrame, n_splits: int, target: str = "dst", memory: bool = True) -> DataFrame:
-    """part(edges of one target class) for each class, put together.
-
-    The classes are disjoint in the target, so the union is the whole answer and only the
-    peak changes with n_splits. With memory=False each class is written before the next
-    begins, which bounds what is held at once to one class.
-    """
-    if n_splits == 1:
-        return part(edges)
-    outs = []
-    spark = edges.sparkSession
-    import uuid
-
-    path = f"{shared_dir(spark).rstrip('/')}/split-{uuid.uuid4().hex}"
-    for s in range(n_splits):
-        out = part(edges.where(portable_bucket(target, n_splits) == s))
-        if memory:
-            outs.append(out)
-        else:
-            out.write.parquet(f"{path}/s={s}")
-            outs.append(spark.read.schema(out.schema).parquet(f"{path}/s={s}"))
-    return reduce(DataFrame.unionAll, outs)
+def planned_splits(stage: Stage, edges: DataFrame, budget_bytes: int, bytes_per_id: int = 16) -> int:
+    """Splits that keep the lists delivered at once under a budget, after the preconditions have been checked."""
+    check_splittable(stage, edges, budget_bytes, bytes_per_id)
+    return choose_splits(wedge_bytes(edges, bytes_per_id), budget_bytes)
 
 
 def split_profile(edges: DataFrame, n_splits: int) -> DataFrame:

@@ -84,7 +84,7 @@ class AdjacencySource:
 
 def load_graph(edge_sources, vertex_sources=(), merge: str = "coalesce", implicit_vertices: bool = True, missing: str | None = None,
                parallel: str = "sum", partitions: int | None = None) -> PropertyGraph:
-    """Union of all sources; the edges move once, to the partition of their source vertex.
+    """Union of all sources. A job that keeps the edges moves them to their source itself; `partitions` moves them here.
 
     `merge` settles vertex rows of one id from several tables: 'coalesce' takes the first
     value that isn't null, 'last' the last source's, 'error' rejects them. Ends of edges
@@ -109,5 +109,7 @@ def load_graph(edge_sources, vertex_sources=(), merge: str = "coalesce", implici
         v = edges.select(F.col("src").alias("id")).union(edges.select(F.col("dst").alias("id"))).distinct()
     if vs and (implicit_vertices or missing):
         v, edges = resolve_missing(v, edges, missing or "create")
-    edges = edges.repartition(partitions, "src") if partitions else edges.repartition("src")
+    # merged parallel edges have moved already; `partitions` asks for a number of partitions of its own
+    if partitions:
+        edges = edges.repartition(partitions, "src")
     return PropertyGraph(v, edges)

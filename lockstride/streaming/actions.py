@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from lockstride.functions.scratch import remove, shared_dir
+
 SCHEMA = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
@@ -19,11 +21,22 @@ def read_actions(spark: SparkSession, path: str) -> DataFrame:
 def replay(stream: DataFrame, mode: str = "complete") -> DataFrame:
     """All that is there now, through a memory sink; for results of report size."""
     name = f"s{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    place = f"{shared_dir(stream.sparkSession).rstrip('/')}/{name}"
+    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", place).trigger(availableNow=True).start()
     q.awaitTermination()
+    remove(stream.sparkSession, place)
     return stream.sparkSession.table(name)
 
 
+def drained(stream: DataFrame) -> DataFrame:
+    """All that is there now, through a file sink in the shared folder: rows of any number, each written once."""
+    spark = stream.sparkSession
+    place = f"{shared_dir(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    q = stream.writeStream.format("parquet").outputMode("append").option("path", f"{place}/rows").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{place}/rows")
+
+
 def windowed(stream: DataFrame, size: str = "1 day", slide: str | None = None, lateness: str = "1 day") -> DataFrame:
     """(start, event_type, n) per tumbling or sliding window."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
@@ -43,7 +56,8 @@ def distinct_actors_stream(stream: DataFrame, size: str = "1 day", lateness: str
 
 
 def deduplicated(stream: DataFrame, lateness: str = "1 day") -> DataFrame:
-    return stream.withWatermark("ts", lateness).dropDuplicates(["event_id"])
+    """Each event once; an event's id is forgotten when the watermark has passed it, so the state keeps to the window of lateness."""
+    return stream.withWatermark("ts", lateness).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def enriched(stream: DataFrame, users: DataFrame) -> DataFrame:

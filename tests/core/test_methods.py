@@ -8,10 +8,14 @@ from pyspark.sql import functions as F
 from lockstride.baselines import alternatives, staged_sql
 from lockstride.operators import friends, kmeans, label_propagation, layout, learning, pagerank, partitioning, relational
 from lockstride.plans import aggregators, metrics, splitting
-from lockstride.plans.engine import Context, Engine, Every, FixedSteps, Hooks, run_with_retries, require_slots, resume, snapshot
+from lockstride.functions.hashing import quantise, quantise_sql
+from lockstride.functions.ranking import within_quota
+from lockstride.functions.scratch import cut
+from lockstride.plans.engine import Context, Engine, Every, FixedSteps, Hooks, Scripted, run_with_retries, require_slots, resume, snapshot
 from lockstride.plans.stage import ChainError, Stage, StageCall, validate_chain
 from lockstride.sources import graph as G
-from lockstride.sources.inputs import AdjacencySource, EdgeSource, VertexSource, load_graph
+from lockstride.sources import sinks
+from lockstride.sources.inputs import AdjacencySource, EdgeSource, VertexSource, load_graph, read_source
 
 T = [(1, 2, 1), (1, 3, 2), (2, 3, 3), (3, 4, 4)]
 
@@ -76,8 +80,8 @@ def test_friends_worked_for_every_split(toy):
     for combine, pairs in want.items():
         got = {(r["a"], r["b"]): r["score"] for r in friends.fof_score(toy, "adjacent", combine).collect()}
         assert got == {**pairs, **{(b, a): s for (a, b), s in pairs.items()}}
-    for n, memory in ((1, True), (3, True), (50, False)):
-        two = {(r["a"], r["b"]): r["score"] for r in friends.fof_score(toy, "two_hop", n_splits=n, exclude_adjacent=True, memory=memory).collect()}
+    for n in (1, 3, 7, "auto"):
+        two = {(r["a"], r["b"]): r["score"] for r in friends.fof_score(toy, "two_hop", n_splits=n, exclude_adjacent=True).collect()}
         assert two == {(1, 4): 8, (4, 1): 8, (2, 4): 12, (4, 2): 12}
     ids = {(r["a"], r["b"]): r["ids"] for r in friends.mutual_friends(toy, "ids", 2).collect()}
     assert ids[1, 2] == [3] and ids[3, 4] == [] and ids[3, 1] == [2] and len(ids) == 8
@@ -164,8 +168,8 @@ def test_hooks_snapshot_retries(spark, toy, tmp_path):
     assert seen == [7, 7, "end"] and res.agg == {"n": 4, "most": 4} and "Scan" in res.explain(1)
     assert res.trace[0]["fingerprint"] == res.trace[1]["fingerprint"]
     snapshot(res.state, e.ctx, str(tmp_path / "snap"))
-    state, step, agg = resume(spark, str(tmp_path / "snap"))
-    assert state.count() == 4 and step == 2 and agg["n"] == 4
+    back = resume(spark, str(tmp_path / "snap"))
+    assert back.state.count() == 4 and back.step == 2 and back.agg["n"] == 4 and back.notes["ran"] == ["keep", "keep"]
     tries = []
     assert run_with_retries(lambda: tries.append(1) or (1 / 0 if len(tries) < 4 else "ok")) == "ok"
     with pytest.raises(RuntimeError):
@@ -239,14 +243,223 @@ def test_distinct_actor_modes_agree(spark):
     assert metrics.relative_error(approx, relational.distinct_actors(log, "actor", "object", "action", "exact"), ["object", "action"], "actors") < 0.1
 
 
-def test_plans_have_no_needless_exchange(spark, toy):
-    edges = pagerank.normalised(toy.edges, True)
-    state = toy.vertices.withColumn("rank", F.lit(1.0))
-    step = edges.join(F.broadcast(state.withColumnRenamed("id", "src")), "src").groupBy("dst").agg(F.sum(F.col("rank") * F.col("w")).alias("x"))
-    text = step._jdf.queryExecution().executedPlan().toString()
-    assert "Python" not in text and text.count("Exchange hashpartitioning(src") == 1 and text.count("Exchange hashpartitioning(dst") == 1
+def test_plans_have_no_needless_exchange(toy):
+    """The plans the engine ran: edges stay where they are, messages move once, nothing leaves the JVM."""
+    g = G.PropertyGraph(cut(toy.vertices), cut(toy.edges))
+    res = pagerank.pagerank(g, 2, weighted=True, result=True, trace=True)
+    for step in (0, 1):
+        text = res.explain(step)
+        moved = [line for line in text.split("\n") if "Arguments: hashpartitioning" in line]
+        assert "InMemoryTableScan" in text and "Python" not in text and "CartesianProduct" not in text
+        assert sum("hashpartitioning(dst" in m for m in moved) <= 1 and sum("hashpartitioning(src" in m for m in moved) <= 2
 
 
 def test_staged_baseline_equals_engine(spark, toy):
     out = staged_sql.run_staged(spark, {"bl_v": toy.vertices, "bl_e": toy.edges}, staged_sql.pagerank_stages(2, True))
     near(ranks(out), ranks(pagerank.pagerank(toy, 2, weighted=True)))
+
+
+def test_large_values_keep_their_order(spark):
+    x = spark.createDataFrame([(v,) for v in (-3e30, -4e15, -1.5, 0.0, 1e-3, 2.5, 9.2e9, 9.3e9, 1e12, 2e12, 1e18, 3e30, float("inf"))], "x double")
+    got = [r[0] for r in x.select(quantise("x").alias("q")).collect()]
+    assert got == sorted(set(got)) and got[6] == pytest.approx(9.2e9) and got[-1] == float("inf") and got[0] == pytest.approx(-3e30, rel=1e-11)
+    v = spark.createDataFrame([(i, [float(p)]) for i, p in enumerate((0, 10_000, 50_000, 90_000, 91_000))], "id bigint, v array<double>")
+    start = spark.createDataFrame([(0, [0.0]), (1, [50_000.0]), (2, [90_000.0])], "k int, c array<double>")
+    for store in ("broadcast", "sharded"):
+        r = kmeans.kmeans(v, 3, 2, "given", centroid_store=store, given=start)
+        assert {x["id"]: x["cluster"] for x in r.assignment.collect()} == {0: 0, 1: 0, 2: 1, 3: 2, 4: 2}
+    g = G.toy_graph(spark, [(1, 2, 1e6), (1, 3, 1e6), (1, 4, 2e6)])
+    best = {(r["a"], r["b"]) for r in friends.fof_score(g, "two_hop", top_k=1).collect()}
+    assert (2, 4) in best and (3, 4) in best
+    seeds = spark.createDataFrame([(1, "X", 1e10), (1, "Y", 3e10)], "id bigint, label string, score double")
+    assert {r["label"] for r in label_propagation.label_propagation(G.toy_graph(spark, [(1, 2)]), seeds, 1, 1).collect()} == {"Y"}
+
+
+def test_quantise_and_its_sql_agree(spark):
+    import duckdb
+
+    values = [0.1, -7.25, 4.5e6, 1e13 / 3, -2e17 / 7, 5e22 / 3]
+    ours = [r[0] for r in spark.createDataFrame([(v,) for v in values], "x double").select(quantise("x").alias("q")).collect()]
+    theirs = [duckdb.sql(f"SELECT {quantise_sql(f'CAST({v!r} AS DOUBLE)')}").fetchall()[0][0] for v in values]
+    assert ours == theirs
+
+
+def test_nearest_neighbours(spark):
+    v = spark.createDataFrame([(0, [1.0, 0.0]), (1, [1.0, 0.1]), (2, [100.0, 100.0]), (3, [0.0, 0.0])], "id bigint, v array<double>")
+    one = lambda metric, **kw: {r["src"]: r["dst"] for r in kmeans.knn_graph(v, 1, metric, **kw).collect()}
+    assert one("cosine")[0] == 1 and one("dot")[0] == 2 and one("euclid")[2] == 1 and one("cosine")[3] == 0
+    with pytest.raises(ValueError):
+        kmeans.knn_graph(v, 1, "manhattan")
+    import numpy as np
+
+    r = np.random.default_rng(3)
+    x = r.normal(size=(150, 6))
+    df = spark.createDataFrame([(i, row.tolist()) for i, row in enumerate(x)], "id bigint, v array<double>")
+    n = x / np.linalg.norm(x, axis=1, keepdims=True)
+    s = n @ n.T - 9 * np.eye(len(x))
+    want = {(i, int(j)) for i in range(len(x)) for j in np.argsort(-s[i], kind="stable")[:4]}
+    for rows in (2048, 40):
+        assert {(q["src"], q["dst"]) for q in kmeans.knn_graph(df, 4, block_rows=rows).collect()} == want
+    near_all = {(q["src"], q["dst"]) for q in kmeans.knn_graph(df, 4, cells=10, probes=6).collect()}
+    assert len(near_all & want) >= 0.9 * len(want)
+
+
+def test_quota_takes_the_first_of_each_group(spark):
+    import math
+    import random
+
+    r = random.Random(2)
+    rows = [(i, r.randint(0, 2), r.choice([1.0, 1.0, 2.0, 3.7, 3.71, 100.0])) for i in range(600)]
+    quota = {0: 37, 1: 0, 2: 1000}
+    got = {x["id"] for x in within_quota(spark.createDataFrame(rows, "id bigint, g int, gain double"), ["g"], "gain", "id", spark.createDataFrame(list(quota.items()), "g int, q bigint")).collect()}
+    key = lambda x: (-math.floor(math.log2(x[2]) * 64 + 0.0137), x[0] % 2147483647 * 48271 % 2147483647 % (1 << 30), x[0])
+    assert got == {x[0] for g, q in quota.items() for x in sorted((y for y in rows if y[1] == g), key=key)[:q]}
+
+
+def test_messages_sent_in_one_step_reach_the_next(spark, toy):
+    """send() of a stage is what the next one gathers; the combiner is a matter of the call."""
+    seen = []
+
+    def gather(s, m, ctx):
+        seen.append(None if m is None else sorted(m.columns))
+        return s.select("id") if m is None else s.select("id").join(m.groupBy("dst").agg(F.sum("x").alias("x")).withColumnRenamed("dst", "id"), "id", "left")
+
+    out = Stage("out", gather, send=lambda e, s, ctx: e.select("dst", F.col("weight").alias("x")), combine=(F.sum("x").alias("x"),), out_msg="dst bigint, x double")
+    into = Stage("into", gather, in_msg="dst bigint, x double")
+    calls = [StageCall(out), StageCall(into)]
+    res = Engine(toy, count_messages=True).run(Scripted(lambda ctx: calls[ctx.step] if ctx.step < 2 else None), toy.vertices)
+    raw = [StageCall(out, {"combine": None}), StageCall(into)]
+    more = Engine(toy, count_messages=True).run(Scripted(lambda ctx: raw[ctx.step] if ctx.step < 2 else None), toy.vertices)
+    assert {r["id"]: r["x"] for r in res.state.collect()} == {r["id"]: r["x"] for r in more.state.collect()} == {1: 3, 2: 4, 3: 9, 4: 4}
+    assert res.trace[1]["messages"] == 4 and more.trace[1]["messages"] == 8 and more.trace[1]["message_bytes"] == 128 and seen[0] is None
+    wrong = [StageCall(out), StageCall(into, {"in_msg": "dst bigint, label string"})]
+    with pytest.raises(ChainError):
+        Engine(toy).run(Scripted(lambda ctx: wrong[ctx.step] if ctx.step < 2 else None), toy.vertices)
+
+
+def test_kmeans_runs_as_composed_stages(spark):
+    v = spark.createDataFrame([(i, [float(x)]) for i, x in enumerate((0, 1, 9, 10, 11))], "id bigint, v array<double>")
+    g = G.PropertyGraph(v.select("id"), G.toy_graph(spark, [(i, (i + 1) % 5) for i in range(5)], both=True).edges)
+    res = kmeans.run_stages(v, 2, 4, "friends", g=g, friends=1, trigger=Every(steps=2), trace=True)
+    assert [r["stage"] for r in res.trace] == ["seed", "add_to_centroids", "assign", "assign", "start_cut", "end_cut", "assign", "assign"]
+    a = {r["id"]: r["cluster"] for r in res.state.collect()}
+    want = sum(1.0 for i in range(5) for j in ((i + 1) % 5, (i - 1) % 5) if a[i] != a[j])
+    assert res.trace[-1]["agg_cut"] == want  # settled after two steps, so the cut is that of the end
+    per = kmeans.kmeans(v, 2, 3, "first", centroid_eval="per_distance")
+    assert sorted((x["k"], x["c"][0]) for x in per.centroids.collect()) == [(0, 0.5), (1, 10.0)]
+    assert [t["error"] for t in per.trace] == pytest.approx([27, 7.75, 3])
+
+
+def test_a_stopped_job_resumes_where_it_was(spark, tmp_path):
+    v = spark.createDataFrame([(i, [float(x)]) for i, x in enumerate((0, 1, 9, 10, 11, 30))], "id bigint, v array<double>")
+    whole = kmeans.run_stages(v, 3, 4, "first")
+    path = str(tmp_path / "snaps")
+    with pytest.raises(ZeroDivisionError):
+        stop = kmeans.worker_phases()
+        before = stop.pre_step
+
+        def fail(ctx):
+            if ctx.step == 3:
+                raise ZeroDivisionError
+            before(ctx)
+
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr(kmeans, "worker_phases", lambda per_distance=False: Hooks(pre_step=fail, post_step=stop.post_step, post_app=stop.post_app))
+            kmeans.run_stages(v, 3, 4, "first", snapshots=path)
+    start = resume(spark, path)
+    assert start.step == 3
+    rest = kmeans.run_stages(v, 3, 4, "first", start=start)
+    assert {tuple(r) for r in rest.state.select("id", "cluster").collect()} == {tuple(r) for r in whole.state.select("id", "cluster").collect()}
+    assert sorted(map(tuple, rest.tables["centroids"].select("k", F.element_at("c", 1)).collect())) == sorted(map(tuple, whole.tables["centroids"].select("k", F.element_at("c", 1)).collect()))
+    assert [r["step"] for r in rest.trace] == [3, 4]
+
+
+def test_steps_between_snapshots_stay_on_the_executors(toy):
+    want = ranks(pagerank.pagerank(toy, 5))
+    near(ranks(pagerank.pagerank(toy, 5, checkpoint_every=2)), want)
+    near(ranks(pagerank.pagerank(toy, 5, checkpoint_every=None)), want)
+
+
+def test_unknown_options_are_rejected(toy):
+    for kw in ({"dangling": "keep"}, {"halting": "never"}, {"schedule": "later"}, {"base": "N"}, {"schedule": "blocked_async", "tol": 0.1}, {"schedule": "blocked_async", "halting": "vote"}):
+        with pytest.raises(ValueError):
+            pagerank.pagerank(toy, 1, **kw)
+    r = ranks(pagerank.pagerank(G.toy_graph(toy.vertices.sparkSession, [(1, 2), (1, 3), (2, 3)]), 12, dangling="redistribute", schedule="blocked_async", blocks=2))
+    assert sum(r.values()) == pytest.approx(1, abs=0.05)
+
+
+def test_a_split_step_moves_less_at_once_and_reads_edges_once(spark):
+    e = [(i, j) for i in range(40) for j in range(40) if i != j and (i * j) % 3 == 0]
+    g = G.toy_graph(spark, e)
+    whole, parts = (friends.fof_score(g, "two_hop", n_splits=n, result=True) for n in (2, 8))
+    assert {tuple(r) for r in whole.state.collect()} == {tuple(r) for r in parts.state.collect()}
+    assert parts.trace[0]["splits"] == 8 and len(parts.trace[0]["bytes_by_split"]) == 8
+    assert parts.trace[0]["peak_bytes"] < 0.6 * whole.trace[0]["peak_bytes"]
+    with pytest.raises(splitting.NotSplittable):
+        splitting.planned_splits(Stage("s", None), g.edges, 1 << 20)
+
+
+def test_adjacent_scores_on_directed_graphs(spark):
+    import random
+
+    r = random.Random(5)
+    e = {(r.randint(0, 14), r.randint(0, 14)): float(r.randint(1, 5)) for _ in range(90)}
+    e = {k: w for k, w in e.items() if k[0] != k[1]}
+    g = G.toy_graph(spark, [(a, b, w) for (a, b), w in e.items()])
+    want = {}
+    for b, a in e:
+        for x in range(15):
+            if (a, x) in e and (b, x) in e:
+                s, n = want.get((a, b), (0.0, 0))
+                want[a, b] = (s + e[a, x] * e[b, x], n + 1)
+    for n in (1, 3):
+        got = {(q["a"], q["b"]): (q["score"], q["mutual"]) for q in friends.fof_score(g, "adjacent", n_splits=n).collect()}
+        assert got == want
+        mutual = {(q["a"], q["b"]): q["mutual"] for q in friends.mutual_friends(g, n_splits=n).collect()}
+        assert mutual == {(a, b): want.get((a, b), (0, 0))[1] for b, a in e}
+
+
+def test_balanced_partition_saves_messages(spark):
+    e = [(i, j) for b in range(4) for i in range(b * 10, b * 10 + 10) for j in range(b * 10, b * 10 + 10) if i != j]
+    g = G.toy_graph(spark, e)
+    p = partitioning.balanced_partition(g, 4, 3, slack=0.2)
+    hashed = g.vertices.select("id", partitioning.portable_bucket("id", 4).alias("part"))
+    far = [partitioning.messages_between(g, a).first()["remote"] for a in (hashed, p)]
+    assert far[1] < far[0]
+    near(ranks(pagerank.pagerank(partitioning.partition(g, "assigned", 4, p), 2)), ranks(pagerank.pagerank(g, 2)))
+    for how in ("hash", "range"):
+        assert partitioning.partition(g, how, 3).edges.rdd.getNumPartitions() == 3
+
+
+def test_alternating_least_squares_fits(spark):
+    ratings = spark.createDataFrame([(u, i, float((1 + u % 3) * (1 + i % 2))) for u in range(8) for i in range(6)], "user bigint, item bigint, rating double")
+    f, _ = learning.factorize(ratings, 2, 8, reg=0.001, solver="als")
+    side = {s: {} for s in ("user", "item")}
+    for r in f.collect():
+        side[r["side"]].setdefault(r["id"], {})[r["f"]] = r["x"]
+    err = [sum(side["user"][u][k] * side["item"][i][k] for k in range(2)) - (1 + u % 3) * (1 + i % 2) for u in range(8) for i in range(6)]
+    assert max(map(abs, err)) < 0.2
+
+
+def test_sources_and_sinks(spark, toy, tmp_path):
+    path = str(tmp_path / "e")
+    sinks.save(toy.edges, path)
+    assert read_source(spark, path).count() == 8
+    toy.edges.createOrReplaceTempView("toy_edges")
+    g = load_graph([EdgeSource.from_sql(spark, "SELECT src, dst, weight FROM toy_edges WHERE weight > 1", weight="weight")], [VertexSource.from_sql(spark, "SELECT DISTINCT src AS id FROM toy_edges")], partitions=3)
+    assert g.edges.count() == 6 and g.vertices.count() == 4 and g.edges.rdd.getNumPartitions() == 3
+    sinks.save(toy.edges, str(tmp_path / "p"), partition_by="src")
+    assert {tuple(r) for r in read_source(spark, str(tmp_path / "p")).select("src", "dst", "weight").collect()} == {tuple(r) for r in toy.edges.collect()}
+    scores = spark.createDataFrame([(1, "x", 0.5, 1), (1, "y", 0.25, 2)], "id bigint, label string, score double, rank int")
+    m = sinks.label_maps(scores).first()
+    assert m["labels"] == {"x": 0.5, "y": 0.25} and m["confidence"] == 0.5
+
+
+def test_repeated_runs_and_stored_bytes(spark, toy):
+    assert metrics.repeatable(lambda: pagerank.pagerank(toy, 2))
+    df = spark.range(20_000).select("id", F.col("id").alias("dst")).persist()
+    df.count()
+    stored = metrics.stored_bytes(spark)
+    df.unpersist()
+    assert 0 < stored < metrics.estimate_memory(20_000, 16, "object")
+    assert set(metrics.measure(spark, lambda: toy.edges.count())) == {"elapsed", "cpu", "python_cpu", "shuffle_bytes", "value"}
