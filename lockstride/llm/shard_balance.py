@@ -6,12 +6,15 @@ Hubs stay hubs, so a line of very many documents costs one row per document and
 histogram. Documents start dealt out evenly by hash. In each round a document looks for
 the shard to which its links pull most; between two shards as many documents may move
 one way as the other, those of greatest gain first, and whatever room is left under
-(1 + slack) * N / shards is given to the remaining movers in order of gain. No shard
+(1 + slack) * N / shards is given to the remaining movers in order of gain. Gains are
+compared in bins of a 64th of an octave, ties broken by a hash of the id: counts by bin tell
+how far a quota reaches, so no flow between two shards is ever sorted in one task. No shard
 ever leaves its quota. Rounds end when the cut stops falling.
 
 Null and empty texts, and lines that no other document has, make no links; such documents
-stay where they were dealt. Rows with a null id get no shard. Ties go to the lower shard
-and the lower id. Ids must be unique.
+stay where they were dealt. Rows with a null id get no shard. Of shards that pull alike the
+lower one is taken. Rows that repeat an id are one document, which holds the lines of all
+of them and counts once; each row of the input gives one row.
 """
 
 from __future__ import annotations
@@ -20,8 +23,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from lockstride.functions.ranking import within_quota
+
 from .line_dedup import line_rows
-from .support import staged
+from .support import discard, staged
 
 SHARDS = 8
 ROUNDS = 6
@@ -68,10 +73,13 @@ def _movers(link: DataFrame, parts: DataFrame, shards: int) -> DataFrame:
     return pull.select("doc", F.col("part").alias("src"), (-best["p"]).alias("dst"), (best["a"] - own).alias("gain")).where("gain > 0 and src <> dst")
 
 
+def tie(doc):
+    return F.pmod(F.xxhash64(doc), F.lit(1 << 40))
+
+
 def one_round(link: DataFrame, parts: DataFrame, shards: int, capacity: int) -> DataFrame:
     """New (doc, part) after the moves that the quotas allow."""
     m = staged(_movers(link, parts, shards), "movers")
-    m = m.withColumn("r", F.row_number().over(W.partitionBy("src", "dst").orderBy(F.col("gain").desc(), "doc")))
     flow = {(r["src"], r["dst"]): r["n"] for r in m.groupBy("src", "dst").agg(F.count("*").alias("n")).collect()}  # shards**2 rows
     size = {r["part"]: r["n"] for r in parts.groupBy("part").agg(F.count("*").alias("n")).collect()}
     # equal numbers go both ways; then each shard's room is dealt out by the waiting flows
@@ -86,8 +94,8 @@ def one_round(link: DataFrame, parts: DataFrame, shards: int, capacity: int) ->
     rows = [(a, b, q) for (a, b), q in quota.items() if q > 0]
     if not rows:
         return parts
-    q = F.broadcast(parts.sparkSession.createDataFrame(rows, "src int, dst int, q long"))
-    go = m.join(q, ["src", "dst"]).where("r <= q").select("doc", "dst")
+    q = parts.sparkSession.createDataFrame(rows, "src int, dst int, q long")
+    go = within_quota(m.withColumn("h", tie(F.col("doc"))), ["src", "dst"], "gain", "h", q).select("doc", "dst")
     return parts.join(go, "doc", "left").select("doc", F.coalesce("dst", "part").alias("part"))
 
 
@@ -95,7 +103,7 @@ def shard_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                     least_words: int = LEAST_WORDS) -> DataFrame:
     """(id, shard, first_shard) of every row."""
     link = staged(links(docs, id_col, text_col, least_words), "links")
-    start = staged(deal(docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("doc")), shards), "parts")
+    start = staged(deal(docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("doc")).distinct(), shards), "parts")
     capacity = int((1 + slack) * start.count() / shards) + 1
     parts, cut = start, cut_weight(link, start)
     for _ in range(rounds):
@@ -103,6 +111,8 @@ def shard_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         now = cut_weight(link, nxt)
         if now >= cut:
             break
+        if parts is not start:
+            discard(parts)
         parts, cut = nxt, now
     out = parts.join(start.withColumnRenamed("part", "first"), "doc").select(F.col("doc").alias("__doc"), "part", "first")
     return docs.select(id_col).join(out, F.col(id_col) == F.col("__doc"), "left").select(id_col, F.col("part").alias("shard"), F.col("first").alias("first_shard"))
