@@ -97,12 +97,11 @@ class Lines:
         with np.errstate(over="ignore"):
             prefix = prefix_sums(cp + np.uint64(1), power[:len(cp)])
             self.h = mix64((prefix[b] - prefix[a]) * inverse[a])
-        line = np.searchsorted(ends, a)
-        self.count = np.bincount(line, minlength=len(self.text))
-        self.begin = np.cumsum(self.count) - self.count
+        upto = np.concatenate([[0], np.searchsorted(a, ends), [len(a)]])[:len(self.text) + 1]
+        self.begin, self.count = upto[:-1], np.diff(upto)
         chars = np.concatenate([[0], np.cumsum(b - a)])
         self.length = chars[self.begin + self.count] - chars[self.begin] + np.maximum(self.count - 1, 0)
-        self.rank = np.arange(len(a)) - self.begin[line]
+        self.rank = np.arange(len(a)) - np.repeat(self.begin, self.count)
         self.cp, self.ends = cp, ends
 
     def letters(self, half: int) -> np.ndarray:

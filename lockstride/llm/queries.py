@@ -1,9 +1,7 @@
-"""Queries of the ten operators and of the pipeline over their whole tables, and SQL where SQL can say the same."""
+"""Queries of the ten operators over their whole tables, and SQL where SQL can say the same; the pipeline is in corpus_pipeline."""
 
 from __future__ import annotations
 
-import corpus_pipeline
-
 from . import bpe, decontaminate, fertility, line_dedup, near_dup, shard_balance, token_store, tool_chat, toxicity, url_templates
 
 
@@ -54,18 +52,12 @@ def op10_decontaminate(spark, sf_dir):
     return decontaminate.find_leaks(documents(spark, sf_dir), benchmark(spark, sf_dir))
 
 
-def pipeline(spark, sf_dir):
-    return corpus_pipeline.run(spark, sf_dir)
-
-
 QUERIES = {f.__name__: f for f in (
     op1_token_store, op2_byte_bpe, op3_simhash_near_dup, op4_url_templates, op5_tool_chat, op6_shard_balance, op7_toxicity,
-    op8_fertility, op9_fuzzy_lines, op10_decontaminate, pipeline)}
+    op8_fertility, op9_fuzzy_lines, op10_decontaminate)}
 
 ORACLES = {
     "op4_url_templates": url_templates.ORACLE,
     "op5_tool_chat": tool_chat.ORACLE,
     "op10_decontaminate": decontaminate.ORACLE,
 }
-if corpus_pipeline.ORACLE_SQL:
-    ORACLES["pipeline"] = corpus_pipeline.ORACLE_SQL

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import time
 import uuid
 
 import numpy as np
@@ -61,9 +62,11 @@ def components(edges: DataFrame, max_rounds: int = 200) -> DataFrame:
 
 
 def free_shuffles(spark: SparkSession) -> None:
-    """Lets the driver notice which shuffles nothing refers to any more; their files then go."""
+    """Lets the driver notice which shuffles nothing refers to any more; their files then go. A plan that has just run is let go by the second collection only."""
     gc.collect()
-    spark._jvm.System.gc()
+    for _ in range(2):
+        spark._jvm.System.gc()
+        time.sleep(0.4)
 
 
 def fresh(df: DataFrame, name: str) -> str:
