@@ -359,7 +359,7 @@ def balanced_partition(s, d):
     return partitioning.balanced_partition(N.copurchase(s, d), 4, 2)
 
 
-_MESSAGES = " UNION ALL ".join(f"""SELECT '{name}' AS how, coalesce(sum(n) FILTER (WHERE p = q), 0) AS local, coalesce(sum(n) FILTER (WHERE p <> q), 0) AS remote, count(*) FILTER (WHERE p <> q) AS remote_combined
+_MESSAGES = " UNION ALL ".join(f"""SELECT '{name}' AS how, CAST(coalesce(sum(n) FILTER (WHERE p = q), 0) AS BIGINT) AS local, CAST(coalesce(sum(n) FILTER (WHERE p <> q), 0) AS BIGINT) AS remote, count(*) FILTER (WHERE p <> q) AS remote_combined
 FROM (SELECT x.part AS p, e.dst, any_value(y.part) AS q, count(*) AS n FROM e JOIN {t} x ON e.src = x.id JOIN {t} y ON e.dst = y.id GROUP BY x.part, e.dst)""" for name, t in (("hash", "p0"), ("balanced", "p2")))
 
 
@@ -608,6 +608,3 @@ def boosted_logistic(s, d):
 @query("logistic_gd", _logit_sql(2, "w.weight + 10e0 * (g.g / (SELECT count(DISTINCT sample) FROM d))"))
 def logistic_gd(s, d):
     return learning.logistic_gd(*_samples(s, d), 2, lr=10.0)[0].select("feature", quantise("weight", 1e6).alias("weight"))
-
-
-del reduce
