@@ -46,6 +46,9 @@ LENGTH_BITS = 23
 # letters are counted in so many classes, half of them packed into each of two numbers, in so many bits each
 LETTER_CLASSES, LETTER_BITS = 24, 5
 VERIFY_BYTES = 20_000_000
+# blocks packed at once by a task, blocks a bucket should hold, blocks a line has on average
+PACK_ROWS, BUCKET_ROWS, BLOCKS_A_LINE = 1_500_000, 250_000, 12
+LEAST_BUCKETS = 256
 _EXACT_T = 40
 
 
@@ -210,11 +213,15 @@ class Seen:
         return fresh_ones & ((self.at[slot] == i) | (self.key[slot] != key))
 
 
-def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED) -> DataFrame:
-    """(key, k0): the blocks of every line that can have a near-equal partner; a task leaves out most repeats of a line."""
+def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float = MISSED, buckets: int = LEAST_BUCKETS) -> DataFrame:
+    """(bucket, keys, lines): the blocks of every line that can have a near-equal partner; a task leaves out most repeats of a line.
+
+    A row holds the keys of one range of hashes and, beside each, the k0 of its line, both as
+    packed numbers in the order of the keys, so the shuffle moves few rows of many blocks.
+    """
 
     def run(batches):
-        seen = Seen()
+        seen, held, size = Seen(), [], 0
         for batch in batches:
             for _, _, texts in text_batches(batch, most=PIECE_CHARS):
                 x = Lines(texts)
@@ -222,18 +229,33 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, simila
                 once = np.flatnonzero(x.count >= least_words)
                 once = once[seen.new(k0[once])]
                 line, key = block_keys(x.h, x.rank, x.begin[once], x.count[once], x.length[once], similarity, missed)
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(k0[once][line])], names=["key", "k0"])
-
-    return _present(docs, id_col, text_col).mapInArrow(run, "key long, k0 long")
+                held.append((key, k0[once][line]))
+                size += len(key)
+                if size > PACK_ROWS:
+                    yield packed(held)
+                    held, size = [], 0
+        if size:
+            yield packed(held)
+
+    def packed(parts):
+        key, k0 = (np.concatenate(c) for c in zip(*parts))
+        order = np.argsort(key)
+        key, k0 = key[order], k0[order]
+        bucket = ((key >> LENGTH_BITS).astype(np.uint64) * np.uint64(buckets) >> np.uint64(40)).astype(np.int32)
+        edge = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]])).astype(np.int32)
+        cell = [pa.Array.from_buffers(pa.binary(), len(edge) - 1, [None, pa.py_buffer(edge * np.int32(8)), pa.py_buffer(c)]) for c in (key, k0)]
+        return pa.RecordBatch.from_arrays([pa.array(bucket[edge[:-1]]), *cell], names=["bucket", "keys", "lines"])
+
+    return _present(docs, id_col, text_col).mapInArrow(run, "bucket int, keys binary, lines binary")
 
 
 def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): lines of the blocks (key, k0) that share one, with lengths in bounds.
+    """(a, b): lines of the packed blocks that share one, with lengths in bounds.
 
-    Rows of one block are brought together and sorted by length, so each line meets
-    only lines of a length within reach; the pairs are made on arrays.
+    Blocks of one bucket are brought together and sorted by hash and length, so each line meets
+    only lines of its block and of a length within reach; the pairs are made on arrays.
     """
-    rows = rows.repartition(F.shiftright("key", LENGTH_BITS)).sortWithinPartitions("key")
+    rows = rows.repartition("bucket").sortWithinPartitions("bucket")
 
     def pairs(key, k0):
         n, length = len(key), key & (1 << LENGTH_BITS) - 1
@@ -254,20 +276,21 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
             lo = hi
 
     def run(batches):
-        held = None
+        held, own = [], None
         for batch in batches:
-            cols = [batch.column(i).to_numpy() for i in range(2)]
-            if held is not None:
-                cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
-            stop = int(np.searchsorted(cols[0], cols[0][-1] >> LENGTH_BITS << LENGTH_BITS, side="left")) if len(cols[0]) else 0
-            if stop:
-                yield from out(*[c[:stop] for c in cols])
-            held = [c[stop:] for c in cols]
-        if held is not None and len(held[0]):
-            yield from out(*held)
-
-    def out(key, k0):
-        for a, b in pairs(key, k0):
+            for bucket, keys, lines in zip(*(batch.column(i).to_pylist() for i in range(3))):
+                if bucket != own and held:
+                    yield from out(held)
+                    held = []
+                own = bucket
+                held.append((keys, lines))
+        if held:
+            yield from out(held)
+
+    def out(parts):
+        key, k0 = (np.frombuffer(b"".join(c), dtype=np.int64) for c in zip(*parts))
+        order = np.argsort(key, kind="stable")
+        for a, b in pairs(key[order], k0[order]):
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
@@ -387,7 +410,9 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
 def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float) -> DataFrame:
     """(id, root) of the classes that have a near-equal one."""
     spark = docs.sparkSession
-    raw = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed), similarity), "pairs")
+    # the buckets grow in number with the lines, not in size
+    buckets = max(LEAST_BUCKETS, min(1 << 22, classes.count() * BLOCKS_A_LINE // BUCKET_ROWS))
+    raw = staged(candidates(blocks(docs, id_col, text_col, least_words, similarity, missed, buckets), similarity), "pairs")
     free_shuffles(spark)
     spot = classes.select("k0", "at.doc", "at.line")
     # merge joins at every size: no side that grows with the input is broadcast while it happens to be small
