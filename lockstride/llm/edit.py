@@ -103,10 +103,14 @@ def _bit_band(flat, a, n, b, m, most: np.ndarray, words: int, bits: int) -> np.n
         s = e & vp
         s += vp
         if words > 1:
-            carry = s < vp
-            for w in range(1, words):
-                s[w] += carry[w - 1]
-                carry[w] |= s[w] < carry[w - 1]
+            # carries go up one word; a word that was all ones, which is rare, passes its own on
+            carry = (s < vp)[:-1].astype(kind)
+            s[1:] += carry
+            more = (s[1:] < carry)[:-1]
+            while more.any():
+                carry = np.concatenate([np.zeros((1, more.shape[1]), dtype=kind), more.astype(kind)])
+                s[1:] += carry
+                more = (s[1:] < carry)[:-1]
         s ^= vp
         s |= e
         s |= vn
