@@ -698,3 +698,91 @@ def test_pipeline_stages_decide_and_keep_columns(spark, tmp_path):
     tokens = {x["doc_id"]: x for x in docs.collect()}
     assert tokens[n]["token_ids"] == reference_tokens([clean[0]])[0] and all(x["round_trip"] for x in tokens.values())
     assert corpus_pipeline.run(spark, str(d)).count() == len(final)
+
+
+# further cases --------------------------------------------------------------------------------
+
+def test_items_of_any_id_and_several_passes(spark):
+    r = random.Random(44)
+    items = [sentence(r, 12) for _ in range(6)] + ["one two three four five"]
+    docs = table(spark, [f"{sentence(r, 9)} {t.upper()} {sentence(r, 9)}" for t in items] + [sentence(r, 40), None, ""], extra=True)
+    names = ["a", "b", None, "d", "e", "e", "short"]  # two rows are one item
+    bench = spark.createDataFrame(list(zip(names, items)) + [("f", None), ("g", "too short")], "item_id string, text string").withColumn("doc_id", F.lit(1))
+    want = {(i, n) for i, n in enumerate(names)}
+    for most in (1 << 20, 200):
+        got = decontaminate.find_leaks(docs, bench, pattern_bytes=most).collect()
+        assert {(x["doc_id"], x["item_id"]) for x in got} == want
+        of = {x["item_id"]: x["windows"] for x in got}
+        assert of["a"] == 5 and of["e"] == 10 and of["short"] == 1 and all(x["windows_found"] == 5 for x in got if x["item_id"] not in ("short",))
+    dates = bench.where("item_id = 'a'").withColumn("item_id", F.to_date(F.lit("2024-01-02")))
+    assert str(decontaminate.find_leaks(docs, dates).first()["item_id"]) == "2024-01-02"
+
+
+def test_bands_equal_brute_force(spark):
+    """Quartiles, widths and the fall-back from class to language to all, from the measures themselves."""
+    import math
+
+    r = random.Random(45)
+    rows = []
+    for i in range(190):
+        lang, n = ("en", 60) if i < 60 else ("en", 300) if i < 90 else ("de", 60) if i < 150 else ("fr", 60)
+        text = sentence(r, n) if i % 19 else "".join(r.choice("\u1234\u4321xq#") for _ in range(4 * n))
+        rows.append((i, text, lang if i % 31 else None, "s", len(text)))
+    docs = spark.createDataFrame(rows, DOCS)
+    m = {x["doc_id"]: x for x in fertility.measure(docs).collect()}
+    got = {x["doc_id"]: set(x["failed"]) for x in fertility.fertility(docs).collect()}
+    judged = [x for x in m.values() if x["tokens"] is not None and x["tokens"] >= fertility.LEAST_TOKENS]
+
+    def band(group, name):
+        if len(group) < fertility.LEAST_DOCS:
+            return None
+        v = sorted(x[name] for x in group)
+        q = [v[max(math.ceil(p * len(v)), 1) - 1] for p in (0.25, 0.5, 0.75)]
+        w = max(q[2] - q[0], abs(q[1]) * fertility.LEAST_WIDTH, 0.01)
+        return q[0] - fertility.REACH * w, q[2] + fertility.REACH * w
+
+    size = lambda x: math.floor(math.log2(x["tokens"]))
+    for i, x in m.items():
+        want = set()
+        if x in judged:
+            lang = [y for y in judged if (y["lang"] or "") == (x["lang"] or "")]
+            for name in fertility.MEASURES:
+                lo, hi = band([y for y in lang if size(y) == size(x)], name) or band(lang, name) or band(judged, name)
+                if not lo <= x[name] <= hi:
+                    want.add(name)
+        assert got[i] == want
+    assert any(got.values()) and not all(got.values())
+
+
+def test_scores_equal_brute_force(spark):
+    """Lexicon weights, plain and restored occurrences and the threshold, recomputed one document at a time."""
+    import math
+    import re
+
+    texts, labels, hidden, clean = toxic_corpus()
+    docs = table(spark, texts + hidden + clean)
+    lab = spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int")
+    lexicon, threshold = toxicity.fit_lexicon(docs, lab)
+    tox = sum(y for _, _, y in labels)
+    seen = {}
+    for (i, _, y), text in zip(labels, texts):
+        for w in set(re.findall(r"[^\W_]+", text.lower())):
+            seen.setdefault(w, [0, 0])[y] += 1
+    n = len(labels)
+    want = {w: math.log((b + 0.5) / (tox + 1)) - math.log((a + 0.5) / (n - tox + 1)) for w, (a, b) in seen.items()
+            if (b + toxicity.PRIOR * tox / n) / (a + b + toxicity.PRIOR) >= toxicity.PURITY}
+    assert set(lexicon) == set(want) and all(lexicon[w] == pytest.approx(want[w]) for w in want)
+    dec = toxicity.Decoder(toxicity.trigram_costs(toxicity.trigram_counts(docs)))
+    terms, spell = frozenset(lexicon), toxicity.Spellings(frozenset(lexicon))
+    for x in toxicity.toxicity(docs, lab).collect():
+        low = (texts + hidden + clean)[x["doc_id"]].lower()
+        # the whole text with every suspect span written anew
+        out, at = [], 0
+        for a, b in toxicity.joined_spans([*toxicity.spans(low), *spell.spans(low)]):
+            plain = [w for w in re.findall(r"[^\W_]+", low[a:b]) if w in terms]
+            new = [w for w in re.findall(r"[^\W_]+", dec.decode(low[a:b])) if w in terms]
+            out.append(max(sum(lexicon[w] for w in set(new) | set(plain) for _ in range(max(new.count(w), plain.count(w)))), 0.0))
+            out.append(sum(lexicon[w] for w in re.findall(r"[^\W_]+", low[at:a]) if w in terms))
+            at = b
+        out.append(sum(lexicon[w] for w in re.findall(r"[^\W_]+", low[at:]) if w in terms))
+        assert x["score"] == pytest.approx(sum(out), abs=1e-5) and x["toxic"] == (x["score"] >= threshold)
