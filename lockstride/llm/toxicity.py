@@ -56,6 +56,7 @@ SPACED = re.compile(rf"(?<![^\W_])(?:[^\W_]|[{_SIGNS}])(?:[ .\-_*·]{{1,3}}(?:[^
 GAP_OUT = re.compile(r"\s")
 # pieces of words, what may stand between two of them, and one letter for all that look like it
 PIECE = re.compile(r"(?:[^\W_]|[@$€])+")
+PIECE_PLAIN = re.compile(r"[\w@$€]+")  # the same where there is no underscore
 GAP = re.compile(r"[ .\-_*·]{1,3}")
 REPEATED = re.compile(r"(.)\1+")
 ONE_LETTER = str.maketrans({**{c: x[0] for c, x in LOOK_ALIKE.items() if c != "*"}, "l": "i", "£": "i"})
@@ -189,40 +190,72 @@ def spans(low: str):
         yield a, a + len(t.strip(TRIM))
 
 
+class _Kept(dict):
+    """What `make` gives for a key, remembered for so many keys."""
+
+    def __init__(self, make, most: int = 500_000):
+        super().__init__()
+        self.make, self.most = make, most
+
+    def __missing__(self, key):
+        value = self.make(key)
+        if len(self) < self.most:
+            self[key] = value
+        return value
+
+
 class Spellings:
     """Finds runs of pieces that spell a term with letters repeated, look-alikes, or separators between pieces."""
 
     def __init__(self, terms: frozenset):
-        self.terms, self.memory = terms, {}
+        self.terms = terms
         self.whole = {self.squeezed(t) for t in terms}
         self.heads = {w[:k] for w in self.whole for k in range(1, len(w))}
+        self.key = _Kept(self.squeezed)
+        self.start = _Kept(self._start)
 
     @staticmethod
     def squeezed(word: str) -> str:
         return REPEATED.sub(r"\1", word.translate(ONE_LETTER))
 
-    def _known(self, word: str) -> str:
-        s = self.memory.get(word)
-        if s is None:
-            s = self.squeezed(word)
-            if len(self.memory) < 500_000:
-                self.memory[word] = s
-        return s
-
-    def spans(self, low: str):
-        pieces = PIECE.findall(low)
-        if not any(self._known(w) in self.heads or self._known(w) in self.whole and w not in self.terms for w in set(pieces)):
+    def _start(self, word: str):
+        """The squeezed word if a term can begin with it or be it in other letters, else None."""
+        s = self.key[word]
+        return s if s in self.heads or s in self.whole and word not in self.terms else None
+
+    def spans(self, low: str, words: list[str] | None = None):
+        """(from, to) in a lower-cased text; `words` are its words by WORD, where they are at hand."""
+        piece = PIECE if "_" in low else PIECE_PLAIN
+        if words is None or "@" in low or "$" in low or "€" in low:
+            words = piece.findall(low)
+        starts, gaps = list(map(self.start.__getitem__, words)), None
+        if not any(starts):
             return
-        at = [m.span() for m in PIECE.finditer(low)]
-        for i, w in enumerate(pieces):
-            s, j = self._known(w), i
-            if s in self.whole and w not in self.terms:
-                yield at[i]
-            while s in self.heads and j + 1 < len(at) and GAP.fullmatch(low, at[j][1], at[j + 1][0]):
+        heads, whole, key = self.heads, self.whole, self.key
+
+        def begin(i):
+            return sum(map(len, gaps[:i + 1])) + sum(map(len, words[:i]))
+
+        for i, s in enumerate(starts):
+            if s is None:
+                continue
+            j = i
+            if s in whole and words[i] not in self.terms:
+                gaps = gaps or piece.split(low)
+                yield begin(i), begin(i) + len(words[i])
+            checked = i
+            while s in heads and j + 1 < len(words):
+                # both are squeezed, so only the letters that meet can be one
                 j += 1
-                s = self.squeezed(s + self._known(pieces[j]))
-                if s in self.whole:
-                    yield at[i][0], at[j][1]
+                k = key[words[j]]
+                s += k[1:] if k[:1] == s[-1] else k
+                if s in whole:
+                    # only now what stands between the pieces matters
+                    gaps = gaps or piece.split(low)
+                    if not all(GAP.fullmatch(g) for g in gaps[checked + 1:j + 1]):
+                        break
+                    checked = j
+                    yield begin(i), begin(j) + len(words[j])
 
 
 def joined_spans(found) -> list[tuple[int, int]]:
@@ -316,11 +349,12 @@ def score(docs: DataFrame, lexicon: dict[str, float], counts: np.ndarray, id_col
                 cols: list[list] = [[], [], [], []]
                 for t in texts:
                     low = t.lower()
-                    every = occurrences(low, terms)
+                    seen = WORD.findall(low)
+                    every = [w for w in seen if w in terms] if terms.intersection(seen) else []
                     plain = set(every)
                     found: list[str] = []
                     if terms:
-                        for a, b in joined_spans([*spans(low), *spell.spans(low)]):
+                        for a, b in joined_spans([*spans(low), *spell.spans(low, seen)]):
                             more = Counter(occurrences(dec.decode(low[a:b]), terms)) - Counter(occurrences(low[a:b], terms))
                             found += more.elements()
                     x = round(sum(lexicon[w] for w in sorted([*every, *found])), 6)
