@@ -10,16 +10,13 @@ from lockstride.functions.hashing import portable_bucket
 from .stage import Stage
 
 
-RANGE = 2147483647
-
-
 class NotSplittable(ValueError):
     pass
 
 
 def of_class(df: DataFrame, col: str, splits: int, s: int) -> DataFrame:
-    """The rows whose hash lies in the s-th of `splits` ranges: the low bits of the hash keep a small id's parity, ranges don't."""
-    return df.where(F.floor(portable_bucket(col, RANGE) * F.lit(splits) / F.lit(RANGE)) == s)
+    """The rows of the s-th of `splits` hash classes; the hash mixes all bits, takes ids of any type and nulls."""
+    return df.where(F.pmod(F.xxhash64(col), F.lit(splits)) == s)
 
 
 def choose_splits(total_bytes: float, budget_bytes: float) -> int:

@@ -249,9 +249,17 @@ def test_plans_have_no_needless_exchange(toy):
     res = pagerank.pagerank(g, 2, weighted=True, result=True, trace=True)
     for step in (0, 1):
         text = res.explain(step)
-        moved = [line for line in text.split("\n") if "Arguments: hashpartitioning" in line]
         assert "InMemoryTableScan" in text and "Python" not in text and "CartesianProduct" not in text
-        assert sum("hashpartitioning(dst" in m for m in moved) <= 1 and sum("hashpartitioning(src" in m for m in moved) <= 2
+        moved, below = [], None
+        for line in text.split("\n\n")[0].split("\n")[1:]:
+            depth = len(line) - len(line.lstrip(" :+-"))
+            below = None if below is not None and depth <= below else below
+            if "InMemoryRelation" in line:
+                below = depth  # how the kept edges were once made
+            elif below is None and "Exchange" in line:
+                moved.append(line)
+        # ranks to the edges, messages to their targets, and at most the state to meet them
+        assert len(moved) <= 3
 
 
 def test_staged_baseline_equals_engine(spark, toy):
