@@ -12,8 +12,10 @@ pair that spends all its t edits on places drawn at random is found with a chanc
 least 1 - `missed`. Where a word is split, joined, put in or left out, the blocks before
 the change still agree from the head and those behind it from the tail. Candidates whose
 letter counts differ by more than t edits could change are dropped before the distance
-is taken. Groups are connected components; of each group the occurrence with the least
-(document, line) stays.
+is taken. Lines that share a block with many others are not paired up: they meet in one
+place with their texts, where no two that are connected already are compared, so rows grow
+with the lines and no link is lost. Groups are connected components; of each group the
+occurrence with the least (document, line) stays.
 
 Lines of fewer than `least_words` words (blank ones too) are no evidence and always stay.
 Null and empty texts have no lines to drop. Repeated rows of one document id count as one
@@ -33,12 +35,16 @@ from pyspark.sql import types as T
 
 from . import edit, simhash
 from .bpe import text_batches
-from .support import BROADCAST_IDS, chunks, codepoints, components, discard, free_shuffles, fresh, mix64, staged
+from .support import BROADCAST_IDS, chunks, codepoints, components, discard, free_shuffles, fresh, mix64, runs, staged
 
 LEAST_WORDS = 3
 SIMILARITY = 0.95
 MISSED = 0.1
 PAIR_CHUNK = 4_000_000
+# from so many different lines on, the lines of a block are connected in one place instead of being paired up
+CROWD = 32
+# pairs looked at in one go among the lines of such a block
+CROWD_PAIRS = 500_000
 # texts are gone over in pieces that fit the cache
 PIECE_CHARS = 100_000
 # a block row is 40 bits of hash over the line's length, so one sort brings a block's lines together by length
@@ -249,30 +255,42 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, least_words: int, simila
     return _present(docs, id_col, text_col).mapInArrow(run, "bucket int, keys binary, lines binary")
 
 
-def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): lines of the packed blocks that share one, with lengths in bounds.
+def candidates(rows: DataFrame, similarity: float = SIMILARITY, crowd: int = CROWD) -> DataFrame:
+    """(a, b, crowded): pairs of lines of the packed blocks that share one, with lengths in bounds; where crowded, a is a block and b one of its lines.
 
     Blocks of one bucket are brought together and sorted by hash and length, so each line meets
-    only lines of its block and of a length within reach; the pairs are made on arrays.
+    only lines of its block and of a length within reach; the pairs are made on arrays. A block
+    is cut where a length is out of reach of the one before; with `crowd` lines or more, what
+    remains is given line by line.
     """
     rows = rows.repartition("bucket").sortWithinPartitions("bucket")
 
+    def met(key, k0):
+        """Rows of blocks that two different lines share, by block and length; most blocks have one line only."""
+        shared = key[1:] >> LENGTH_BITS == key[:-1] >> LENGTH_BITS
+        keep = np.append(shared, False) | np.insert(shared, 0, False)
+        key, k0 = key[keep], k0[keep]
+        order = np.lexsort((k0, key))
+        key, k0 = key[order], k0[order]
+        first = np.append(True, (key[1:] != key[:-1]) | (k0[1:] != k0[:-1]))[:len(key)]
+        return key[first], k0[first]
+
     def pairs(key, k0):
-        n, length = len(key), key & (1 << LENGTH_BITS) - 1
-        last = np.searchsorted(key, key | (1 << LENGTH_BITS) - 1, side="right")
+        n, block, length = len(key), key >> LENGTH_BITS, key & (1 << LENGTH_BITS) - 1
         most = np.minimum(np.floor(length / similarity + 1e-9).astype(np.int64), (1 << LENGTH_BITS) - 1)
-        upto = np.minimum(np.searchsorted(key, key - length + most, side="right"), last)
-        count = upto - np.arange(n) - 1
+        start = np.flatnonzero(np.append(True, (block[1:] != block[:-1]) | (length[1:] > most[:-1]))[:n])
+        lines = np.diff(np.append(start, n))
+        begin, crowded = np.repeat(start, lines), np.repeat(lines >= crowd, lines)
+        yield key[begin[crowded]], k0[crowded], True
+        end = begin + np.repeat(lines, lines)
+        upto = np.minimum(np.searchsorted(key, key - length + most, side="right"), end)
+        count = np.where(crowded, 0, upto - np.arange(n) - 1)
         total = np.cumsum(count)
         lo = 0
         while lo < n:
             hi = max(lo + 1, int(np.searchsorted(total, (total[lo - 1] if lo else 0) + PAIR_CHUNK, side="right")))
-            c = count[lo:hi]
-            left = np.repeat(np.arange(lo, hi), c)
-            right = np.arange(len(left)) - np.repeat(np.cumsum(c) - c, c) + left + 1
-            a, b = k0[left], k0[right]
-            a, b = a[a != b], b[a != b]
-            yield np.minimum(a, b), np.maximum(a, b)
+            left, right = _ahead(lo, count[lo:hi])
+            yield np.minimum(k0[left], k0[right]), np.maximum(k0[left], k0[right]), False
             lo = hi
 
     def run(batches):
@@ -290,11 +308,17 @@ def candidates(rows: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     def out(parts):
         key, k0 = (np.frombuffer(b"".join(c), dtype=np.int64) for c in zip(*parts))
         order = np.argsort(key, kind="stable")
-        for a, b in pairs(key[order], k0[order]):
+        for a, b, crowded in pairs(*met(key[order], k0[order])):
             if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), crowded))], names=["a", "b", "crowded"])
+
+    return rows.mapInArrow(run, "a long, b long, crowded boolean").distinct()
+
 
-    return rows.mapInArrow(run, "a long, b long").distinct()
+def _ahead(lo: int, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places lo, lo + 1, ... with each of the count[0], count[1], ... places next behind them."""
+    left = np.repeat(np.arange(lo, lo + len(count)), count)
+    return left, np.arange(len(left)) - np.repeat(np.cumsum(count) - count, count) + left + 1
 
 
 def normalised_lines(lines: list[str]) -> list[str]:
@@ -380,6 +404,13 @@ def spanning(a: list[int], b: list[int]) -> np.ndarray:
     return np.array(out, dtype=np.int64)
 
 
+def reaching(us: list[str], vs: list[str], similarity: float) -> np.ndarray:
+    """True where us[i] and vs[i] reach the edit similarity; so many at once as VERIFY_BYTES allows."""
+    longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
+    ok = [edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity)) for lo, hi in chunks((2 * longer).tolist(), 2 * VERIFY_BYTES)]
+    return np.concatenate(ok) if ok else np.zeros(0, dtype=bool)
+
+
 def similar(pairs: DataFrame, similarity: float) -> DataFrame:
     """Of the pairs (a, b, u, v) whose texts reach the edit similarity enough (a, b) to connect all that they connect; many pairs are compared at once."""
 
@@ -396,15 +427,123 @@ def similar(pairs: DataFrame, similarity: float) -> DataFrame:
 
     def near(batches):
         t = pa.Table.from_batches(batches)
-        us, vs = t.column("u").to_pylist(), t.column("v").to_pylist()
-        longer = np.fromiter((max(len(u), len(v)) for u, v in zip(us, vs)), dtype=np.int64, count=len(us))
-        ok = [edit.within(us[lo:hi], vs[lo:hi], edits(longer[lo:hi], similarity)) for lo, hi in chunks((2 * longer).tolist(), 2 * VERIFY_BYTES)]
-        ok = np.flatnonzero(np.concatenate(ok)) if ok else np.zeros(0, dtype=np.int64)
+        ok = np.flatnonzero(reaching(t.column("u").to_pylist(), t.column("v").to_pylist(), similarity))
         a, b = (t.column(c).to_numpy()[ok] for c in ("a", "b"))
         tree = spanning(a.tolist(), b.tolist())
-        return [pa.RecordBatch.from_arrays([pa.array(a[tree]), pa.array(b[tree])], names=["a", "b"])]
+        return pa.RecordBatch.from_arrays([pa.array(a[tree]), pa.array(b[tree])], names=["a", "b"])
+
+    return pairs.select("a", "b", "u", "v").mapInArrow(run, "a long, b long")
+
+
+def connecting(length: np.ndarray, letters, before: list[np.ndarray], similarity: float):
+    """Places (i, j) of near lines that connect all that near pairs among these lines connect; yields the pairs to be compared and is sent which of them are near.
+
+    Line by line in the order of lengths, each is held against those behind it that are within
+    reach and not connected with it yet. Several lines go at once where that repeats little.
+    `before` are the blocks of each line in which its pairs are compared instead: a pair with one
+    in common is left out.
+    """
+    order = np.argsort(length, kind="stable")
+    length, (p, q) = length[order], (x[order] for x in letters)
+    other = _padded(before, -1)[order], _padded(before, -2)[order]
+    n, most = len(length), edits(length, similarity)
+    count = np.searchsorted(length, np.floor(length / similarity + 1e-9), side="right") - np.arange(n) - 1
+    own, total, found = np.arange(n), np.cumsum(count), []
+    lo, step = 0, 1
+    while lo < n:
+        within = int(np.searchsorted(total, (total[lo - 1] if lo else 0) + CROWD_PAIRS, side="right"))
+        hi = max(lo + 1, min(n, lo + step, within))
+        i, j = _ahead(lo, count[lo:hi])
+        apart = own[i] != own[j]
+        i, j = i[apart], j[apart]
+        near = could_be_near((p[i], q[i]), (p[j], q[j]), most[j])
+        i, j = i[near], j[near]
+        here = np.ones(len(i), dtype=bool)
+        left, right = other[0][i], other[1][j]
+        for k in range(left.shape[1]):
+            here &= (left != right[:, k:k + 1]).all(axis=1)
+        i, j = i[here], j[here]
+        if len(i):
+            near = yield order[i], order[j]
+            i, j = i[near], j[near]
+        tree = spanning(own[i].tolist(), own[j].tolist())
+        # more pairs than they connect: fewer lines at once, so that more pairs are known to be connected
+        step = max(1, step // 4) if len(i) > 2 * len(tree) else 2 * step
+        i, j, lo = i[tree], j[tree], hi
+        if len(tree):
+            found.append((order[i], order[j]))
+            own = _merged(own, own[i].tolist(), own[j].tolist())
+    return tuple(np.concatenate(c) for c in zip(*found)) if found else (np.zeros(0, np.int64),) * 2
+
+
+def _padded(rows: list[np.ndarray], fill: int) -> np.ndarray:
+    out = np.full((len(rows), max(map(len, rows), default=0)), fill, dtype=np.int64)
+    for to, x in zip(out, rows):
+        to[:len(x)] = x
+    return out
+
+
+def connected(crowd: list[tuple], similarity: float) -> list[tuple[np.ndarray, np.ndarray]]:
+    """What connecting() gives for each of the blocks (texts, letters, lengths, before); they go on side by side, so that many pairs are compared at once."""
+    out, going = [None] * len(crowd), {k: connecting(length, letters, before, similarity) for k, (_, letters, length, before) in enumerate(crowd)}
+    answers = dict.fromkeys(going)
+    while going:
+        asked = {}
+        for k, near in answers.items():
+            try:
+                asked[k] = going[k].send(near)
+            except StopIteration as done:
+                out[k] = done.value
+                del going[k]
+        us, vs = ([crowd[k][0][x] for k, pair in asked.items() for x in pair[side].tolist()] for side in (0, 1))
+        parts = np.cumsum([len(i) for i, _ in asked.values()])
+        answers = dict(zip(asked, np.split(reaching(us, vs, similarity), parts[:-1]))) if asked else {}
+    return out
+
+
+def _merged(own: np.ndarray, a: list[int], b: list[int]) -> np.ndarray:
+    """The labels `own` after the labels a[i] and b[i], a forest, have become one."""
+    up = np.arange(len(own))
+    for x, y in zip(a, b):
+        while up[x] != x:
+            x = up[x]
+        while up[y] != y:
+            y = up[y]
+        up[max(x, y)] = min(x, y)
+    while (further := up[up]).tolist() != up.tolist():
+        up = further
+    return up[own]
+
+
+def crowds(members: DataFrame, words: DataFrame, similarity: float) -> DataFrame:
+    """(a, b): near pairs that connect all that near pairs within the blocks of `members` (a block, b line) connect.
+
+    A pair that meets in several of these blocks is compared in the least of them.
+    """
+    per = members.groupBy(F.col("b").alias("k0")).agg(F.collect_set("a").alias("blocks"))
+    rows = (per.join(words.hint("merge"), "k0").select(F.explode("blocks").alias("block"), "k0", "norm", "l0", "l1", "length", "blocks")
+            .withColumn("blocks", F.filter("blocks", lambda x: x < F.col("block"))))
+    # blocks take long for their bytes: as many tasks as the session has, not fewer by size
+    rows = rows.repartition(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), "block").sortWithinPartitions("block")
+
+    def run(batches):
+        held, size = [], 0
+        for _, (_, *cols) in runs(batches):
+            held.append(cols)
+            size += sum(c.nbytes for c in cols)
+            if size > VERIFY_BYTES:
+                yield near(held)
+                held, size = [], 0
+        if held:
+            yield near(held)
+
+    def near(held):
+        crowd = [(norm.to_pylist(), (l0.to_numpy(), l1.to_numpy()), length.to_numpy(), [np.array(x, dtype=np.int64) for x in before.to_pylist()])
+                 for _, norm, l0, l1, length, before in held]
+        ends = [(k0.to_numpy()[i], k0.to_numpy()[j]) for (k0, *_), (i, j) in zip(held, connected(crowd, similarity))]
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*ends)], names=["a", "b"])
 
-    return pairs.select("a", "b", "u", "v").mapInArrow(lambda batches: (x for part in run(batches) for x in part), "a long, b long")
+    return rows.mapInArrow(run, "a long, b long")
 
 
 def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, least_words: int, similarity: float, missed: float) -> DataFrame:
@@ -416,15 +555,15 @@ def near_lines(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str,
     free_shuffles(spark)
     spot = classes.select("k0", "at.doc", "at.line")
     # merge joins at every size: no side that grows with the input is broadcast while it happens to be small
-    wanted = staged(raw.select(F.explode(F.array("a", "b")).alias("k0")).distinct().join(spot.hint("merge"), "k0"), "wanted")
+    wanted = staged(raw.select(F.explode(F.when(F.col("crowded"), F.array("b")).otherwise(F.array("a", "b"))).alias("k0")).distinct().join(spot.hint("merge"), "k0"), "wanted")
     words = staged(line_texts(docs, wanted, id_col, text_col), "words")
     discard(wanted)
-    cand = staged(plausible(raw, words, similarity), "plausible")
-    discard(raw)
+    cand = staged(plausible(raw.where("not crowded").select("a", "b"), words, similarity), "plausible")
     free_shuffles(spark)
+    crowded = crowds(raw.where("crowded"), words, similarity)
     near = staged(similar(cand.join(words.select(F.col("k0").alias("a"), F.col("norm").alias("u")).hint("merge"), "a")
-                          .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")).hint("merge"), "b"), similarity), "near")
-    discard(cand, words)
+                          .join(words.select(F.col("k0").alias("b"), F.col("norm").alias("v")).hint("merge"), "b"), similarity).union(crowded), "near")
+    discard(raw, cand, words)
     free_shuffles(spark)
     root = components(near)
     discard(near)

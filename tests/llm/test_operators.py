@@ -321,6 +321,73 @@ def test_short_lines_meet_their_near_copies(spark, edits):
     assert len(found) >= 100 and sum(found) >= 0.97 * len(found)
 
 
+def crowd_lines(r, n):
+    """n lines of one block and more: variants of few lines with letters changed, and lines that share their first words only."""
+    bases = [sentence(r, 24) for _ in range(4)]
+    lines = set()
+    while len(lines) < n:
+        words = r.choice(bases).split()
+        for k in r.sample(range(8, len(words)), r.randint(0, 4)):
+            words[k] = words[k][:-1] + r.choice("qxyz")
+        lines.add(" ".join(bases[0].split()[:8] + (words[8:] if r.random() < 0.9 else sentence(r, 16).split())))
+    return sorted(lines)
+
+
+def near_roots(lines):
+    """Per line the first of its group, by all pairs; edit.within is held against brute force above. And the number of near pairs."""
+    n = len(lines)
+    every = [(i, j) for i in range(n) for j in range(i)]
+    us, vs = ([lines[p[k]] for p in every] for k in (0, 1))
+    most = line_dedup.edits([max(len(u), len(v)) for u, v in zip(us, vs)], 0.95)
+    near = [p for p, ok in zip(every, edit.within(us, vs, most).tolist()) if ok]
+    return roots(n, near), len(near)
+
+
+def roots(n, pairs):
+    own = list(range(n))
+    for i, j in pairs:
+        a, b = own[i], own[j]
+        own = [min(a, b) if x in (a, b) else x for x in own]
+    return own
+
+
+def test_crowds_are_connected_as_by_all_pairs(monkeypatch):
+    r = random.Random(31)
+    lines = crowd_lines(r, 150)
+    want, near = near_roots(lines)
+    assert 6 < len(set(want)) < 60 and near > 1000
+    x = line_dedup.Lines(lines)
+    for most in (1, 200, line_dedup.CROWD_PAIRS):
+        monkeypatch.setattr(line_dedup, "CROWD_PAIRS", most)
+        whole = lines, (x.letters(0), x.letters(1)), x.length, [np.zeros(0, np.int64)] * 150
+        # a second block holds the even lines only; their pairs are left to the first
+        even = lines[::2], tuple(c[::2] for c in whole[1]), x.length[::2], [np.array([7])] * 75
+        (i, j), (p, q) = line_dedup.connected([whole, even], 0.95)
+        assert roots(150, zip(i.tolist(), j.tolist())) == want and len(i) == 150 - len(set(want)) and not len(p) and not len(q)
+        even = *even[:3], [np.array([k, 50 + k % 2]) for k in range(75)]
+        (i, j), (p, q) = line_dedup.connected([even, whole], 0.95)
+        assert roots(150, zip(p.tolist(), q.tolist())) == want and 0 < len(i) < 75
+    assert line_dedup.connected([], 0.95) == []
+
+
+def test_rows_of_crowded_blocks_grow_with_their_lines(spark):
+    """Pairs would grow with the square of the lines, and with the square of the copies that tasks don't see."""
+    r = random.Random(32)
+    lines = crowd_lines(r, 300)
+    docs = table(spark, ["\n".join(lines[i:i + 10]) for i in range(0, 300, 10)] * 3).repartition(6)
+    packed = line_dedup.blocks(docs, "doc_id", "text", 3, 0.95)
+    paired, met = (line_dedup.candidates(packed, crowd=most).cache() for most in (1 << 30, line_dedup.CROWD))
+    assert met.where("crowded").count() > 300 and met.count() < 30 * 300 < paired.count() and not paired.where("crowded").count()
+    # no link is lost: what blocks hold in one way or the other is the same
+    sides = met.where("crowded").groupBy("a").agg(F.collect_set("b")).collect()
+    pairs = {(x["a"], x["b"]) for x in met.where("not crowded").collect()} | {(min(p, q), max(p, q)) for _, own in sides for p in own for q in own if p != q}
+    assert {(x["a"], x["b"]) for x in paired.collect()} <= pairs
+    groups = {(x["doc"], x["line"]): (x["first_doc"], x["first_line"]) for x in line_dedup.line_groups(docs).collect()}
+    paired.unpersist(), met.unpersist()
+    want, _ = near_roots(lines)
+    assert [groups[i // 10, i % 10] for i in range(300)] == [(k // 10, k % 10) for k in want] and len(groups) == 900
+
+
 def test_dedup_lines_hard_rows(spark):
     texts = HARD + ["one two three four\none two three four", "one two three four"]
     df = table(spark, texts, extra=True)
