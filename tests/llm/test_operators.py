@@ -51,6 +51,25 @@ def test_slices_and_merging_equal_the_pattern():
     assert all(bpe.pair_merge(w.encode(), enc.ranks) == enc.cache.merge(w.encode()) for w in ("hello", " größer", "naïveté", "😀😀"))
 
 
+def test_a_batch_looks_up_each_distinct_slice_once(monkeypatch):
+    texts = ["ab ab ab\nab", "größe 漢字 😀 größe", "", "x\ud800y ab", " ab" * 500, "😀" * 40]
+    joined = "\n".join(texts) + "\n"
+    starts = bpe.slice_starts(joined, np.cumsum([len(t) + 1 for t in texts]) - 1)
+    cuts = [joined[a:b].replace("\ud800", "?") for a, b in zip(starts, [*starts[1:], len(joined)])]
+    pieces, place = bpe.distinct_slices(joined, starts)
+    assert [pieces[i] for i in place] == cuts and len(pieces) == len(set(cuts)) < len(cuts) / 10
+    enc, asked = bpe.Encoder(), []
+    monkeypatch.setattr(enc.cache, "merge", lambda b, merge=enc.cache.merge: asked.append(b) or merge(b))
+    want = reference_tokens([t.replace("\ud800", "?") for t in texts])
+    for _ in range(2):  # the second time all slices are known
+        ids, tb, *_ = enc.encode(texts)
+        assert [ids[a:b].tolist() for a, b in zip(tb, tb[1:])] == want and sorted(asked) == sorted({c.encode() for c in cuts})
+    enc.cache.drop()
+    assert enc.cache["ab"] == 0 and enc.cache.rows([" ab", "ab", "x"]).tolist() == [1, 0, 2] and list(enc.cache.size) == [1, 1, 1]
+    enc.cache.drop()
+    assert len(enc.encode([""])[0]) == 0
+
+
 def test_scan_is_the_sequential_automaton():
     r = np.random.default_rng(1)
     for n in (0, 1, 255, 256, 257, 40_000):
