@@ -1,5 +1,6 @@
 """Hand-worked graphs with exact values, invariants, special cases."""
 
+import re
 from fractions import Fraction as Fr
 
 import pytest
@@ -471,3 +472,18 @@ def test_repeated_runs_and_stored_bytes(spark, toy):
     df.unpersist()
     assert 0 < stored < metrics.estimate_memory(20_000, 16, "object")
     assert set(metrics.measure(spark, lambda: toy.edges.count())) == {"elapsed", "cpu", "python_cpu", "shuffle_bytes", "value"}
+
+
+def test_theta_range_meets_only_neighbouring_sizes(spark):
+    import random
+
+    from lockstride.plans.operator_queries import theta_range
+
+    r = random.Random(5)
+    rows = [(k, f"b{r.randrange(3)}" if r.random() < 0.9 else None, r.randrange(12) if r.random() < 0.9 else None) for k in r.sample(range(1000), 200)] + [(7, "b1", 3), (7, "b1", 4), (7, "b1", 4)]
+    out = theta_range(spark.createDataFrame(rows, "p_partkey bigint, p_brand string, p_size int"))
+    want = sorted((x[0], y[0]) for x in rows for y in rows if x[1] and x[1] == y[1] and None not in (x[2], y[2]) and abs(x[2] - y[2]) <= 1 and x[0] < y[0])
+    assert sorted((q["a"], q["b"]) for q in out.collect()) == want
+    # the size is one of the join's keys, so a brand is never compared as a whole
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert re.search(r"Join \[p_brand#\d+, k#\d+L\]", plan), plan
