@@ -9,10 +9,11 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from lockstride.functions.hashing import quantise
+from lockstride.operators.blocks import INTEGRAL, SYMMETRIC, EdgeBlocks, adjacent_sums
 from lockstride.plans.engine import Engine, RunResult, Scripted, local_edges
 from lockstride.plans.splitting import of_class, planned_splits
 from lockstride.plans.stage import Stage, StageCall
-from lockstride.sources.graph import PropertyGraph
+from lockstride.sources.graph import PropertyGraph, merge_parallel
 
 COMBINE = {
     "product": lambda a, b: a * b,
@@ -70,8 +71,36 @@ def _run(stage: Stage, edges: DataFrame, vertices: DataFrame, n_splits: int | st
     return res
 
 
+def _from_blocks(e: DataFrame, vertices: DataFrame, combine: str, n_splits: int | str, budget_bytes: int, trace: bool, empty: bool) -> RunResult | None:
+    """The adjacent scores from packed blocks of the edges e (src, dst, weight): a step whose parts go through the pairs of classes. None if a weight is null.
+
+    Parallel edges become one in the blocks.
+    """
+    ids = dict(e.dtypes)
+    splits = planned_splits(Stage("friends", None, commutes=True), merge_parallel(e), budget_bytes) if n_splits == "auto" else n_splits
+    blocks = EdgeBlocks(e, "one" if combine == "count" else "sum")
+    if blocks.nulls:
+        blocks.discard()
+        return None
+    f = SYMMETRIC[combine]
+
+    def scatter(sent, state, ctx):
+        return adjacent_sums(blocks, f, *ctx.shared.get("split", (1, 0)), empty=empty)
+
+    def gather(state, m, ctx):
+        return m.select(F.col("dst").cast(ids["dst"]).alias("a"), F.col("b").cast(ids["src"]).alias("b"), "score", "mutual")
+
+    stage = Stage("friends", gather, scatter, commutes=True, width=24)
+    res = Engine(PropertyGraph(vertices, e), trace=trace).run(Scripted(lambda ctx: StageCall(stage, splits=splits) if ctx.step == 0 else None), None, e)
+    blocks.discard()
+    return res
+
+
 def mutual_friends(g: PropertyGraph, output: str = "count", n_splits: int | str = 1, budget_bytes: int = 1 << 34) -> DataFrame:
     """(a, b, mutual[, ids]) of every edge b -> a: the neighbours that both ends have; 0 where there is none. Self-loops don't count."""
+    if output == "count" and {dict(g.edges.dtypes)[c] for c in ("src", "dst")} <= set(INTEGRAL):
+        e = g.edges.select("src", "dst").where("src <> dst").withColumn("weight", F.lit(1.0))
+        return _from_blocks(e, g.vertices, "count", n_splits, budget_bytes, False, True).state.select("a", "b", "mutual")
     e = ordered_edges(g.edges.select("src", "dst").distinct().withColumn("weight", F.lit(1.0)))
     agg = (F.count("*").alias("mutual"),) + ((F.collect_list("x").alias("ids"),) if output == "ids" else ())
 
@@ -108,11 +137,14 @@ def fof_score(g: PropertyGraph, pairs: str = "adjacent", combine: str = "product
     so what is shuffled at once falls with the number. 'auto' takes it from the bytes of
     the lists and `budget_bytes`.
     """
-    f = COMBINE[combine]
+    f, res = COMBINE[combine], None
     e = g.edges.select("src", "dst", "weight")
     merge = (F.sum("s").alias("score"), F.count("*").alias("mutual"))
     if pairs == "adjacent":
-        e = ordered_edges(e.groupBy("src", "dst").agg(F.sum("weight").alias("weight")))
+        kinds = dict(e.dtypes)
+        if {kinds["src"], kinds["dst"]} <= set(INTEGRAL) and kinds["weight"] == "double":
+            res = _from_blocks(e.where("src <> dst"), g.vertices, combine, n_splits, budget_bytes, result, False)
+        e = ordered_edges(merge_parallel(e))
 
         def scatter(sent, state, ctx):
             split = ctx.shared.get("split", (1, 0))
@@ -123,8 +155,9 @@ def fof_score(g: PropertyGraph, pairs: str = "adjacent", combine: str = "product
             lists = ctx.graph.edges.select("src", F.col("dst").alias("b"), F.col("weight").alias("wb"))
             return to.join(lists, "src").where("a <> b").select(F.col("a").alias("dst"), "b", f(F.col("wa"), F.col("wb")).alias("s"))
 
-    stage = Stage("friends", lambda s, m, ctx: m.select(F.col("dst").alias("a"), "b", "score", "mutual"), scatter, combine=merge, by=("dst", "b"), commutes=True, width=24)
-    res = _run(stage, e, g.vertices, n_splits, budget_bytes, result)
+    if res is None:
+        stage = Stage("friends", lambda s, m, ctx: m.select(F.col("dst").alias("a"), "b", "score", "mutual"), scatter, combine=merge, by=("dst", "b"), commutes=True, width=24)
+        res = _run(stage, e, g.vertices, n_splits, budget_bytes, result)
     if result:
         return res
     out = res.state

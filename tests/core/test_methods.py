@@ -487,3 +487,41 @@ def test_theta_range_meets_only_neighbouring_sizes(spark):
     # the size is one of the join's keys, so a brand is never compared as a whole
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert re.search(r"Join \[p_brand#\d+, k#\d+L\]", plan), plan
+
+
+@pytest.mark.parametrize("block_edges", [None, 40])
+def test_adjacent_scores_move_no_wedges(spark, monkeypatch, block_edges):
+    """A dense graph with hubs, parallel edges, self-loops and ids of both signs: as by brute force, in one block and in many; shuffled are edges, not wedges."""
+    import random
+
+    from lockstride.operators import blocks
+
+    if block_edges:
+        monkeypatch.setattr(blocks, "BLOCK_EDGES", block_edges)
+    r = random.Random(9)
+    far = [-(1 << 40) + 3, 1 << 41] + list(range(-20, 40))
+    e = [(r.choice(far), r.choice(far[:9] if r.random() < 0.3 else far), r.randint(1, 5) / 4) for _ in range(1300)]
+    g = G.toy_graph(spark, e)
+    one, want, n = {}, {}, {}
+    for a, b, w in e:
+        if a != b:
+            one[a, b] = one.get((a, b), 0.0) + w
+    for b, a in one:
+        both = [x for x in far if (a, x) in one and (b, x) in one]
+        n[a, b] = len(both)
+        if both:
+            want[a, b] = (sum(one[a, x] * one[b, x] for x in both), len(both))
+    before = metrics.shuffle_bytes(spark)
+    for splits in (1, 3):
+        assert {(q["a"], q["b"]): (q["score"], q["mutual"]) for q in friends.fof_score(g, "adjacent", n_splits=splits).collect()} == want
+        assert {(q["a"], q["b"]): q["mutual"] for q in friends.mutual_friends(g, n_splits=splits).collect()} == n
+    if not block_edges:
+        assert metrics.shuffle_bytes(spark) - before < 4 * 24 * len(one) < 16 * sum(len([1 for a, _ in one if a == x]) ** 2 for x in far)
+    least = {(q["a"], q["b"]): q["score"] for q in friends.fof_score(g, "adjacent", "min", top_k=2, exclude_adjacent=False).collect()}
+    full = {k: sum(min(one[k[0], x], one[k[1], x]) for x in far if (k[0], x) in one and (k[1], x) in one) for k in want}
+    assert all(full[k] == v for k, v in least.items()) and {a for a, _ in least} == {a for a, _ in want}
+
+
+def test_adjacent_scores_with_null_weights(spark):
+    g = G.PropertyGraph(spark.range(3), spark.createDataFrame([(0, 1, None), (1, 0, 1.0), (0, 2, 2.0), (1, 2, None), (2, 1, 3.0)], "src bigint, dst bigint, weight double"))
+    assert {(q["a"], q["b"]): (q["score"], q["mutual"]) for q in friends.fof_score(g, "adjacent").collect()} == {(0, 1): (None, 1), (1, 0): (None, 1), (2, 0): (None, 1)}
