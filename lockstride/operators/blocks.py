@@ -327,3 +327,70 @@ def adjacent_sums(blocks: EdgeBlocks, f, splits: int = 1, s: int = 0, empty: boo
             yield tv[t[there]], ov[o[there]], total[there], count[there]
 
     return blocks.run([(i, j) for i in range(p) for j in range(i, p)], work, "dst bigint, b bigint, score double, mutual bigint")
+
+
+def two_hop_sums(blocks: EdgeBlocks, f, top_k: int | None = None, splits: int = 1, s: int = 0, rounding: Callable | None = None) -> DataFrame:
+    """(dst, b, score, mutual) of all dst <> b that a vertex u has an edge to: sum of f(w(u, dst), w(u, b)) over these u, and their number.
+
+    The blocks are those by target. A task has one class of targets and a slice of it after
+    another meets all classes; with `top_k` only the best b of each target by rounded score, then b, leave it.
+    """
+    p, read = blocks.p, blocks.reader()
+    rounding = rounding or (lambda v: v)
+
+    def grouped(key, v):
+        order = np.argsort(key, kind="stable")
+        key, v = key[order], v[order]
+        first = np.flatnonzero(np.diff(key, prepend=-1))
+        return key[first], np.add.reduceat(v, first) if len(v) else v, np.diff(first, append=len(key))
+
+    def best(a, b, score, n):
+        q = rounding(score)
+        order = np.lexsort((b, -q, a))
+        a = a[order]
+        first = np.flatnonzero(np.diff(a, prepend=-1))
+        rank = np.arange(len(a)) - np.repeat(first, np.diff(first, append=len(a)))
+        keep = order[rank < top_k]
+        return b[keep], score[keep], n[keep], a[rank < top_k]
+
+    def work(i, part, parts):
+        u, t, w = read(i).edges()
+        mine = mixed(t, 2) % parts == part
+        if splits > 1:
+            mine &= mixed(t, 1) % splits == s
+        u, t, w = u[mine], t[mine], w[mine]
+        av, a = np.unique(t, return_inverse=True)
+        kept = None
+        for j in range(p):
+            y = read(j)
+            at = _places(u, y.srcs)
+            known = np.flatnonzero(at >= 0)
+            known = known[np.argsort(a[known], kind="stable")]
+            lens = y.lens[at[known]]
+            wide = max(1, len(y.dsts))
+            # all pairs of one target fall into one round
+            ends = np.flatnonzero(np.diff(a[known], append=-1)) + 1
+            sizes = np.add.reduceat(lens, np.concatenate(([0], ends[:-1]))) if len(ends) else lens[:0]
+            for lo, hi in _cuts(sizes, 1 << 21):
+                rows = slice(ends[lo - 1] if lo else 0, ends[hi - 1])
+                k, n = known[rows], lens[rows]
+                here = _spread(y.ptr[at[k]], n)
+                key, v, count = grouped(np.repeat(a[k] * wide, n) + y.code[here], f(np.repeat(w[k], n), y.w[here]))
+                x, b = key // wide, y.dsts[key % wide]
+                other = av[x] != b
+                x, b, v, count = x[other], b[other], v[other], count[other]
+                if top_k is None:
+                    yield av[x], b, v, count
+                else:
+                    b, v, count, x = best(x, b, v, count)
+                    kept = [np.concatenate(c) for c in zip(kept, (x, b, v, count))] if kept else [x, b, v, count]
+            if kept and j + 1 < p:
+                b, v, count, x = best(*kept)
+                kept = [x, b, v, count]
+        if kept:
+            b, v, count, x = best(*kept)
+            yield av[x], b, v, count
+
+    # each task reads all blocks: no more parts than keep its own edges few
+    parts = max(1, math.ceil(24 / p)) if blocks.n > 1_000_000 else 1
+    return blocks.run([(i, q, parts) for i in range(p) for q in range(parts)], work, "dst bigint, b bigint, score double, mutual bigint")

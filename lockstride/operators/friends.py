@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from lockstride.functions.hashing import quantise
-from lockstride.operators.blocks import INTEGRAL, SYMMETRIC, EdgeBlocks, adjacent_sums
+from lockstride.functions.hashing import quantise, quantised
+from lockstride.operators.blocks import INTEGRAL, SYMMETRIC, EdgeBlocks, adjacent_sums, two_hop_sums
 from lockstride.plans.engine import Engine, RunResult, Scripted, local_edges
 from lockstride.plans.splitting import of_class, planned_splits
 from lockstride.plans.stage import Stage, StageCall
@@ -71,28 +71,34 @@ def _run(stage: Stage, edges: DataFrame, vertices: DataFrame, n_splits: int | st
     return res
 
 
-def _from_blocks(e: DataFrame, vertices: DataFrame, combine: str, n_splits: int | str, budget_bytes: int, trace: bool, empty: bool) -> RunResult | None:
-    """The adjacent scores from packed blocks of the edges e (src, dst, weight): a step whose parts go through the pairs of classes. None if a weight is null.
+def _from_blocks(e: DataFrame, vertices: DataFrame, kind: str, combine: str, n_splits: int | str, budget_bytes: int, trace: bool, empty: bool = False, top_k: int | None = None) -> RunResult | None:
+    """The scores from packed blocks of the edges e (src, dst, weight): a step that goes through the pairs of classes. None if a weight is null.
 
-    Parallel edges become one in the blocks.
+    For adjacent scores parallel edges become one in the blocks.
     """
     ids = dict(e.dtypes)
-    splits = planned_splits(Stage("friends", None, commutes=True), merge_parallel(e), budget_bytes) if n_splits == "auto" else n_splits
-    blocks = EdgeBlocks(e, "one" if combine == "count" else "sum")
+    two = kind == "two_hop"
+    stage = Stage("friends", None, commutes=True, width=24)
+    splits = planned_splits(stage, e if two else merge_parallel(e), budget_bytes) if n_splits == "auto" else n_splits
+    blocks = EdgeBlocks(e, "keep" if two else "one" if combine == "count" else "sum", by_target=two)
     if blocks.nulls:
         blocks.discard()
         return None
     f = SYMMETRIC[combine]
 
     def scatter(sent, state, ctx):
-        return adjacent_sums(blocks, f, *ctx.shared.get("split", (1, 0)), empty=empty)
+        split = ctx.shared.get("split", (1, 0))
+        return two_hop_sums(blocks, f, top_k, *split, rounding=quantised) if two else adjacent_sums(blocks, f, *split, empty=empty)
 
     def gather(state, m, ctx):
-        return m.select(F.col("dst").cast(ids["dst"]).alias("a"), F.col("b").cast(ids["src"]).alias("b"), "score", "mutual")
+        return m.select(F.col("dst").cast(ids["dst"]).alias("a"), F.col("b").cast(ids["dst" if two else "src"]).alias("b"), "score", "mutual")
 
     stage = Stage("friends", gather, scatter, commutes=True, width=24)
-    res = Engine(PropertyGraph(vertices, e), trace=trace).run(Scripted(lambda ctx: StageCall(stage, splits=splits) if ctx.step == 0 else None), None, e)
-    blocks.discard()
+    # a whole step goes straight from the blocks to whoever reads it: its rows may be many times the edges
+    whole = splits == 1 and not trace
+    res = Engine(PropertyGraph(vertices, e), trace=trace, checkpoint_every=None if whole else 1).run(Scripted(lambda ctx: StageCall(stage, splits=splits) if ctx.step == 0 else None), None, e)
+    if not whole:
+        blocks.discard()
     return res
 
 
@@ -100,7 +106,7 @@ def mutual_friends(g: PropertyGraph, output: str = "count", n_splits: int | str
     """(a, b, mutual[, ids]) of every edge b -> a: the neighbours that both ends have; 0 where there is none. Self-loops don't count."""
     if output == "count" and {dict(g.edges.dtypes)[c] for c in ("src", "dst")} <= set(INTEGRAL):
         e = g.edges.select("src", "dst").where("src <> dst").withColumn("weight", F.lit(1.0))
-        return _from_blocks(e, g.vertices, "count", n_splits, budget_bytes, False, True).state.select("a", "b", "mutual")
+        return _from_blocks(e, g.vertices, "adjacent", "count", n_splits, budget_bytes, False, True).state.select("a", "b", "mutual")
     e = ordered_edges(g.edges.select("src", "dst").distinct().withColumn("weight", F.lit(1.0)))
     agg = (F.count("*").alias("mutual"),) + ((F.collect_list("x").alias("ids"),) if output == "ids" else ())
 
@@ -140,16 +146,21 @@ def fof_score(g: PropertyGraph, pairs: str = "adjacent", combine: str = "product
     f, res = COMBINE[combine], None
     e = g.edges.select("src", "dst", "weight")
     merge = (F.sum("s").alias("score"), F.count("*").alias("mutual"))
+    kinds = dict(e.dtypes)
+    packs = {kinds["src"], kinds["dst"]} <= set(INTEGRAL) and kinds["weight"] == "double"
     if pairs == "adjacent":
-        kinds = dict(e.dtypes)
-        if {kinds["src"], kinds["dst"]} <= set(INTEGRAL) and kinds["weight"] == "double":
-            res = _from_blocks(e.where("src <> dst"), g.vertices, combine, n_splits, budget_bytes, result, False)
+        if packs:
+            res = _from_blocks(e.where("src <> dst"), g.vertices, pairs, combine, n_splits, budget_bytes, result)
         e = ordered_edges(merge_parallel(e))
 
         def scatter(sent, state, ctx):
             split = ctx.shared.get("split", (1, 0))
             return closed_triples(ctx.graph.edges, *split).select(F.col("a").alias("dst"), "b", f(F.col("wa"), F.col("wb")).alias("s"))
     else:
+        if packs and not result:
+            # traced runs keep the superstep whose messages are counted
+            res = _from_blocks(e, g.vertices, pairs, combine, n_splits, budget_bytes, False, top_k=None if exclude_adjacent else top_k)
+
         def scatter(sent, state, ctx):
             to = sent.select("src", F.col("dst").alias("a"), F.col("weight").alias("wa"))
             lists = ctx.graph.edges.select("src", F.col("dst").alias("b"), F.col("weight").alias("wb"))

@@ -525,3 +525,33 @@ def test_adjacent_scores_move_no_wedges(spark, monkeypatch, block_edges):
 def test_adjacent_scores_with_null_weights(spark):
     g = G.PropertyGraph(spark.range(3), spark.createDataFrame([(0, 1, None), (1, 0, 1.0), (0, 2, 2.0), (1, 2, None), (2, 1, 3.0)], "src bigint, dst bigint, weight double"))
     assert {(q["a"], q["b"]): (q["score"], q["mutual"]) for q in friends.fof_score(g, "adjacent").collect()} == {(0, 1): (None, 1), (1, 0): (None, 1), (2, 0): (None, 1)}
+
+
+@pytest.mark.parametrize("block_edges", [None, 60])
+def test_two_hop_scores_move_no_messages(spark, monkeypatch, block_edges):
+    """Parallel edges count each, self-loops too; ids of both signs; the best k by rounded score, then id. Shuffled are edges, not pairs."""
+    import random
+
+    from lockstride.operators import blocks
+
+    if block_edges:
+        monkeypatch.setattr(blocks, "BLOCK_EDGES", block_edges)
+    r = random.Random(3)
+    e = [(r.randrange(12), r.choice([-7, 1 << 41] + list(range(40))), r.randint(1, 4) / 3) for _ in range(400)]
+    g = G.toy_graph(spark, e)
+    want = {}
+    for u, a, w in e:
+        for v, b, x in e:
+            if u == v and a != b:
+                s, n = want.get((a, b), (0.0, 0))
+                want[a, b] = (s + w * x, n + 1)
+    before = metrics.shuffle_bytes(spark)
+    for splits in (1, 3):
+        got = {(q["a"], q["b"]): (q["score"], q["mutual"]) for q in friends.fof_score(g, "two_hop", n_splits=splits).collect()}
+        assert {k: n for k, (_, n) in got.items()} == {k: n for k, (_, n) in want.items()}
+        assert all(abs(got[k][0] - s) < 1e-9 for k, (s, _) in want.items())
+    moved = metrics.shuffle_bytes(spark) - before
+    assert block_edges or moved < 4 * 24 * len(e) < 24 * sum(n for _, n in want.values())
+    grid = lambda s: int(s * 1e9 + 0.4931)
+    best = {(a, b) for a in {a for a, _ in want} for _, b in sorted((-grid(s), b) for (c, b), (s, _) in want.items() if c == a)[:3]}
+    assert {(q["a"], q["b"]) for q in friends.fof_score(g, "two_hop", top_k=3).collect()} == best
