@@ -24,9 +24,21 @@ def pregrouped_input(edges: DataFrame, vertices: DataFrame) -> PropertyGraph:
 
 
 def disk_messages(g: PropertyGraph, combine: str = "product") -> DataFrame:
-    """Out-of-core messages: the neighbour lists are written out in one piece, then read and summed."""
+    """Out-of-core messages: all neighbour lists are written out, packed by classes of both ends, before any is summed; every target reads them from disk.
+
+    A list lies there once for each class of receivers and not once for each receiver; parallel edges are one, as in fof_score. Graphs
+    that can't be packed (ids that are no integers, null weights) write a row for each entry sent.
+    """
+    from lockstride.operators.blocks import INTEGRAL, SYMMETRIC, EdgeBlocks, adjacent_sums
     from lockstride.operators.friends import COMBINE
 
+    kinds = dict(g.edges.dtypes)
+    if kinds["src"] in INTEGRAL and kinds["src"] == kinds["dst"] and kinds["weight"] == "double":
+        blocks = EdgeBlocks(g.edges.where("src <> dst"), "one" if combine == "count" else "sum")
+        if not blocks.nulls:
+            out = adjacent_sums(blocks, SYMMETRIC[combine])
+            return out.select(F.col("dst").cast(kinds["dst"]).alias("a"), F.col("b").cast(kinds["src"]).alias("b"), "score", "mutual")
+        blocks.discard()
     e = g.edges.select("src", "dst", "weight").persist(StorageLevel.DISK_ONLY)
     lists = e.select("src", F.col("dst").alias("x"), F.col("weight").alias("wb"))
     sent = e.select("src", F.col("dst").alias("a")).join(lists, "src").withColumnRenamed("src", "b")

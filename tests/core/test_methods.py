@@ -555,3 +555,16 @@ def test_two_hop_scores_move_no_messages(spark, monkeypatch, block_edges):
     grid = lambda s: int(s * 1e9 + 0.4931)
     best = {(a, b) for a in {a for a, _ in want} for _, b in sorted((-grid(s), b) for (c, b), (s, _) in want.items() if c == a)[:3]}
     assert {(q["a"], q["b"]) for q in friends.fof_score(g, "two_hop", top_k=3).collect()} == best
+
+
+def test_disk_messages_write_lists_not_entries(spark):
+    """Equal to the engine's scores, parallel edges and self-loops included; what is shuffled and written follows the edges, not the wedges."""
+    import random
+
+    r = random.Random(4)
+    g = G.toy_graph(spark, [(r.randrange(30), r.randrange(30), r.randint(1, 4) / 2) for _ in range(700)])
+    before = metrics.shuffle_bytes(spark)
+    got = alternatives.disk_messages(g)
+    rows = {tuple(q) for q in got.collect()}
+    assert metrics.shuffle_bytes(spark) - before < 24 * 700
+    assert rows == {tuple(q) for q in friends.fof_score(g, "adjacent").collect()} and rows
