@@ -127,7 +127,8 @@ class EdgeBlocks:
         n, nulls = runs.agg(F.sum("n"), F.sum("nulls")).first()
         self.n, self.nulls = n, nulls = n or 0, nulls or 0
         _collect(spark)
-        self.p = p = classes(n) if classes else max(1, math.ceil(math.sqrt(n / most)))
+        # a class by target alone holds all edges to it
+        self.p = p = classes(n) if classes else max(1, math.ceil(n / (2 * most) if by_target else math.sqrt(n / most)))
 
         def split(batches):
             for b in batches:
