@@ -39,7 +39,8 @@ class PieceEncoder:
     """Word-cached encoding with a sentence-piece model that marks words by their leading space.
 
     Merges of such a model never cross a space that follows another character nor a line
-    end, so slices there are encoded on their own.
+    end, so slices there are encoded on their own: the different ones of a batch that
+    weren't seen before in one call of the model.
     """
 
     def __init__(self, path: str):
@@ -50,16 +51,19 @@ class PieceEncoder:
         self.byte = np.fromiter((self.model.is_byte(i) for i in range(n)), dtype=bool, count=n)
         self.lead, self.newline = self.model.piece_to_id("▁"), self.model.piece_to_id("<0x0A>")
         self.mark = len(self.model.encode("\n"))
-        self.cache = bpe.SliceCache(lambda b: self._merge(b.decode()))
-
-    def _merge(self, piece: str) -> list[int]:
-        if piece.startswith("\x02"):  # first of a text: the model itself puts the word mark
-            return self.model.encode(piece[1:]) if len(piece) > 1 else [self.lead]
-        if piece == "\x03":  # an empty text
-            return []
-        if piece.startswith(" "):
-            return self.model.encode(piece[1:]) if len(piece) > 1 else [self.lead]
-        return self.model.encode("\n" + piece)[self.mark:]
+        self.cache = bpe.SliceCache(None, self._merged)
+
+    def _merged(self, pieces: list[str]) -> list[list[int]]:
+        """The tokens of all pieces, from one call of the model."""
+        # first of a text, or behind its space: the model itself puts the word mark; others stand behind a line end
+        marked = [p[0] in "\x02 " for p in pieces]
+        out = self.model.encode([p[1:] if m else "\n" + p for p, m in zip(pieces, marked)], num_threads=1)
+        for k, (p, m) in enumerate(zip(pieces, marked)):
+            if not m:
+                out[k] = out[k][self.mark:] if p != "\x03" else []  # an empty text
+            elif len(p) == 1:
+                out[k] = [self.lead]
+        return out
 
     def encode(self, texts: list[str]):
         """(ids, bounds of the texts)."""
@@ -74,14 +78,12 @@ class PieceEncoder:
         cut[1:-1] |= space[1:] & ~space[:-1] & (cp[:-1] != 2)
         cut[first] = True
         starts = np.flatnonzero(cut[:-1])
-        at = starts.tolist()
-        at.append(len(joined))
         if len(self.cache) > bpe.CACHE_SLICES:
             self.cache.drop()
         cache = self.cache
-        rows = np.fromiter((cache[joined[a:b]] for a, b in zip(at, at[1:])), dtype=np.int64, count=len(starts))
-        size = np.array(cache.size, dtype=np.int64)[rows]
-        begin = np.array(cache.begin, dtype=np.int64)[rows]
+        pieces, place = bpe.distinct_slices(joined, starts)
+        rows = cache.rows(pieces)[place]
+        size, begin = (np.frombuffer(c, dtype=np.int64)[rows] for c in (cache.size, cache.begin))
         upto = np.cumsum(size)
         ids = cache.pool[np.repeat(begin - (upto - size), size) + np.arange(upto[-1] if len(upto) else 0)]
         bounds = np.concatenate([[0], upto])[np.concatenate([np.searchsorted(starts, first), [len(starts)]])]
@@ -121,8 +123,7 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lan
         for batch in batches:
             for lo, hi, texts in bpe.text_batches(batch):
                 ids, b = pe.encode(texts)
-                tb = enc.encode(texts)[1]
-                n, m = np.diff(b), np.diff(tb)
+                n, m = np.diff(b), enc.count(texts)
                 chars = np.fromiter(map(len, texts), dtype=np.float64, count=len(texts))
                 blank = np.fromiter((not t.strip() for t in texts), dtype=bool, count=len(texts))
                 byte = np.concatenate([[0], np.cumsum(pe.byte[ids] & (ids != pe.newline))])

@@ -683,6 +683,27 @@ def test_piece_encoding_equals_the_model():
     assert [ids[i:j].tolist() for i, j in zip(b, b[1:])] == [pe.model.encode(t) for t in texts]
 
 
+def test_a_batch_of_pieces_is_one_call_of_the_model(monkeypatch):
+    pe, asked = fertility.PieceEncoder(fertility.PIECES), []
+    model = pe.model
+
+    class Spy:
+        @staticmethod
+        def encode(x, **kw):
+            asked.append(x)
+            return model.encode(x, **kw)
+
+    monkeypatch.setattr(pe, "model", Spy)
+    texts = ["one two two  two", "", " one\ntwo", "\n \n", "lone \ud800 half", "two one", "", " "]
+    for _ in range(2):
+        ids, b = pe.encode(texts)
+        assert [ids[i:j].tolist() for i, j in zip(b, b[1:])] == [model.encode(t.replace("\ud800", "?")) for t in texts]
+    # slices that were seen before are not encoded again
+    assert len(asked) == 2 and len(asked[0]) == len(pe.cache) and asked[1] == []
+    enc = bpe.encoder()
+    assert enc.count([*texts, "kana's 12"]).tolist() == np.diff(enc.encode([*texts, "kana's 12"])[1]).tolist()
+
+
 def test_fertility_bands(spark):
     r = random.Random(10)
     texts = [sentence(r, 60) for _ in range(80)] + ["Shti " * 60, "😀漢𝔘" * 40] + HARD
