@@ -568,3 +568,20 @@ def test_disk_messages_write_lists_not_entries(spark):
     rows = {tuple(q) for q in got.collect()}
     assert metrics.shuffle_bytes(spark) - before < 24 * 700
     assert rows == {tuple(q) for q in friends.fof_score(g, "adjacent").collect()} and rows
+
+
+@pytest.mark.parametrize("part_rows", [None, 150])
+def test_staged_friends_write_no_wedges(spark, monkeypatch, part_rows):
+    """A directed graph with hubs, parallel edges and self-loops, in one part and in many: the engine's scores; what a phase writes follows the triangles, not the wedges."""
+    import random
+
+    if part_rows:
+        monkeypatch.setattr(staged_sql, "PART_ROWS", part_rows)
+    r = random.Random(8)
+    g = G.toy_graph(spark, [(r.choice([0, 1, r.randrange(60)]), r.choice([2, r.randrange(60)]), r.randint(1, 4) / 2) for _ in range(500)])
+    rows, whole = [], staged_sql.remove
+    monkeypatch.setattr(staged_sql, "remove", lambda s, path: rows.append(s.read.parquet(path).count()) or whole(s, path))
+    got = staged_sql.run_staged(spark, {"bl_e": g.edges}, staged_sql.fof_stages())
+    assert {tuple(q) for q in got.collect()} == {tuple(q) for q in friends.fof_score(g, "adjacent").collect()} and got.count()
+    # each table of a phase is gone once it was read for the last time
+    assert len(rows) == 5 and max(rows) <= 500
